@@ -8,7 +8,7 @@ segmentation of all prefixes one left-to-right pass with a table of pairs, and l
 from __future__ import annotations
 
 END = "</w>"
-ONE = (1,)
+SHORT = (2, 1)
 
 
 class Memo(dict):
@@ -39,12 +39,12 @@ class PairPaths:
         self.ends = self._ends()
 
     def _ends(self) -> dict[str, tuple[int, ...]]:
-        """Lengths, longest first, of the tokens that end in two given letters (or are one letter)."""
+        """Lengths, longest first, of the tokens of three letters or more that end in three given letters, then 2 and 1."""
         found: dict[str, set[int]] = {}
         for t in self.tokens:
-            if not self.end or not t.endswith(self.end):
-                found.setdefault(t[-2:], set()).add(len(t))
-        return {k: tuple(sorted(v | {1}, reverse=True)) for k, v in found.items()}
+            if len(t) > 2 and not (self.end and t.endswith(self.end)):
+                found.setdefault(t[-3:], set()).add(len(t))
+        return {k: (*sorted(v, reverse=True), *SHORT) for k, v in found.items()}
 
     def symbols(self, token: str) -> list[str]:
         if self.end and token.endswith(self.end) and token != self.end:
@@ -72,14 +72,12 @@ class PairPaths:
 
     def lasts(self, word: str) -> list:
         """lasts[i]: the last token of the first i symbols, where none of them ends its word."""
-        tokens, fits, ends, out = self.tokens, self.fits, self.ends, [None]
+        tokens, fits, ends, out = self.tokens, self.fits, self.ends.get, [None]
         for i in range(1, len(word) + 1):
-            for m in ends.get(word[i - 2 : i] if i > 1 else word[:1], ONE):
-                if m <= i:
-                    token = word[i - m : i]
-                    if token in tokens and fits[out[i - m], token]:
-                        out.append(token)
-                        break
+            for m in ends(word[i - 3 : i], SHORT) if i > 2 else SHORT[2 - i :]:
+                if m <= i and (token := word[i - m : i]) in tokens and fits[out[i - m], token]:
+                    out.append(token)
+                    break
             else:
                 out.append(word[i - 1])  # a symbol outside the vocabulary stands alone
         return out

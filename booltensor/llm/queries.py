@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+from .pieces import op4_query
 from .simhash import op8_query
+from .token_counts import op3_query
 
 QUERIES = {
+    "op3_token_counts": op3_query,
+    "op4_sentencepiece": op4_query,
     "op8_simhash_near_dedup": op8_query,
 }
 
