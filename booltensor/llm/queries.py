@@ -2,14 +2,20 @@
 
 from __future__ import annotations
 
+from .chat import OP2_SQL, op2_query
+from .exact_digest import op7_query
 from .pieces import op4_query
 from .simhash import op8_query
 from .token_counts import op3_query
+from .token_files import op1_query
 
 QUERIES = {
+    "op1_token_files": op1_query,
+    "op2_chat_format": op2_query,
     "op3_token_counts": op3_query,
     "op4_sentencepiece": op4_query,
+    "op7_exact_digest": op7_query,
     "op8_simhash_near_dedup": op8_query,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op2_chat_format": OP2_SQL}
