@@ -8,6 +8,7 @@ from .pieces import op4_query
 from .simhash import op8_query
 from .token_counts import op3_query
 from .token_files import op1_query
+from .web_archive import OP9_SQL, op9_query
 
 QUERIES = {
     "op1_token_files": op1_query,
@@ -16,6 +17,7 @@ QUERIES = {
     "op4_sentencepiece": op4_query,
     "op7_exact_digest": op7_query,
     "op8_simhash_near_dedup": op8_query,
+    "op9_web_archive": op9_query,
 }
 
-ORACLES: dict[str, str] = {"op2_chat_format": OP2_SQL}
+ORACLES: dict[str, str] = {"op2_chat_format": OP2_SQL, "op9_web_archive": OP9_SQL}
