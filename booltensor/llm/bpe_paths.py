@@ -12,16 +12,20 @@ SHORT = (2, 1)
 
 
 class Memo(dict):
-    """A dict that fills itself and empties when it holds ``most`` entries."""
+    """A dict that fills itself. It holds two generations of at most ``most`` entries; what the younger one asks the older for stays."""
 
     def __init__(self, fill, most: int):
         super().__init__()
-        self.fill, self.most = fill, most
+        self.fill, self.most, self.old = fill, most, {}
 
     def __missing__(self, key):
         if len(self) >= self.most:
+            self.old = dict(self)
             self.clear()
-        out = self[key] = self.fill(key)
+        out = self.old.get(key)
+        if out is None:
+            out = self.fill(key)
+        self[key] = out
         return out
 
 

@@ -27,7 +27,7 @@ class PieceTransducer:
     Models with normalisation rules other than identity are refused.
     """
 
-    def __init__(self, path: str, most: int = 250_000):
+    def __init__(self, path: str, most: int = 400_000):
         from sentencepiece import sentencepiece_model_pb2 as pb
 
         model = pb.ModelProto()
@@ -52,7 +52,8 @@ class PieceTransducer:
     def _cuts(self):
         """A pattern of chunks such that no piece reaches over the border of two; None if spaces stand inside pieces.
 
-        alone: letters of no longer piece. led: letters that in no piece follow a letter that is not led.
+        Borders lie before a run of spaces, around a letter of no longer piece, and where a word letter meets a sign.
+        word: letters and digits that in no piece stand before a sign; mixed: those that do.
         """
         import re
 
@@ -60,17 +61,11 @@ class PieceTransducer:
         if any(SPACE in b for b in bodies):
             return None
         known = {c for b in bodies for c in b}
-        before: dict[str, set[str]] = {c: set() for c in known}
-        for b in bodies:
-            for x, y in zip(b, b[1:], strict=False):
-                before[y].add(x)
-        led = {c for c in known if not c.isalnum()}
-        while bad := {c for c in led if not before[c] <= led}:
-            led -= bad
-        rest = "".join(map(re.escape, sorted(known - led)))
-        lead = "".join(map(re.escape, sorted(led))) or "(?!)"
-        own, start = f"[{rest}]", f"[{lead}]" if led else "(?!)"
-        return re.compile(f"(?:{SPACE}+{start}*|{start}+){own}*|{own}+|[^{SPACE}]", re.DOTALL)
+        mixed = {x for b in bodies for x, y in zip(b, b[1:], strict=False) if x.isalnum() and not y.isalnum()}
+        word = {c for c in known if c.isalnum()} - mixed
+        cls = lambda cs: f"[{''.join(map(re.escape, sorted(cs)))}]" if cs else "(?!)"
+        lead = cls(known - word)
+        return re.compile(f"{SPACE}*{lead}*(?:{cls(word)}+(?:{cls(mixed)}{lead}*)?)+|{SPACE}*{lead}+|{SPACE}+|.", re.DOTALL)
 
     def normal(self, text: str) -> str:
         return (SPACE if self.prefix else "") + text.replace(" ", SPACE) if text else ""
