@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import functools
+import itertools
 import struct
 import zlib
 
@@ -28,56 +29,91 @@ def length_table() -> np.ndarray:
     return (((c[:, None] >> np.array([0, 2, 4, 6])) & 3) + 1).astype(np.uint8)
 
 
-def pack(values: np.ndarray) -> tuple[bytes, bytes]:
-    """(control bytes, data bytes) of unsigned 32-bit numbers: one to four bytes each, four numbers a control byte."""
+def _places(counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(place of each number among the two-bit codes, control bytes of each list): a list begins with a control byte of its own."""
+    heads = -(-counts // 4)
+    shift = 4 * (np.cumsum(heads) - heads) - (np.cumsum(counts) - counts)
+    return np.arange(counts.sum()) + np.repeat(shift, counts), heads
+
+
+def pack(values: np.ndarray, counts: np.ndarray) -> list[tuple[bytes, bytes]]:
+    """(control bytes, data bytes) of each of several lists of unsigned 32-bit numbers, ``values`` holding them in turn.
+
+    A number takes one to four bytes; a control byte has the lengths of four numbers.
+    """
     v = np.ascontiguousarray(values, "<u4")
     extra = (v > 0xFF).astype(np.uint8) + (v > 0xFFFF) + (v > 0xFFFFFF)
-    data = v.view(np.uint8).reshape(-1, 4)[np.arange(4) <= extra[:, None]]
-    codes = np.zeros(-(-len(v) // 4) * 4, np.uint8)
-    codes[: len(v)] = extra
-    control = (codes.reshape(-1, 4) << np.array([0, 2, 4, 6], np.uint8)).sum(axis=1, dtype=np.uint8)
-    return control.tobytes(), data.tobytes()
-
-
-def unpack(control: np.ndarray, data: np.ndarray, n: int) -> np.ndarray:
-    """The ``n`` numbers back: lengths by table lookup, then one gather for each of four byte places."""
-    size = length_table()[control].reshape(-1)[:n].astype(np.int64)
-    at = np.cumsum(size) - size
-    padded = np.concatenate([data, np.zeros(3, np.uint8)])
-    out = np.zeros(n, np.uint32)
+    data = v.view(np.uint8).reshape(-1, 4)[np.arange(4) <= extra[:, None]].tobytes()
+    at, heads = _places(counts)
+    codes = np.zeros(4 * heads.sum(), np.uint8)
+    codes[at] = extra
+    control = (codes.reshape(-1, 4) << np.array([0, 2, 4, 6], np.uint8)).sum(axis=1, dtype=np.uint8).tobytes()
+    ends = np.concatenate([[0], np.cumsum(extra.astype(np.int64) + 1)])[np.concatenate([[0], np.cumsum(counts)])].tolist()
+    tops = np.concatenate([[0], np.cumsum(heads)]).tolist()
+    return [(control[tops[k] : tops[k + 1]], data[ends[k] : ends[k + 1]]) for k in range(len(counts))]
+
+
+def unpack(control: bytes, data: bytes, counts: np.ndarray) -> np.ndarray:
+    """The numbers of several lists back, in turn: lengths by table lookup, then one gather for each of four byte places."""
+    at, _ = _places(counts)
+    size = length_table()[np.frombuffer(control, np.uint8)].reshape(-1)[at].astype(np.int64)
+    place = np.cumsum(size) - size
+    padded = np.frombuffer(data + b"\0\0\0", np.uint8)
+    out = np.zeros(len(at), np.uint32)
     for k in range(4):
-        out |= np.where(size > k, padded[at + k], 0).astype(np.uint32) << np.uint32(8 * k)
+        more = np.flatnonzero(size > k) if k else slice(None)
+        out[more] |= padded[place[more] + k].astype(np.uint32) << np.uint32(8 * k)
     return out
 
 
 class Encoder:
-    """Ids of whole texts by the tokenizers library, remembered by pre-token; texts with special strings go to it whole."""
+    """Ids of whole texts by the tokenizers library.
+
+    Byte-level files without a normaliser are taken apart here: at spaces, then into pre-tokens, whose ids the library's
+    model gives once and a memo keeps. Other files, and texts with special strings, go to the library whole.
+    """
+
+    def __init__(self, path: str, most: int = 400_000):
+        import json
+        from array import array
 
-    def __init__(self, path: str, most: int = 300_000):
         import regex
         from tokenizers import Tokenizer
 
-        self.lib = Tokenizer.from_file(path)
-        import json
+        from .token_counts import byte_letters
 
+        self.lib = Tokenizer.from_file(path)
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         pre = spec.get("pre_tokenizer") or {}
         self.marks = [t["content"] for t in spec["added_tokens"]]
-        plain = spec.get("normalizer") is None and pre.get("type") == "ByteLevel" and pre.get("use_regex") and not pre.get("add_prefix_space")
+        self.plain = spec.get("normalizer") is None and spec.get("post_processor") is None and pre.get("type") == "ByteLevel" and pre.get("use_regex") and not pre.get("add_prefix_space")
         #: Fixed pattern of byte-level pre-tokens.
-        self.words = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+") if plain else None
-        self.wide = self.lib.get_vocab_size() > 1 << 16
-        self.kind = "<u4" if self.wide else "<u2"
-        self.memo = Memo(self.direct, most)
-
-    def direct(self, text: str) -> bytes:
-        return np.array(self.lib.encode(text, add_special_tokens=False).ids, self.kind).tobytes()
+        self.words = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
+        self.straddles = regex.compile(r"\s (?!\S)")
+        self.code = "I" if self.lib.get_vocab_size() > 1 << 16 else "H"
+        self.kind = "<u4" if self.code == "I" else "<u2"
+        self.array, self.model = array, self.lib.model
+        self.letters = {b: c for b, c in enumerate(byte_letters())}
+        self.token = Memo(self._token, most // 4)
+        self.first, self.later = Memo(self._piece, most // 4), Memo(lambda p: self._piece(" " + p), most)
+
+    def _token(self, word: str) -> bytes:
+        spelled = word.encode("utf-8", "replace").decode("latin-1").translate(self.letters)
+        return self.array(self.code, [t.id for t in self.model.tokenize(spelled)]).tobytes()
+
+    def _piece(self, piece: str) -> bytes:
+        if piece[1:].isalpha() and (piece[0] == " " or piece[0].isalpha()):
+            return self._token(piece)
+        return b"".join(map(self.token.__getitem__, self.words.findall(piece)))
 
     def encode(self, text: str) -> bytes:
-        if self.words is None or any(m in text for m in self.marks):
-            return self.direct(text)
-        return b"".join(map(self.memo.__getitem__, self.words.findall(text)))
+        if not self.plain or any(m in text for m in self.marks):
+            return self.array(self.code, self.lib.encode(text, add_special_tokens=False).ids).tobytes()
+        if self.straddles.search(text):  # a run of white space that a cut at spaces would change
+            return b"".join(map(self.token.__getitem__, self.words.findall(text)))
+        first, *later = text.split(" ")
+        return self.first[first] + b"".join(map(self.later.__getitem__, later))
 
 
 @functools.lru_cache(maxsize=2)
@@ -103,11 +139,10 @@ def id_counts(encoded: DataFrame, kind: str) -> DataFrame:
     def run(batches):
         total = np.zeros(0, np.int64)
         for b in batches:
-            for ids in b.column(0).to_pylist():
-                c = np.bincount(np.frombuffer(ids, kind))
-                if len(c) > len(total):
-                    total = np.concatenate([total, np.zeros(len(c) - len(total), np.int64)])
-                total[: len(c)] += c
+            c = np.bincount(np.frombuffer(b"".join(b.column(0).to_pylist()), kind))
+            if len(c) > len(total):
+                total = np.concatenate([total, np.zeros(len(c) - len(total), np.int64)])
+            total[: len(c)] += c
         seen = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(seen.astype(np.int64)), pa.array(total[seen])], names=["id", "n"])
 
@@ -139,14 +174,16 @@ def write_files(docs: DataFrame, path: str, folder: str, end_id: int = 0, ids_pe
 
         no = TaskContext.get().partitionId()
         body, index, at, n_ids = [MAGIC], [], len(MAGIC), 0
+        width = np.dtype(kind).itemsize
         for b in batches:
-            for doc_id, ids in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                v = rank_of[np.frombuffer(ids, kind)]
-                control, data = pack(v)
-                index.append((doc_id, at))
-                body += [struct.pack(DOC, doc_id, len(v), len(data)), control, data]
-                at += struct.calcsize(DOC) + len(control) + len(data)
-                n_ids += len(v)
+            for k in range(0, b.num_rows, 512):
+                doc_ids, ids = (c.to_pylist() for c in b.slice(k, 512).columns)
+                counts = np.fromiter((len(x) // width for x in ids), np.int64, len(ids))
+                for doc_id, n, (control, data) in zip(doc_ids, counts.tolist(), pack(rank_of[np.frombuffer(b"".join(ids), kind)], counts), strict=True):
+                    index.append((doc_id, at))
+                    body += [struct.pack(DOC, doc_id, n, len(data)), control, data]
+                    at += struct.calcsize(DOC) + len(control) + len(data)
+                n_ids += int(counts.sum())
         if index:
             uri = f"{folder}/ids-{no:07d}.frq"
             put_file(uri, b"".join([*body, np.array(index, "<i8").tobytes(), struct.pack(FOOT, at, len(index), MAGIC)]))
@@ -160,19 +197,25 @@ def write_files(docs: DataFrame, path: str, folder: str, end_id: int = 0, ids_pe
     return manifest.withColumn("start", F.coalesce(before, F.lit(0)))
 
 
-def read_documents(uri: str):
-    """(doc_id, ranks) of a file's documents in its order."""
+def read_documents(uri: str, at_once: int = 512):
+    """(doc_ids, counts, ranks) of a file's documents in its order, some at a time; ranks holds their lists in turn."""
     with get_file(uri) as f:
         buf = memoryview(f.read())
     index_at, n, magic = struct.unpack(FOOT, buf[-struct.calcsize(FOOT) :])
     if magic != MAGIC or bytes(buf[: len(MAGIC)]) != MAGIC:
         raise ValueError(f"{uri} is no token-id file")
-    for _, at in np.frombuffer(buf, "<i8", 2 * n, index_at).reshape(-1, 2).tolist():
-        doc_id, count, size = struct.unpack(DOC, buf[at : at + struct.calcsize(DOC)])
-        at += struct.calcsize(DOC)
-        head = -(-count // 4)
-        control, data = np.frombuffer(buf, np.uint8, head, at), np.frombuffer(buf, np.uint8, size, at + head)
-        yield doc_id, unpack(control, data, count)
+    places = np.frombuffer(buf, "<i8", 2 * n, index_at).reshape(-1, 2)[:, 1].tolist()
+    for k in range(0, n, at_once):
+        ids, counts, control, data = [], [], [], []
+        for at in places[k : k + at_once]:
+            doc_id, count, size = struct.unpack_from(DOC, buf, at)
+            at += struct.calcsize(DOC)
+            head = at - (-count // 4)
+            ids.append(doc_id)
+            counts.append(count)
+            control.append(buf[at:head])
+            data.append(buf[head : head + size])
+        yield ids, counts, unpack(b"".join(control), b"".join(data), np.array(counts, np.int64))
 
 
 def read_files(manifest: DataFrame, folder: str) -> DataFrame:
@@ -183,12 +226,13 @@ def read_files(manifest: DataFrame, folder: str) -> DataFrame:
             by_rank = np.frombuffer(f.read(), "<u4")
         for b in batches:
             for no, uri, start in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                rows = []
-                for doc_id, ranks in read_documents(uri):
-                    rows.append((doc_id, start, len(ranks), zlib.crc32(by_rank[ranks].tobytes()), no))
-                    start += len(ranks)
-                cols = zip(*rows, strict=True)
-                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["doc_id", "start", "n_tokens", "ids_crc32", "file_no"])
+                for doc_ids, counts, ranks in read_documents(uri):
+                    own = memoryview(by_rank[ranks]).cast("B")
+                    ends = [0, *itertools.accumulate(counts)]
+                    crcs = [zlib.crc32(own[4 * a : 4 * z]) for a, z in itertools.pairwise(ends)]
+                    cols = doc_ids, [start + a for a in ends[:-1]], counts, crcs, [no] * len(doc_ids)
+                    yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["doc_id", "start", "n_tokens", "ids_crc32", "file_no"])
+                    start += ends[-1]
 
     n = max(1, manifest.count())
     spread = manifest.select("file_no", "uri", "start").repartition(n, "file_no")
