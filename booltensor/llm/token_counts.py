@@ -26,7 +26,7 @@ class PrefixCounter:
     Special strings in a text count one token each and separate what stands around them, as the library has it.
     """
 
-    def __init__(self, path: str, most: int = 300_000):
+    def __init__(self, path: str, most: int = 400_000):
         import regex
 
         with open(path, encoding="utf-8") as f:
@@ -39,7 +39,8 @@ class PrefixCounter:
         self.special = regex.compile("|".join(map(regex.escape, marks))) if marks else None
         self.marks = marks
         self.letters = byte_letters()
-        self.memo = Memo(self._word, most)
+        self.memo = Memo(self._word, most // 4)
+        self.pieces = Memo(self._piece, most)
 
     def spelled(self, word: str) -> str:
         return word if word.isascii() else "".join(self.letters[b] for b in word.encode("utf-8", "replace"))
@@ -47,6 +48,10 @@ class PrefixCounter:
     def _word(self, word: str) -> int:
         return len(self.paths.split(self.spelled(word)))
 
+    def _piece(self, piece: str) -> int:
+        """Tokens of what stands between two spaces, which no word reaches over."""
+        return self._word(piece) if piece.isalpha() else sum(map(self.memo.__getitem__, self.words.findall(piece)))
+
     @staticmethod
     def normal(text: str) -> str:
         if not text.isascii():
@@ -62,8 +67,8 @@ class PrefixCounter:
     def count(self, text: str) -> int:
         """Tokens of the whole text."""
         parts, n = self._parts(text)
-        get = self.memo.__getitem__
-        return n + sum(sum(map(get, self.words.findall(self.normal(p)))) for p in parts)
+        get = self.pieces.__getitem__
+        return n + sum(sum(map(get, self.normal(p).split(" "))) for p in parts)
 
     def at_words(self, text: str) -> tuple[list[int], list[int]]:
         """(ends, counts): for each word of the text, where it ends in the normalised text and the tokens so far. Special strings are not handled here."""
@@ -85,22 +90,32 @@ class PrefixCounter:
         return out + [before] * (len(text) + 1 - len(out))
 
     def longest_within(self, text: str, budget: int) -> int:
-        """Code points of the longest prefix of the normalised text that takes at most ``budget`` tokens, without encoding anew.
+        """Code points of the longest prefix of the normalised text that takes at most ``budget`` tokens.
 
-        Counts of prefixes can fall as a word goes on, so the last prefix that fits is sought from the end.
+        Words are added up to the first that does not fit; inside it the counts of prefixes can fall as it goes on, so
+        the last prefix that fits is sought from its end.
         """
-        import bisect
-
-        ends, counts = self.at_words(text)
-        i = bisect.bisect_right(counts, budget)
+        return self._within(self.normal(text), budget)
+
+    def _within(self, norm: str, budget: int) -> int:
+        n, end, get = 0, 0, self.memo.__getitem__
+        for m in self.words.finditer(norm):
+            if n + get(m[0]) > budget:
+                for j in range(m.end(), end, -1):
+                    if n + sum(map(get, self.words.findall(norm[end:j]))) <= budget:
+                        return j
+                return end
+            n += get(m[0])
+            end = m.end()
+        return len(norm)
+
+    def count_and_fit(self, text: str, limit: int) -> tuple[int, int]:
+        """(count, longest_within) in one pass over the normalised text; -1 for the latter where special strings occur."""
+        if any(m in text for m in self.marks):
+            return self.count(text), -1
         norm = self.normal(text)
-        if i == len(ends):
-            return len(norm)
-        base, start = (counts[i - 1], ends[i - 1]) if i else (0, 0)
-        for j in range(ends[i], start, -1):
-            if base + sum(self.memo[w] for w in self.words.findall(norm[start:j])) <= budget:
-                return j
-        return start
+        n = sum(map(self.pieces.__getitem__, norm.split(" ")))
+        return n, len(norm) if n <= limit else self._within(norm, limit)
 
 
 @functools.lru_cache(maxsize=2)
@@ -120,10 +135,9 @@ def token_counts(docs: DataFrame, path: str, limit: int = 2048) -> DataFrame:
         c = counter(path)
 
         def fn(ids, texts):
-            n = [c.count(t) for t in texts]
-            fits = [len(c.normal(t)) if k <= limit else c.longest_within(t, limit) for t, k in zip(texts, n, strict=True)]
-            fits = [-1 if any(m in t for m in c.marks) else f for t, f in zip(texts, fits, strict=True)]
-            return ids, [len(t.encode("utf-8", "replace")) for t in texts], n, [k > limit for k in n], fits
+            both = [c.count_and_fit(t, limit) for t in texts]
+            size = [len(t) if t.isascii() else len(t.encode("utf-8", "replace")) for t in texts]
+            return ids, size, [n for n, _ in both], [n > limit for n, _ in both], [f for _, f in both]
 
         return fn
 
