@@ -97,6 +97,20 @@ def map_rows(df: DataFrame, make, schema: str, chunk: int = 256) -> DataFrame:
     return df.mapInArrow(run, schema)
 
 
+def map_filter(df: DataFrame, make, *cols: str, chunk: int = 512) -> DataFrame:
+    """Rows of ``df``, with all their columns, for which a function of some columns says true; ``make()`` runs once a task."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        fn = make()
+        for batch in batches:
+            for at in range(0, batch.num_rows, chunk):
+                part = batch.slice(at, chunk)
+                keep = fn(*(part.column(part.schema.get_field_index(c)).to_pylist() for c in cols))
+                yield part.filter(pa.array(keep, pa.bool_()))
+
+    return df.mapInArrow(run, df.schema)
+
+
 def _arrow_schema(schema: str) -> pa.Schema:
     kinds = {"long": pa.int64(), "int": pa.int32(), "string": pa.string(), "binary": pa.binary(), "double": pa.float64(), "boolean": pa.bool_(), "array<long>": pa.list_(pa.int64()), "array<int>": pa.list_(pa.int32())}
     return pa.schema([(x.split()[0], kinds[x.split()[1]]) for x in schema.split(",")])

@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bpe_paths import Memo
-from .common import docs_of, map_rows
+from .common import docs_of, map_filter, map_rows
 
 TOKEN = re.compile(r"\d+(?:[.,:/]\d+)*|[^\W\d_]+|[.!?\n]")
 NUMBER, UNIT, NAME, END = -1, -2, -3, -4  # codes of the placeholders, and of a sentence's end
@@ -148,14 +148,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, rules: Rules = Rules(),
     Null texts are empty and match nothing; items of fewer than half a window's words are not looked for; shorter items
     than a window count as one window; equal item_ids share a result, the last text counts; repeated rows stay.
     """
-    from itertools import islice
-
-    items = ((int(r.item_id), r.text) for r in benchmark.filter("item_id IS NOT NULL").select("item_id", "text").orderBy("item_id", "text").toLocalIterator())
-    parts = []
-    while (chunk := list(islice(items, block))) or not parts:
-        parts.append(_against(docs, TemplateIndex(chunk, rules)))
-        if not chunk:
-            break
+    parts = [_against(docs, index) for index in _indexes(benchmark, rules, block)]
     if len(parts) == 1:
         return parts[0]
     every = parts[0].select(*parts[0].columns, F.lit(0).alias("_b"))
@@ -166,6 +159,19 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, rules: Rules = Rules(),
     return one.select("doc_id", "contaminated", "n_items", (-F.col("b.i")).alias("best_item"), F.col("b.coverage").alias("coverage"))
 
 
+def _indexes(benchmark: DataFrame, rules: Rules, block: int):
+    """Indexes of the benchmark's blocks; one empty index for an empty benchmark."""
+    from itertools import islice
+
+    items = ((int(r.item_id), r.text) for r in benchmark.filter("item_id IS NOT NULL").select("item_id", "text").orderBy("item_id", "text").toLocalIterator())
+    some = False
+    while chunk := list(islice(items, block)):
+        some = True
+        yield TemplateIndex(chunk, rules)
+    if not some:
+        yield TemplateIndex([], rules)
+
+
 def _against(docs: DataFrame, index: TemplateIndex) -> DataFrame:
     shipped = docs.sparkSession.sparkContext.broadcast(index)
 
@@ -183,6 +189,20 @@ def _against(docs: DataFrame, index: TemplateIndex) -> DataFrame:
     return map_rows(docs_of(docs), make, "doc_id long,contaminated boolean,n_items long,best_item long,coverage double", 512)
 
 
+def without_contaminated(docs: DataFrame, benchmark: DataFrame, rules: Rules = Rules(), block: int = 20_000) -> DataFrame:  # noqa: B008
+    """Rows of ``docs`` that hold no item of the benchmark, with all their columns; one narrow pass for each block of items."""
+    for index in _indexes(benchmark, rules, block):
+        shipped = docs.sparkSession.sparkContext.broadcast(index)
+
+        def make(shipped=shipped):
+            own = shipped.value
+            code = Memo(lambda w: word_code(w, own.known), 400_000)
+            return lambda texts: [not own.matches(t or "", code) for t in texts]
+
+        docs = map_filter(docs, make, "text")
+    return docs
+
+
 def op10_query(spark, sf_dir: str) -> DataFrame:
     from .common import table
 

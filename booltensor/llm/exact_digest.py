@@ -28,19 +28,37 @@ def compositions() -> tuple[tuple[str, str], ...]:
 
 @functools.cache
 def _marks() -> str:
-    """A character class of what can take part in a composition other than as its first letter, or is replaced by another letter."""
-    points = sorted({ord(c) for a, _ in compositions() for c in (a[1:] if len(a) > 1 else a)})
-    return "[" + "".join(f"\\x{{{p:x}}}" for p in points) + "]"
+    """A character class that holds all letters that composition can change or join to the one before, and some others.
+
+    Marks are a Unicode category; the rest is merged to a few wide ranges, since a text that matches needlessly only takes longer.
+    """
+    points = sorted({ord(c) for a, _ in compositions() for c in (a[1:] if len(a) > 1 else a) if unicodedata.category(c)[0] != "M"})
+    ranges: list[list[int]] = []
+    for p in points:
+        if ranges and p - ranges[-1][1] <= 128:
+            ranges[-1][1] = p
+        else:
+            ranges.append([p, p])
+    return r"[\p{M}" + "".join(f"\\x{{{a:x}}}-\\x{{{b:x}}}" for a, b in ranges) + "]"
+
+
+#: Fixed list: white space as Unicode has it, with the separators of ASCII.
+BLANK = r"\t-\r\x{1c}-\x{1f}\x{85}\x{a0}\x{1680}\x{2000}-\x{200a}\x{2028}\x{2029}\x{202f}\x{205f}\x{3000}"
 
 
 def canonical(text: Column) -> Column:
     """Composed letters, lower case, white space folded to single spaces without any at the ends.
 
-    Composition covers letters with marks in canonical order; only texts that hold such marks take that path.
+    Composition covers letters with marks in canonical order; only texts with letters from U+0300 on, and of these only
+    those that hold marks or letters to replace, take that path. Line ends become spaces first; only texts that then
+    hold other white space or runs are folded by pattern.
     """
     pairs = F.array(*(F.struct(F.lit(a).alias("a"), F.lit(b).alias("b")) for a, b in compositions()))
-    composed = F.when(text.rlike(_marks()), F.aggregate(pairs, text, lambda t, p: F.replace(t, p["a"], p["b"]))).otherwise(text)
-    return F.trim(F.regexp_replace(F.lower(composed), r"[\s\p{Z}\x{85}]+", " "))
+    composed = F.aggregate(pairs, text, lambda t, p: F.replace(t, p["a"], p["b"]))
+    high = (F.octet_length(text) > F.char_length(text)) & text.rlike(r"[\x{300}-\x{10ffff}]")
+    composed = F.when(high, F.when(text.rlike(_marks()), composed).otherwise(text)).otherwise(text)
+    plain = F.replace(F.lower(composed), F.lit("\n"), F.lit(" "))
+    return F.trim(F.when(plain.rlike(f"[{BLANK}]|  "), F.regexp_replace(plain, f"[ {BLANK}]+", " ")).otherwise(plain))
 
 
 def digest(canon: Column) -> Column:
@@ -101,9 +119,10 @@ def edited_against_next(docs: DataFrame) -> DataFrame:
     The edited text replaces the last quarter (rounded down) of the code points by as many of the next document's first.
     Likeness of exact digests is 1 for equal canonical texts and 0 otherwise; for the edited text it is taken on the bytes.
     A doc_id's next document is that of the next larger id (of its rows, that with the smallest beginning); rows that
-    share a doc_id have the same next document. A lone document is its own next.
+    share a doc_id have the same next document. A lone document is its own next. Rows without a doc_id have no place in the
+    order and give no row.
     """
-    base = docs_of(docs)
+    base = docs_of(docs).filter("doc_id IS NOT NULL")
     n = F.char_length("text")
     ids = staged(base.groupBy("doc_id").agg(F.max(n).alias("n")), "ids")
     follow = staged(successors(ids), "follow")

@@ -408,23 +408,36 @@ def _let_go(spark) -> None:
     spark.sparkContext._jvm.System.gc()
 
 
+def _with_spans(docs: DataFrame, width: int) -> DataFrame:
+    """``docs`` (with doc_id and text) and the spans of each row; rows without a doc_id are judged by no one and judge no one."""
+    known = docs_of(docs).filter("doc_id IS NOT NULL").select("doc_id", F.xxhash64("text").alias("row"), "text")
+    s = spans(known, width)
+    row = F.xxhash64(F.coalesce(docs["text"].cast("string"), F.lit("")))
+    return docs.join(s, (docs["doc_id"].cast("long") == s["span_doc"]) & (row == s["span_row"]), "left").drop("span_doc", "span_row")
+
+
+def _kept(raw: bytes, starts, ends) -> tuple[list[bytes], int]:
+    """(what stays, in pieces, and how many runs go)."""
+    if not starts:
+        return [raw], 0
+    zero = np.zeros(len(starts), np.int64)
+    m = _merged(zero, zero, np.array(starts, np.int64), np.array(ends, np.int64))
+    kept, at = [], 0
+    for a, z in zip(m["start"], m["end"], strict=True):
+        kept.append(raw[at:a])
+        at = z
+    return [*kept, raw[at:]], len(m["start"])
+
+
 def _cut(docs: DataFrame, width: int, schema: str, make) -> DataFrame:
-    docs = docs.select("doc_id", F.xxhash64("text").alias("row"), "text")
-    s = spans(docs, width)
-    joined = docs.join(s, (docs["doc_id"] == s["span_doc"]) & (docs["row"] == s["span_row"]), "left").select("doc_id", "text", "starts", "ends")
+    joined = _with_spans(docs, width).select("doc_id", "text", "starts", "ends")
 
     def run(batches):
         for b in batches:
             out = []
             for doc, text, starts, ends in zip(*(c.to_pylist() for c in b.columns), strict=True):
                 raw = text.encode("utf-8", "surrogatepass")
-                m = _merged(np.zeros(len(starts), np.int64), np.zeros(len(starts), np.int64), np.array(starts, np.int64), np.array(ends, np.int64)) if starts else {"start": [], "end": []}
-                kept, at = [], 0
-                for a, z in zip(m["start"], m["end"], strict=True):
-                    kept.append(raw[at:a])
-                    at = z
-                kept.append(raw[at:])
-                out.append(make(doc, raw, kept, len(m["start"])))
+                out.append(make(doc, raw, *_kept(raw, starts, ends)))
             yield pa.RecordBatch.from_pylist(out, schema=arrow)
 
     from .common import _arrow_schema
@@ -449,12 +462,24 @@ def removal_digests(docs: DataFrame, width: int = 50) -> DataFrame:
 
 
 def without_repeats(docs: DataFrame, width: int = 50) -> DataFrame:
-    """(doc_id, text) with the repeats cut out; a character of which only a part is left goes as a whole."""
+    """``docs`` with the repeats cut out of ``text`` and all other columns as they were (n_chars, if there, counts anew).
 
-    def make(doc, raw, kept, n):
-        return {"doc_id": doc, "text": "".join(k.decode("utf-8", "ignore") for k in kept)}
+    A character of which only a part is left goes as a whole; null texts stay null; rows without a doc_id stay as they are.
+    """
+    joined = _with_spans(docs, width)
+    at = docs.columns.index("text")
+
+    def run(batches):
+        for b in batches:
+            n = len(b.columns) - 2
+            out = []
+            for text, starts, ends in zip(b.column(at).to_pylist(), b.column(n).to_pylist(), b.column(n + 1).to_pylist(), strict=True):
+                out.append("".join(k.decode("utf-8", "ignore") for k in _kept(text.encode("utf-8", "surrogatepass"), starts, ends)[0]) if starts else text)
+            cols = [*b.columns[:at], pa.array(out, pa.string()), *b.columns[at + 1 : n]]
+            yield pa.RecordBatch.from_arrays(cols, names=b.schema.names[:n])
 
-    return _cut(docs_of(docs), width, "doc_id long,text string", make)
+    done = joined.mapInArrow(run, docs.schema)
+    return done.withColumn("n_chars", F.char_length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else done
 
 
 def op5_query(spark, sf_dir: str) -> DataFrame:

@@ -37,12 +37,16 @@ def _fingerprint(text: str, width: int, seed: int) -> int:
 
 
 def fingerprints(docs: DataFrame, width: int = 3, seed: int = 42) -> DataFrame:
-    """(doc_id, fp): one 64-bit SimHash for each row of ``docs``, of its whole text; null or blank text gives 0."""
+    """(doc_id, row, fp): one 64-bit SimHash for each row of ``docs``, of its whole text (null or blank: 0); row is a hash of the text.
+
+    Rows without a doc_id can't be named in a result and give none.
+    """
 
     def make():
-        return lambda ids, texts: (ids, [_fingerprint(t, width, seed) for t in texts])
+        return lambda ids, texts, row: (ids, row, [_fingerprint(t, width, seed) for t in texts])
 
-    return map_rows(docs_of(docs), make, "doc_id long,fp long")
+    known = docs_of(docs, F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit(""))).alias("row")).filter("doc_id IS NOT NULL")
+    return map_rows(known, make, "doc_id long,row long,fp long")
 
 
 def ball_links(nodes: DataFrame, radius: int = 2) -> DataFrame:
@@ -63,7 +67,7 @@ def ball_links(nodes: DataFrame, radius: int = 2) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, radius: int = 2, width: int = 3, seed: int = 42) -> DataFrame:
-    """(doc_id, fp, component_id) for each row: fingerprint and the smallest doc_id reachable over links of ``radius`` bits or fewer.
+    """(doc_id, row, fp, component_id) for each row with a doc_id: fingerprint and the smallest doc_id reachable over links of ``radius`` bits or fewer.
 
     Null or empty texts have fingerprint 0 and link as any other. Rows with one fingerprint are folded to their
     smallest doc_id first, so a group of exact copies of any size is one node. Repeated doc_ids give repeated rows;
@@ -73,15 +77,22 @@ def near_duplicates(docs: DataFrame, radius: int = 2, width: int = 3, seed: int
     nodes = staged(fps.groupBy("fp").agg(F.min("doc_id").alias("rep")), "nodes")
     comps = components(ball_links(nodes, radius))
     named = nodes.join(comps, nodes.rep == comps.node, "left").select("fp", F.coalesce("component", "rep").alias("component_id"))
-    out = staged(fps.join(named, "fp").select("doc_id", "fp", "component_id"), "simhash-out")
+    out = staged(fps.join(named, "fp").select("doc_id", "row", "fp", "component_id"), "simhash-out")
     dropped(fps, nodes)
     return out
 
 
 def one_of_each(docs: DataFrame, radius: int = 2) -> DataFrame:
-    """Rows of ``docs`` whose doc_id is the smallest of its near-duplicate component."""
-    keep = near_duplicates(docs, radius).filter("doc_id = component_id").select(F.col("doc_id").alias("_kept")).distinct()
-    return docs.join(keep, docs["doc_id"] == keep["_kept"], "left_semi")
+    """One row of ``docs`` for each near-duplicate component: that with the smallest doc_id (of several, that with the smallest text hash).
+
+    Rows without a doc_id stay.
+    """
+    first = near_duplicates(docs, radius).filter("doc_id = component_id").groupBy("doc_id").agg(F.min("row").alias("_row"))
+    keep = first.select(F.col("doc_id").alias("_kept"), "_row")
+    row = F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit("")))
+    own = docs.filter("doc_id IS NOT NULL").withColumn("_own", row)
+    own = own.join(keep, (own["doc_id"] == keep["_kept"]) & (own["_own"] == keep["_row"]), "left_semi")
+    return own.dropDuplicates(["doc_id", "_own"]).drop("_own").unionByName(docs.filter("doc_id IS NULL"))
 
 
 def op8_query(spark, sf_dir: str) -> DataFrame:

@@ -155,13 +155,14 @@ def write_files(docs: DataFrame, path: str, folder: str, end_id: int = 0, ids_pe
     The frequency ranks are over all ids of all documents; the table is bounded by the vocabulary, and ``ranks.u4`` in the
     folder holds it (ranks.u4[r] is the id of rank r). Documents with one doc_id follow each other in the order of their
     ids. A file holds documents of one doc_id range; a task writes its file under a passing name and moves it, so a task
-    that runs again replaces the file with the same bytes. Null texts are empty (the end id only).
+    that runs again replaces the file with the same bytes. Null texts are empty (the end id only); rows without a doc_id
+    are left out; an empty table writes no files.
     """
     from tokenizers import Tokenizer
 
     size = Tokenizer.from_file(path).get_vocab_size()
     kind = "<u4" if size > 1 << 16 else "<u2"
-    enc = staged(encode(docs, path, end_id), "ids")
+    enc = staged(encode(docs.filter("doc_id IS NOT NULL"), path, end_id), "ids")
     found = id_counts(enc, kind).collect()  # one row an id: bounded by the vocabulary
     total = sum(r.n for r in found)
     by_rank = [r.id for r in sorted(found, key=lambda r: (-r.n, r.id))]

@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import docs_of, dropped, map_rows, staged
+from .common import docs_of, dropped, map_filter, map_rows, staged
 
 WORD = re.compile(r"[^\W\d_]+")
 TOP, SHARED = 7, 5  # letters in a class gram and in the longest shared gram, the predicted one included
@@ -292,6 +292,19 @@ class ToxicityModel:
         return out.select("doc_id", (fold(F.col("doc_id")) == 1).alias("held_out"), "score", "predicted")
 
 
+def without_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) -> DataFrame:
+    """Rows of ``docs`` whose text scores below ``threshold``, with all their columns."""
+    model = ToxicityModel(docs, labels)
+    shipped, (w, mean, scale) = model.shipped, model.fitted
+    cut = np.log(threshold / (1 - threshold))
+
+    def make():
+        score = shipped.value.scorer("all")
+        return lambda texts: ((score([t or "" for t in texts]) - mean) / scale @ w[:-1] + w[-1] < cut).tolist()
+
+    return map_filter(docs, make, "text")
+
+
 def score_documents(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) -> DataFrame:
     """Scores of every row of ``docs`` by a model learned from ``labels``.
 

@@ -160,10 +160,11 @@ class ZipReader:
 def first_of_equal(pages: DataFrame, min_bytes: int = 0) -> DataFrame:
     """(page_id, url, payload, payload_bytes, payload_digest, response_id): of equal payloads of ``min_bytes`` or more, the smallest page_id is the response.
 
-    html in UTF-8 is the payload (null: empty); a null url is empty. The smallest id is pre-aggregated by SHA-1, so only
+    html in UTF-8 is the payload (null: empty); a null url is empty; rows without a page_id are left out; rows that repeat
+    a page_id with one payload are all of its kind. The smallest id is pre-aggregated by SHA-1, so only
     digests and ids are shuffled for it, and equal payloads of any number are one row a task.
     """
-    p = pages.select(F.col("page_id").cast("long").alias("page_id"), F.coalesce("url", F.lit("")).alias("url"), F.encode(F.coalesce("html", F.lit("")), "UTF-8").alias("payload"))
+    p = pages.filter("page_id IS NOT NULL").select(F.col("page_id").cast("long").alias("page_id"), F.coalesce("url", F.lit("")).alias("url"), F.encode(F.coalesce("html", F.lit("")), "UTF-8").alias("payload"))
     p = p.select("*", F.octet_length("payload").cast("long").alias("payload_bytes"), F.sha1("payload").alias("sha"))
     low = p.filter(F.col("payload_bytes") >= min_bytes).groupBy("sha").agg(F.min("page_id").alias("low"))
     return p.join(low, "sha", "left").select("page_id", "url", "payload", "payload_bytes", F.when(F.col("payload_bytes") >= min_bytes, F.col("low")).otherwise(F.col("page_id")).alias("response_id"))
