@@ -294,5 +294,6 @@ ORACLES = {
     "g_random": _random_sql(),
     "g_planted": f"WITH {_planted_sql()} SELECT i, j, k FROM pl",
     "g_destructive": f"WITH {_planted_sql()} SELECT i, j, k FROM (SELECT *, row_number() OVER (ORDER BY {_hash("'5'", "'del'", _vc('i'), _vc('j'), _vc('k'))}, i, j, k) AS n FROM pl) WHERE n > 30",
+    "g_additive": f"WITH {_planted_sql()}, d AS (SELECT id, {_draws((N, N, N), "'"+"5', 'add'", 400)}), x AS (SELECT i, j, k, min(id) AS id FROM d GROUP BY i, j, k) SELECT i, j, k FROM pl UNION ALL SELECT i, j, k FROM (SELECT x.* FROM x ANTI JOIN pl USING (i, j, k) ORDER BY id LIMIT 40)",
     "g_sample": f"WITH {EV} SELECT i, j, k FROM ev WHERE {_hash("'9'", _vc('i'), _vc('j'), _vc('k'))} / 4294967296.0 < 0.25",
 }
