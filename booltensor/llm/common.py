@@ -78,6 +78,22 @@ def docs_of(df: DataFrame, *more: str) -> DataFrame:
     return df.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"), *more)
 
 
+def tidied(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The batches of a task, after the last of which the worker, which later tasks reuse, gives its free memory back."""
+    import ctypes
+    import gc
+
+    try:
+        yield from batches
+    finally:
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+        except (OSError, AttributeError):
+            pass  # another C library
+
+
 def map_rows(df: DataFrame, make, schema: str, chunk: int = 256) -> DataFrame:
     """``mapInArrow`` by chunks of rows: ``make()`` runs once a task and returns a function of columns (lists) that gives columns.
 
@@ -86,7 +102,7 @@ def map_rows(df: DataFrame, make, schema: str, chunk: int = 256) -> DataFrame:
     names = [x.split()[0] for x in schema.split(",")]
     arrow_schema = _arrow_schema(schema)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def mapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fn = make()
         for batch in batches:
             for at in range(0, batch.num_rows, chunk):
@@ -94,13 +110,13 @@ def map_rows(df: DataFrame, make, schema: str, chunk: int = 256) -> DataFrame:
                 out = fn(*(c.to_pylist() for c in part.columns))
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, arrow_schema.types, strict=True)], names=names)
 
-    return df.mapInArrow(run, schema)
+    return df.mapInArrow(lambda batches: tidied(mapped(batches)), schema)
 
 
 def map_filter(df: DataFrame, make, *cols: str, chunk: int = 512) -> DataFrame:
     """Rows of ``df``, with all their columns, for which a function of some columns says true; ``make()`` runs once a task."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def mapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fn = make()
         for batch in batches:
             for at in range(0, batch.num_rows, chunk):
@@ -108,7 +124,7 @@ def map_filter(df: DataFrame, make, *cols: str, chunk: int = 512) -> DataFrame:
                 keep = fn(*(part.column(part.schema.get_field_index(c)).to_pylist() for c in cols))
                 yield part.filter(pa.array(keep, pa.bool_()))
 
-    return df.mapInArrow(run, df.schema)
+    return df.mapInArrow(lambda batches: tidied(mapped(batches)), df.schema)
 
 
 def _arrow_schema(schema: str) -> pa.Schema:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import functools
+import json
 import sys
 import unicodedata
 
@@ -42,6 +43,11 @@ def _marks() -> str:
     return r"[\p{M}" + "".join(f"\\x{{{a:x}}}-\\x{{{b:x}}}" for a, b in ranges) + "]"
 
 
+@functools.cache
+def _pairs_json() -> str:
+    return json.dumps([{"a": a, "b": b} for a, b in compositions()])
+
+
 #: Fixed list: white space as Unicode has it, with the separators of ASCII.
 BLANK = r"\t-\r\x{1c}-\x{1f}\x{85}\x{a0}\x{1680}\x{2000}-\x{200a}\x{2028}\x{2029}\x{202f}\x{205f}\x{3000}"
 
@@ -53,7 +59,7 @@ def canonical(text: Column) -> Column:
     those that hold marks or letters to replace, take that path. Line ends become spaces first; only texts that then
     hold other white space or runs are folded by pattern.
     """
-    pairs = F.array(*(F.struct(F.lit(a).alias("a"), F.lit(b).alias("b")) for a, b in compositions()))
+    pairs = F.from_json(F.lit(_pairs_json()), "array<struct<a:string,b:string>>")  # one literal, folded once
     composed = F.aggregate(pairs, text, lambda t, p: F.replace(t, p["a"], p["b"]))
     high = (F.octet_length(text) > F.char_length(text)) & text.rlike(r"[\x{300}-\x{10ffff}]")
     composed = F.when(high, F.when(text.rlike(_marks()), composed).otherwise(text)).otherwise(text)

@@ -13,19 +13,23 @@ from __future__ import annotations
 
 import gc
 import hashlib
+import time
 
 import numpy as np
 import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .common import docs_of, staged
+from .common import docs_of, staged, tidied
 from .suffix_groups import suffix_order
 
 SEED = 20  # bytes of an anchor; at most width / 2
 MIX1, MIX2 = 0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93
 CHUNK = 1 << 20  # bytes of text scanned at once
+SORTED = 1 << 18  # bytes of text put in suffix order at once, at about 150 bytes of memory each
+HELD = 1_000_000  # anchors (38 bytes each) that a task holds before it packs them
 #: Columns of an anchor: its document and row, place, distances to the first and last start (see anchors), hashes of the anchor and of its strings.
 FIELDS = (("doc", np.int64), ("row", np.int64), ("pos", np.uint32), ("lo", np.uint8), ("hi", np.uint8), ("key", np.uint64), ("same", np.uint64))
 
@@ -98,22 +102,26 @@ def anchors(texts: list[bytes], width: int) -> dict[str, np.ndarray]:
 
 
 
+KEY, SAME = 7, 5  # bytes kept of the two hashes; strings count as equal only if both agree, 96 bits
+
+
 def _pack(cols: dict[str, np.ndarray]) -> bytes:
     z = zstandard.ZstdCompressor(1)
     n = len(cols["doc"])
     doc, same = cols["doc"].astype(np.int64), cols["same"].astype("<u8")
     raw = b"".join([np.diff(doc, prepend=0).astype("<i8").tobytes(), cols["row"].astype("<i8").tobytes(), cols["pos"].astype("<u4").tobytes(), cols["lo"].astype(np.uint8).tobytes(), cols["hi"].astype(np.uint8).tobytes()])
-    return n.to_bytes(8, "little") + cols["key"].astype("<u8").tobytes() + np.ascontiguousarray(same.view(np.uint8).reshape(-1, 8)[:, :6]).tobytes() + z.compress(raw)
+    hashes = [np.ascontiguousarray(x.view(np.uint8).reshape(-1, 8)[:, 8 - k :]).tobytes() for x, k in ((cols["key"].astype("<u8"), KEY), (same, SAME))]
+    return b"".join([n.to_bytes(8, "little"), *hashes, z.compress(raw)])
 
 
 def _unpack(blob: bytes) -> dict[str, np.ndarray]:
     n = int.from_bytes(blob[:8], "little")
-    key = np.frombuffer(blob, "<u8", n, 8)
-    same = np.zeros((n, 8), np.uint8)
-    same[:, :6] = np.frombuffer(blob, np.uint8, 6 * n, 8 + 8 * n).reshape(n, 6)
-    raw = zstandard.ZstdDecompressor().decompress(blob[8 + 14 * n :])
+    key, same = np.zeros((n, 8), np.uint8), np.zeros((n, 8), np.uint8)
+    key[:, 8 - KEY :] = np.frombuffer(blob, np.uint8, KEY * n, 8).reshape(n, KEY)
+    same[:, 8 - SAME :] = np.frombuffer(blob, np.uint8, SAME * n, 8 + KEY * n).reshape(n, SAME)
+    raw = zstandard.ZstdDecompressor().decompress(blob[8 + (KEY + SAME) * n :])
     doc = np.cumsum(np.frombuffer(raw, "<i8", n))
-    return {"doc": doc, "row": np.frombuffer(raw, "<i8", n, 8 * n), "pos": np.frombuffer(raw, "<u4", n, 16 * n), "lo": np.frombuffer(raw, np.uint8, n, 20 * n), "hi": np.frombuffer(raw, np.uint8, n, 21 * n), "key": key, "same": same.view("<u8").reshape(-1)}
+    return {"doc": doc, "row": np.frombuffer(raw, "<i8", n, 8 * n), "pos": np.frombuffer(raw, "<u4", n, 16 * n), "lo": np.frombuffer(raw, np.uint8, n, 20 * n), "hi": np.frombuffer(raw, np.uint8, n, 21 * n), "key": key.view("<u8").reshape(-1), "same": same.view("<u8").reshape(-1)}
 
 
 def _joined(parts: list[dict[str, np.ndarray]]) -> dict[str, np.ndarray]:
@@ -171,12 +179,19 @@ def _span_rows(s: dict, buckets: int):
         yield _rows(SPAN, s["doc"] % buckets, s["doc"], s["row"], s["start"], s["end"])
 
 
+def _slices(batches, rows: int = 256):
+    """Parts of record batches: texts become Python objects a few at a time."""
+    for b in batches:
+        for at in range(0, b.num_rows, rows):
+            yield b.slice(at, rows)
+
+
 def _scan(docs: DataFrame, width: int, buckets: int) -> DataFrame:
     """First step, a narrow one: anchors of all documents, packed by bucket; rows that their own task already proves covered become spans."""
 
     def run(batches):
         kept, held = [], 0
-        for b in batches:
+        for b in _slices(batches):
             ids, texts, size = [], [], 0
             for i, r, t in zip(*(c.to_pylist() for c in b.columns), strict=True):
                 t = t.encode("utf-8", "surrogatepass")
@@ -188,10 +203,10 @@ def _scan(docs: DataFrame, width: int, buckets: int) -> DataFrame:
                     ids, texts, size = [], [], 0
             if texts:
                 kept.append(found(ids, texts))
-            held = sum(len(k["doc"]) for k in kept)
-            if held > 2_500_000:
+            held += sum(len(k["doc"]) for k in kept[-1:])
+            if held > HELD:
                 yield from out(kept)
-                kept = []
+                kept, held = [], 0
         yield from out(kept)
 
     def found(ids, texts):
@@ -212,7 +227,7 @@ def _scan(docs: DataFrame, width: int, buckets: int) -> DataFrame:
             if edges[k] < edges[k + 1]:
                 yield _rows(PACK, [k], blob=[_pack(_take(c, slice(edges[k], edges[k + 1])))])
 
-    return docs.mapInArrow(run, OUT)
+    return docs.mapInArrow(lambda batches: tidied(run(batches)), OUT)
 
 
 def _match(scanned: DataFrame, width: int, buckets: int) -> DataFrame:
@@ -243,20 +258,22 @@ def _match(scanned: DataFrame, width: int, buckets: int) -> DataFrame:
                 shape = n["lo"].astype(np.int64) << 8 | n["hi"].astype(np.int64)
                 yield _rows(NEED, n["key"].view(np.int64), n["doc"], n["row"], n["pos"].astype(np.int64), shape)
 
-    return scanned.repartition(buckets, "bucket").mapInArrow(run, OUT)
+    return scanned.repartition(buckets, "bucket").mapInArrow(lambda batches: tidied(run(batches)), OUT)
 
 
 def _contexts(docs: DataFrame, needs: DataFrame, width: int) -> DataFrame:
     """(key, doc, row, pos, lo, text): the bytes of all strings of each needed anchor, cut from its document."""
     per_doc = needs.groupBy("doc", "row").agg(F.collect_list(F.struct("bucket", "a", "b")).alias("need"))
     per_doc = per_doc.select(F.col("doc").alias("_d"), F.col("row").alias("_r"), "need")
+    docs = _compressed(docs)
     joined = docs.join(per_doc, (docs["doc_id"] == per_doc["_d"]) & (docs["row"] == per_doc["_r"])).dropDuplicates(["doc_id", "row"])
     joined = joined.select("doc_id", "row", "text", F.col("need.bucket").alias("key"), F.col("need.a").alias("pos"), F.col("need.b").alias("shape"))
 
     def run(batches):
-        for b in batches:
+        unpack = zstandard.ZstdDecompressor().decompress
+        for b in _slices(batches):
             for doc, row, text, keys, pos, shapes in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                raw = text.encode("utf-8", "surrogatepass")
+                raw = unpack(text)
                 cut = [raw[p - (s >> 8) : p + (s & 255) - (width - SEED) + width] for p, s in zip(pos, shapes, strict=True)]
                 n = len(keys)
                 cols = [pa.array(keys, pa.int64()), pa.array([doc] * n, pa.int64()), pa.array([row] * n, pa.int64()), pa.array(pos, pa.int64()), pa.array([s >> 8 for s in shapes], pa.int64()), pa.array(cut, pa.binary())]
@@ -333,9 +350,9 @@ def _compare(contexts: DataFrame, width: int, buckets: int) -> DataFrame:
         raw = [raw[j] for j in order.tolist()]
         edges = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])).tolist() + [len(key)]
         at = 0
-        while at < len(edges) - 1:  # whole anchors, a few megabytes of text at a time
+        while at < len(edges) - 1:  # whole anchors, about a megabyte of text at a time
             end, size = at, 0
-            while end < len(edges) - 1 and size < 4 * CHUNK:
+            while end < len(edges) - 1 and size < CHUNK:
                 size += sum(map(len, raw[edges[end] : edges[end + 1]]))
                 end += 1
             cut = slice(edges[at], edges[end])
@@ -368,7 +385,7 @@ def _compare(contexts: DataFrame, width: int, buckets: int) -> DataFrame:
             else:
                 left += range(a, b)
                 size += sum(map(len, short[a:b]))
-            if left and (size > CHUNK or b == len(on)):
+            if left and (size > SORTED or b == len(on)):
                 hits = repeated_starts([short[j] for j in left], doc[on[left]], width)
                 for j, h in zip(left, hits, strict=True):
                     s = np.flatnonzero(h) + start[j]
@@ -379,7 +396,7 @@ def _compare(contexts: DataFrame, width: int, buckets: int) -> DataFrame:
         r = on[np.concatenate(hit_row)]
         yield from _span_rows(_merged(doc[r], row[r], np.concatenate(hit_at), np.concatenate(hit_end)), buckets)
 
-    return contexts.repartition(buckets, "key").mapInArrow(run, OUT)
+    return contexts.repartition(buckets, "key").mapInArrow(lambda batches: tidied(run(batches)), OUT)
 
 
 def spans(docs: DataFrame, width: int = 50) -> DataFrame:
@@ -391,7 +408,7 @@ def spans(docs: DataFrame, width: int = 50) -> DataFrame:
         raise ValueError(f"a width of at least {2 * SEED} bytes is needed")
     spark = docs.sparkSession
     total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    buckets = max(8, total >> 24)  # about a million anchors each
+    buckets = max(8, total >> 23)  # about half a million anchors each
     found = staged(_match(_scan(docs, width, buckets), width, buckets), "matches")
     _let_go(spark)
     needs = found.filter(F.col("kind") == NEED)
@@ -403,17 +420,36 @@ def spans(docs: DataFrame, width: int = 50) -> DataFrame:
 
 
 def _let_go(spark) -> None:
-    """Let Spark delete shuffle files of frames that nothing refers to."""
+    """Let Spark delete the shuffle files of frames that nothing refers to, which it does in the background."""
     gc.collect()
     spark.sparkContext._jvm.System.gc()
+    time.sleep(1)
+
+
+def _compressed(docs: DataFrame) -> DataFrame:
+    """``docs`` with ``text`` as compressed bytes (null: null), so that exchanges of whole texts are small."""
+    at = docs.columns.index("text")
+    schema = T.StructType([T.StructField(f.name, T.BinaryType()) if f.name == "text" else f for f in docs.schema])
+
+    def run(batches):
+        z = zstandard.ZstdCompressor(3)
+        for b in _slices(batches):
+            packed = [None if x is None else z.compress(x.encode("utf-8", "surrogatepass")) for x in b.column(at).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*b.columns[:at], pa.array(packed, pa.binary()), *b.columns[at + 1 :]], names=b.schema.names)
+
+    return docs.mapInArrow(lambda batches: tidied(run(batches)), schema)
+
+
+HASH = "__text_hash_"  # begins the names of columns that live beside those of the input
 
 
 def _with_spans(docs: DataFrame, width: int) -> DataFrame:
     """``docs`` (with doc_id and text) and the spans of each row; rows without a doc_id are judged by no one and judge no one."""
     known = docs_of(docs).filter("doc_id IS NOT NULL").select("doc_id", F.xxhash64("text").alias("row"), "text")
     s = spans(known, width)
-    row = F.xxhash64(F.coalesce(docs["text"].cast("string"), F.lit("")))
-    return docs.join(s, (docs["doc_id"].cast("long") == s["span_doc"]) & (row == s["span_row"]), "left").drop("span_doc", "span_row")
+    own = _compressed(docs.withColumn(HASH, F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit("")))))
+    s = s.select(F.col("span_doc").alias(HASH + "d"), F.col("span_row").alias(HASH + "r"), F.col("starts").alias(HASH + "s"), F.col("ends").alias(HASH + "e"))
+    return own.join(s, (own["doc_id"].cast("long") == s[HASH + "d"]) & (own[HASH] == s[HASH + "r"]), "left").drop(HASH, HASH + "d", HASH + "r")
 
 
 def _kept(raw: bytes, starts, ends) -> tuple[list[bytes], int]:
@@ -430,13 +466,14 @@ def _kept(raw: bytes, starts, ends) -> tuple[list[bytes], int]:
 
 
 def _cut(docs: DataFrame, width: int, schema: str, make) -> DataFrame:
-    joined = _with_spans(docs, width).select("doc_id", "text", "starts", "ends")
+    joined = _with_spans(docs, width)
 
     def run(batches):
-        for b in batches:
+        unpack = zstandard.ZstdDecompressor().decompress
+        for b in _slices(batches):
             out = []
             for doc, text, starts, ends in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                raw = text.encode("utf-8", "surrogatepass")
+                raw = unpack(text)
                 out.append(make(doc, raw, *_kept(raw, starts, ends)))
             yield pa.RecordBatch.from_pylist(out, schema=arrow)
 
@@ -470,11 +507,12 @@ def without_repeats(docs: DataFrame, width: int = 50) -> DataFrame:
     at = docs.columns.index("text")
 
     def run(batches):
-        for b in batches:
+        unpack = zstandard.ZstdDecompressor().decompress
+        for b in _slices(batches):
             n = len(b.columns) - 2
             out = []
             for text, starts, ends in zip(b.column(at).to_pylist(), b.column(n).to_pylist(), b.column(n + 1).to_pylist(), strict=True):
-                out.append("".join(k.decode("utf-8", "ignore") for k in _kept(text.encode("utf-8", "surrogatepass"), starts, ends)[0]) if starts else text)
+                out.append(None if text is None else "".join(k.decode("utf-8", "ignore") for k in _kept(unpack(text), starts, ends)[0]))
             cols = [*b.columns[:at], pa.array(out, pa.string()), *b.columns[at + 1 : n]]
             yield pa.RecordBatch.from_arrays(cols, names=b.schema.names[:n])
 

@@ -50,7 +50,7 @@ def fingerprints(docs: DataFrame, width: int = 3, seed: int = 42) -> DataFrame:
 
 
 def ball_links(nodes: DataFrame, radius: int = 2) -> DataFrame:
-    """Links (a, b) between distinct fingerprints of ``nodes`` (rep, fp) so that linked sets equal those of all pairs within ``radius``.
+    """Links (a, b) between distinct fingerprints of ``nodes`` (fp) so that linked sets equal those of all pairs within ``radius``.
 
     Every fingerprint emits all variants that differ from it in at most radius/2 bits. Two fingerprints within the
     radius share a variant, and those sharing a variant are within the radius of each other, so each variant's set is
@@ -60,23 +60,23 @@ def ball_links(nodes: DataFrame, radius: int = 2) -> DataFrame:
         raise ValueError("the radius must be even, so that both halves meet in the middle")
     masks = [sum(1 << b for b in c) for k in range(radius // 2 + 1) for c in combinations(range(BITS), k)]
     ball = F.array(*(F.lit(m - (1 << 64) if m >= 1 << 63 else m) for m in masks))
-    out = nodes.select("rep", "fp", F.explode(ball).alias("m")).select("rep", "fp", F.col("fp").bitwiseXOR(F.col("m")).alias("variant"))
-    first = F.min(F.struct("rep", "fp")).over(W.partitionBy("variant"))
-    met = out.withColumn("first", first).filter("rep <> first.rep")
-    return met.filter(F.bit_count(F.col("fp").bitwiseXOR(F.col("first.fp"))) <= radius).select(F.col("rep").alias("a"), F.col("first.rep").alias("b")).distinct()
+    out = nodes.select("fp", F.explode(ball).alias("m")).select("fp", F.col("fp").bitwiseXOR(F.col("m")).alias("variant"))
+    met = out.withColumn("first", F.min("fp").over(W.partitionBy("variant"))).filter("fp <> first")
+    return met.filter(F.bit_count(F.col("fp").bitwiseXOR(F.col("first"))) <= radius).select(F.col("fp").alias("a"), F.col("first").alias("b")).distinct()
 
 
 def near_duplicates(docs: DataFrame, radius: int = 2, width: int = 3, seed: int = 42) -> DataFrame:
     """(doc_id, row, fp, component_id) for each row with a doc_id: fingerprint and the smallest doc_id reachable over links of ``radius`` bits or fewer.
 
     Null or empty texts have fingerprint 0 and link as any other. Rows with one fingerprint are folded to their
-    smallest doc_id first, so a group of exact copies of any size is one node. Repeated doc_ids give repeated rows;
-    an empty table gives none. Other columns of ``docs`` are not read.
+    smallest doc_id first, so a group of exact copies of any size is one node. Repeated doc_ids give repeated rows, each
+    judged by its own text; an empty table gives none. Other columns of ``docs`` are not read.
     """
     fps = staged(fingerprints(docs, width, seed), "simhash")
     nodes = staged(fps.groupBy("fp").agg(F.min("doc_id").alias("rep")), "nodes")
     comps = components(ball_links(nodes, radius))
-    named = nodes.join(comps, nodes.rep == comps.node, "left").select("fp", F.coalesce("component", "rep").alias("component_id"))
+    named = staged(nodes.join(comps, nodes.fp == comps.node, "left").select("fp", "rep", F.coalesce("component", "fp").alias("component")), "named")
+    named = named.join(named.groupBy("component").agg(F.min("rep").alias("component_id")), "component").select("fp", "component_id")
     out = staged(fps.join(named, "fp").select("doc_id", "row", "fp", "component_id"), "simhash-out")
     dropped(fps, nodes)
     return out

@@ -22,7 +22,6 @@ TOP, SHARED = 7, 5  # letters in a class gram and in the longest shared gram, th
 CLASS_BUCKETS, SHARED_BUCKETS = 1 << 20, 1 << 18  # bound of what is gathered and broadcast
 DISCOUNT, LETTERS = 0.75, 256
 FEATURES = 6
-MODELS = ("a", "b", "all")
 
 
 def spelled(words: list[str]) -> np.ndarray:
@@ -36,12 +35,28 @@ def spelled(words: list[str]) -> np.ndarray:
     return out
 
 
+def by_area(words: list[str], area: int = 1 << 18):
+    """Places of the words, shortest first, in blocks whose letters fill at most ``area`` cells (or one word)."""
+    order = sorted(range(len(words)), key=lambda j: len(words[j]))
+    block: list[int] = []
+    for j in order:
+        if block and (len(block) + 1) * (len(words[j]) + 2) > area:
+            yield block
+            block = []
+        block.append(j)
+    if block:
+        yield block
+
+
 def gram_keys(s: np.ndarray, longest: int) -> list[np.ndarray]:
     """keys[k][w, i]: key of the k letters that end at place i of word w, for places with so many; keys[0] is the empty gram's."""
     mult = np.uint64(0x9E3779B97F4A7C15)
     keys = [np.full(s.shape, 7, np.uint64)]
     for k in range(1, longest + 1):
         g = np.zeros(s.shape, np.uint64)
+        if k > s.shape[1]:
+            keys.append(g)
+            continue
         g[:, k - 1 :] = (keys[-1][:, k - 1 :] ^ (s[:, : s.shape[1] - k + 1] + np.uint64(k << 32))) * mult
         g ^= g >> np.uint64(29)
         keys.append(g)
@@ -98,10 +113,9 @@ def _gram_tables(words: DataFrame) -> DataFrame:
 
     def run(batches):
         for b in batches:
-            for at in range(0, b.num_rows, 8192):
-                part = b.slice(at, 8192)
-                s = spelled(part.column(0).to_pylist())
-                n = np.stack([part.column(k).to_numpy() for k in range(1, 5)], 1)
+            words_, counts = b.column(0).to_pylist(), np.stack([b.column(k).to_numpy() for k in range(1, 5)], 1)
+            for idx in by_area(words_):
+                s, n = spelled([words_[j] for j in idx]), counts[idx]
                 top, ctx, used, keys = grams(s)
                 w, i = np.nonzero(used)
                 g, inv = np.unique(top[w, i], return_inverse=True)
@@ -167,12 +181,18 @@ class ClassModels:
             p = np.where(at & (n > 0), (np.maximum(own[a] - DISCOUNT, 0) + DISCOUNT * kinds[b] * p) / np.maximum(n, 1), p)
         return np.maximum(p, 1e-12)
 
-    def word_scores(self, words: list[str], model: str) -> np.ndarray:
-        """log P(word | toxic) - log P(word | plain) for each word under the model of one half or of all."""
+    def whole(self) -> ClassModels:
+        """The models of all rows alone, which score once the calibration is done."""
+        out = object.__new__(ClassModels)
+        out.gram = {c: self.gram[c + "a"] + self.gram[c + "b"] for c in "tp"}
+        out.context = {c: self.context[c + "a"] + self.context[c + "b"] for c in "tp"} | {"k" + c: self.context["k" + c] for c in "tp"}
+        out.shared = self.shared
+        return out
+
+    def word_scores(self, words: list[str], model: str = "") -> np.ndarray:
+        """log P(word | toxic) - log P(word | plain) for each word under the model of one half ("a", "b"), or of all after whole()."""
         out = np.zeros(len(words))
-        order = sorted(range(len(words)), key=lambda j: len(words[j]))
-        for at in range(0, len(order), 4096):
-            idx = order[at : at + 4096]
+        for idx in by_area(words):
             s = spelled([words[j] for j in idx])
             top, ctx, used, keys = grams(s)
             w, i = np.nonzero(used)
@@ -180,16 +200,13 @@ class ClassModels:
             b = (ctx[w, i] & np.uint64(CLASS_BUCKETS - 1)).astype(np.int64)
             base, parts = self._shared(keys, w, i), []
             for c in "tp":
-                if model == "all":
-                    n, total, kinds = self.gram[c + "a"][a] + self.gram[c + "b"][a], self.context[c + "a"][b] + self.context[c + "b"][b], self.context["k" + c][b]
-                else:
-                    n, total, kinds = self.gram[c + model][a], self.context[c + model][b], self.context["k" + c + model][b]
+                n, total, kinds = self.gram[c + model][a], self.context[c + model][b], self.context["k" + c + model][b]
                 p = np.where(total > 0, (np.maximum(n - DISCOUNT, 0) + DISCOUNT * kinds * base) / np.maximum(total, 1), base)
                 parts.append(np.log(np.maximum(p, 1e-12)))
             out[idx] = np.bincount(w, parts[0] - parts[1], len(idx))
         return out
 
-    def scorer(self, model: str, most: int = 400_000):
+    def scorer(self, model: str = "", most: int = 200_000):
         """A function of texts that gives their rows of features."""
         memo: dict[str, float] = {}
 
@@ -247,10 +264,10 @@ class ToxicityModel:
     def __init__(self, docs: DataFrame, labels: DataFrame, calibration_rows: int = 20_000):
         rows = labelled_rows(docs, labels)
         words = staged(word_counts(rows), "words")
-        self.models = ClassModels(words)
+        models = ClassModels(words)
         dropped(words)
         spark = docs.sparkSession
-        shipped = spark.sparkContext.broadcast(self.models)
+        shipped = spark.sparkContext.broadcast(models)
         sample = rows.select("doc_id", "half", "toxic").orderBy(F.xxhash64("doc_id"), "toxic").limit(calibration_rows)
         sample = F.broadcast(sample.select(F.col("doc_id").alias("_id")).distinct())
         picked = rows.join(sample, rows["doc_id"] == sample["_id"], "left_semi").select("text", "half", "toxic")
@@ -272,14 +289,15 @@ class ToxicityModel:
         got = map_rows(picked, make, schema, 1024).limit(2 * calibration_rows).toPandas().sort_values(["f0", "f1", "f2", "f3", "f4", "f5", "toxic"])
         x, y = got[[f"f{k}" for k in range(FEATURES)]].to_numpy(), got["toxic"].to_numpy(float)
         self.fitted = _logistic(x, y) if len(set(y)) == 2 else (np.append(np.zeros(FEATURES), -4.0 if not y.sum() else 4.0), np.zeros(FEATURES), np.ones(FEATURES))
-        self.shipped = shipped
+        shipped.unpersist()
+        self.shipped = spark.sparkContext.broadcast(models.whole())
 
     def scores(self, docs: DataFrame, threshold: float = 0.7) -> DataFrame:
         """(doc_id, held_out, score, predicted) for every row: the score from 0 to 1 of its whole text, 1 if it reaches ``threshold``."""
         shipped, (w, mean, scale) = self.shipped, self.fitted
 
         def make():
-            score = shipped.value.scorer("all")
+            score = shipped.value.scorer()
 
             def fn(ids, texts):
                 z = (score(texts) - mean) / scale @ w[:-1] + w[-1] if texts else np.zeros(0)
@@ -299,7 +317,7 @@ def without_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) ->
     cut = np.log(threshold / (1 - threshold))
 
     def make():
-        score = shipped.value.scorer("all")
+        score = shipped.value.scorer()
         return lambda texts: ((score([t or "" for t in texts]) - mean) / scale @ w[:-1] + w[-1] < cut).tolist()
 
     return map_filter(docs, make, "text")
