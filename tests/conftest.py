@@ -5,10 +5,11 @@ from pathlib import Path
 import pytest
 
 ROOT = Path(__file__).resolve().parent.parent
-sys.path.insert(0, str(ROOT))
+sys.path[:0] = [str(ROOT), str(ROOT / "tests")]
 os.environ["PYTHONPATH"] = f"{ROOT}:{os.environ.get('PYTHONPATH', '')}"
 
-SF = "/root/testdata/sf0.001"
+from helpers import SF
+
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
 
@@ -39,17 +40,3 @@ def duck():
     for t in TABLES:
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{SF}/{t}.parquet'")
     return con
-
-
-def rows(frame):
-    """Rows of a pandas frame as sorted tuples of comparable texts, columns by name."""
-    import pandas as pd
-
-    def plain(v):
-        if v is None or (not isinstance(v, (list, tuple)) and pd.isna(v)):
-            return ""
-        if isinstance(v, bool) or type(v).__name__ == "bool":
-            return str(bool(v))
-        return f"{float(v):.6f}" if isinstance(v, (int, float)) or hasattr(v, "dtype") else str(v)
-
-    return sorted(tuple(plain(v) for v in r) for r in frame[sorted(frame.columns)].astype(object).itertuples(index=False))
