@@ -12,6 +12,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
+BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+def short_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """At most so many rows in a batch between JVM and Python, unless the session has its own setting: texts are long."""
+    if spark.conf.get(BATCH) == "10000":
+        spark.conf.set(BATCH, rows)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """One input table, lazily."""
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -99,6 +108,7 @@ def map_rows(df: DataFrame, make, schema: str, chunk: int = 256) -> DataFrame:
 
     Chunks bound memory where texts are long; each chunk leaves as a batch of its own.
     """
+    short_batches(df.sparkSession)
     names = [x.split()[0] for x in schema.split(",")]
     arrow_schema = _arrow_schema(schema)
 
@@ -116,6 +126,8 @@ def map_rows(df: DataFrame, make, schema: str, chunk: int = 256) -> DataFrame:
 def map_filter(df: DataFrame, make, *cols: str, chunk: int = 512) -> DataFrame:
     """Rows of ``df``, with all their columns, for which a function of some columns says true; ``make()`` runs once a task."""
 
+    short_batches(df.sparkSession)
+
     def mapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fn = make()
         for batch in batches:

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import docs_of, staged, tidied
+from .common import docs_of, short_batches, staged, tidied
 from .suffix_groups import suffix_order
 
 SEED = 20  # bytes of an anchor; at most width / 2
@@ -407,6 +407,7 @@ def spans(docs: DataFrame, width: int = 50) -> DataFrame:
     if width < 2 * SEED:
         raise ValueError(f"a width of at least {2 * SEED} bytes is needed")
     spark = docs.sparkSession
+    short_batches(spark)
     total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = max(8, total >> 23)  # about half a million anchors each
     found = staged(_match(_scan(docs, width, buckets), width, buckets), "matches")

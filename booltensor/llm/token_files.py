@@ -66,6 +66,9 @@ def unpack(control: bytes, data: bytes, counts: np.ndarray) -> np.ndarray:
     return out
 
 
+SIGNS = "!\"#$%&()*+,-./:;<=>?@[]^_`{|}~"  # signs that form one pre-token after a word
+
+
 class Encoder:
     """Ids of whole texts by the tokenizers library.
 
@@ -91,29 +94,43 @@ class Encoder:
         #: Fixed pattern of byte-level pre-tokens.
         self.words = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
         self.straddles = regex.compile(r"\s (?!\S)")
+        self.blanks = regex.compile(r"\s\s|^\s|\s$")  # a line end among other white space, or at the text's ends, is no token of its own
         self.code = "I" if self.lib.get_vocab_size() > 1 << 16 else "H"
         self.kind = "<u4" if self.code == "I" else "<u2"
         self.array, self.model = array, self.lib.model
         self.letters = {b: c for b, c in enumerate(byte_letters())}
         self.token = Memo(self._token, most // 4)
-        self.first, self.later = Memo(self._piece, most // 4), Memo(lambda p: self._piece(" " + p), most)
+        self.first, self.later = Memo(self._piece, most // 4), Memo(self._later, most)
+        self.line = self._token("\n") if self.plain else b""
 
     def _token(self, word: str) -> bytes:
         spelled = word.encode("utf-8", "replace").decode("latin-1").translate(self.letters)
         return self.array(self.code, [t.id for t in self.model.tokenize(spelled)]).tobytes()
 
     def _piece(self, piece: str) -> bytes:
-        if piece[1:].isalpha() and (piece[0] == " " or piece[0].isalpha()):
-            return self._token(piece)
-        return b"".join(map(self.token.__getitem__, self.words.findall(piece)))
+        return self._token(piece) if piece.isalpha() else b"".join(map(self.token.__getitem__, self.words.findall(piece)))
+
+    def _later(self, piece: str) -> bytes:
+        """Ids of what follows a space, with the space: mostly a word, or a word and signs."""
+        if piece.isalpha():
+            return self._token(" " + piece)
+        word = piece.rstrip(SIGNS)
+        if word.isalpha():
+            return self.later[word] + self.token[piece[len(word) :]]
+        return b"".join(map(self.token.__getitem__, self.words.findall(" " + piece)))
 
     def encode(self, text: str) -> bytes:
         if not self.plain or any(m in text for m in self.marks):
             return self.array(self.code, self.lib.encode(text, add_special_tokens=False).ids).tobytes()
         if self.straddles.search(text):  # a run of white space that a cut at spaces would change
             return b"".join(map(self.token.__getitem__, self.words.findall(text)))
-        first, *later = text.split(" ")
-        return self.first[first] + b"".join(map(self.later.__getitem__, later))
+        out, lines = [], text.split("\n") if "\n" in text and not self.blanks.search(text) else [text]
+        for line in lines:
+            first, *later = line.split(" ")
+            out.append(self.first[first])
+            out += map(self.later.__getitem__, later)
+            out.append(self.line)
+        return b"".join(out[:-1])
 
 
 @functools.lru_cache(maxsize=2)

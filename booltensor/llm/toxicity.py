@@ -206,7 +206,7 @@ class ClassModels:
             out[idx] = np.bincount(w, parts[0] - parts[1], len(idx))
         return out
 
-    def scorer(self, model: str = "", most: int = 200_000):
+    def scorer(self, model: str = "", most: int = 150_000):
         """A function of texts that gives their rows of features."""
         memo: dict[str, float] = {}
 

@@ -14,7 +14,7 @@ from pyarrow import fs as pafs
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import put_file, scratch, staged
+from .common import put_file, scratch, short_batches, staged
 
 #: Fixed values of the ZIP format: signatures and fixed-size parts of its structures.
 LOCAL, CENTRAL, END, END64, LOCATOR = b"PK\x03\x04", b"PK\x01\x02", b"PK\x05\x06", b"PK\x06\x06", b"PK\x06\x07"
@@ -202,6 +202,7 @@ def write_archives(pages: DataFrame, folder: str, min_bytes: int = 0, bytes_per_
         if index:
             yield close()
 
+    short_batches(pages.sparkSession)
     return staged(first_of_equal(pages, min_bytes).mapInArrow(run, "uri string,records long"), "archives")
 
 
