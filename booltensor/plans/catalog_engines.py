@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..functions.bits import meet
+from ..functions.table_functions import register_tables
 from ..operators import algebra as al
 from ..operators import measures as me
 from ..operators import partition as pt
@@ -16,6 +16,7 @@ from ..operators.tensor import BinaryTensor
 from . import engines as en
 from .catalog_primitives import EV, FACTORS, ORD, RANK, SET, _orders, events
 from .factorize import factorize, update_factor, update_factors
+from .nway import factorize_nway, update_mode
 
 BITS = 2
 GROUPS = rc.plan_groups(RANK, BITS)
@@ -139,6 +140,31 @@ def i_fibers(spark, d):
     return _labelled(st.init_fibers(events(spark, d)[0], RANK, 7, 2))
 
 
+def u_nway(spark, d):
+    """The update of one mode by the engine for any number of modes."""
+    t, _, f = events(spark, d)
+    return update_mode(t.df, ("i", "j", "k"), t.dims, 0, f, RANK).select(F.col("idx").alias("row"), "mask", "err")
+
+
+def u_four_way(spark, d):
+    """Errors of sweeps over user x type x day x hour."""
+    from ..sources.tables import load
+
+    e = load(spark, d, "events").select(F.col("user_id") % 20, F.ascii("event_type") % 5, F.dayofmonth("ts") - 1, F.hour("ts")).toDF("a", "b", "c", "e").distinct()
+    e = e.select(*(F.col(x).cast("long").alias(x) for x in e.columns))
+    dims = (20, 5, 31, 24)
+    f = [al.arith_factor(spark, n, RANK, m, s) for n, m, s in zip(dims, (7, 3, 5, 3), (1, 1, 2, 3), strict=True)]
+    _, errors = factorize_nway(e, e.columns, dims, f, RANK, 2)
+    return spark.createDataFrame(list(enumerate(errors, 1)), "iter int, error long")
+
+
+def c_blocks_udtf(spark, d):
+    """The blocks of column ranges by a table function in SQL."""
+    register_tables(spark)
+    c_ranges(spark, d).createOrReplaceTempView("bt_ranges")
+    return spark.sql("SELECT pid, q, s_lo, s_hi, kind FROM bt_ranges, LATERAL bt_blocks(lo, hi, 17L)")
+
+
 N, P = 16, 0.3
 
 
@@ -169,6 +195,9 @@ QUERIES = {
     "u_two_sweeps": u_two_sweeps,
     "u_multi_start": u_multi_start,
     "u_trace": u_trace,
+    "u_nway": u_nway,
+    "u_four_way": u_four_way,
+    "c_blocks_udtf": c_blocks_udtf,
     "x_cached_vs_hist": x_cached_vs_hist,
     "x_naive_vs_hist": x_naive_vs_hist,
     "i_bernoulli": i_bernoulli,
@@ -281,6 +310,8 @@ ORACLES = {
     "u_factor_naive": _with(*_A) + _ROW + "ua",
     "u_factor_cached": _with(*_A) + _ROW + "ua",
     "u_factor_hist": _with(*_A) + _ROW + "ua",
+    "u_nway": _with(*_A) + _ROW + "ua",
+    "c_blocks_udtf": f"WITH {_BLOCKS} SELECT pid, q, s_lo, s_hi, kind FROM bk",
     "u_factor_b": _with(*_update_ctes("ub", "fb", "fc", "fa", ("j", "k", "i"))) + _ROW + "ub",
     "u_factor_c": _with(*_update_ctes("uc", "fc", "fb", "fa", ("k", "j", "i"))) + _ROW + "uc",
     "u_sweep": _with(*_sweep_ctes("v", "fa", "fb", "fc")) + _three("va", "vb", "vc"),

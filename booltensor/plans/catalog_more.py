@@ -259,10 +259,9 @@ def w_starts(spark, d, counts=(1, 3)):
 DEFAULT = {"density": 0.1, "rank": 10, "add": 0.1, "delete": 0.1}
 
 
-def _accuracy(name, key, values, n=40, starts=4, iters=5, seeds=2):
+def _accuracy(name, key, values, n=100, starts=20, iters=10, seeds=3):
     def query(spark, d):
-        scale = {"density": 0.2} if key != "density" else {}
-        settings = [DEFAULT | scale | {key: v, "name": name, "value": v} for v in values]
+        settings = [DEFAULT | {key: v, "name": name, "value": v} for v in values]
         return ex.accuracy(spark, settings, n, starts, iters, seeds)
 
     return query
@@ -337,10 +336,10 @@ QUERIES = {
     "w_worker_scaling": w_worker_scaling,
     "w_ablation": w_ablation,
     "w_starts": w_starts,
-    "w_err_factor_density": _accuracy("factor density", "density", (0.15, 0.2, 0.25)),
-    "w_err_rank": _accuracy("rank", "rank", (4, 8, 12)),
-    "w_err_additive": _accuracy("additive", "add", (0.1, 0.2, 0.4)),
-    "w_err_destructive": _accuracy("destructive", "delete", (0.1, 0.2, 0.4)),
+    "w_err_factor_density": _accuracy("factor density", "density", (0.1, 0.15, 0.2, 0.25, 0.3)),
+    "w_err_rank": _accuracy("rank", "rank", (10, 20, 30, 40, 50, 60)),
+    "w_err_additive": _accuracy("additive", "add", (0.1, 0.2, 0.3, 0.4)),
+    "w_err_destructive": _accuracy("destructive", "delete", (0.1, 0.2, 0.3, 0.4)),
     "w_matrix": w_matrix,
     "w_walk": w_walk,
     "w_association": w_association,

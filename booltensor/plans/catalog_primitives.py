@@ -174,6 +174,7 @@ QUERIES = {
     "p_intersect": lambda s, d: te.intersect(*_two(s, d)).df,
     "p_xor": lambda s, d: te.xor(*_two(s, d)).df,
     "p_mode_cube": lambda s, d: te.mode_cube(events(s, d)[0]),
+    "p_mode_rollup": lambda s, d: events(s, d)[0].df.rollup("j", "k").agg(F.count("*").alias("cnt")),
     "p_reconstruct": p_reconstruct,
     "p_count_cp": lambda s, d: al.reconstruct_real(*events(s, d)[2], RANK),
     "p_bool_sum_m": lambda s, d: al.bool_sum_m(_small(s, d)[0], _small(s, d)[1]),
@@ -220,6 +221,7 @@ ORACLES = {
     "p_intersect": f"WITH {NAT} SELECT i, j, k FROM nt WHERE prio = '1-URGENT' INTERSECT SELECT i, j, k FROM nt WHERE prio = '2-HIGH'",
     "p_xor": f"WITH {NAT} SELECT i, j, k FROM nt WHERE prio IN ('1-URGENT', '2-HIGH') GROUP BY i, j, k HAVING count(DISTINCT prio) = 1",
     "p_mode_cube": _cube_sql(),
+    "p_mode_rollup": f"WITH {EV} SELECT j, k, count(*) AS cnt FROM ev GROUP BY ROLLUP (j, k)",
     "p_reconstruct": f"WITH {EV}, {FACTORS}, {REC} SELECT i, j, k FROM rec WHERE m <> 0",
     "p_count_cp": f"WITH {EV}, {FACTORS}, {REC} SELECT i, j, k, CAST(bit_count(m) AS BIGINT) AS cnt FROM rec WHERE m <> 0",
     "p_bool_sum_m": f"WITH {_KRF}, u AS (SELECT * FROM a UNION ALL SELECT * FROM b) SELECT CAST(idx AS BIGINT) AS idx, CAST(bit_or(mask) AS BIGINT) AS mask FROM u GROUP BY idx",

@@ -270,3 +270,62 @@ def test_cp_real_fit_rises(spark):
     for nonneg in (False, True):
         fits = cp_real(t, 2, 3, nonneg=nonneg)[1]
         assert all(b >= a - 1e-6 for a, b in zip(fits, fits[1:], strict=False))
+
+
+def test_nway_equals_three_way(spark):
+    from booltensor.plans.factorize import update_factors
+    from booltensor.plans.nway import factorize_nway
+
+    t = sy.random_tensor(spark, (9, 8, 7), 0.1)
+    f = al.arith_start(spark, t.dims, 3)
+    _, errors = factorize_nway(t.df, ("i", "j", "k"), t.dims, f, 3, 1)
+    assert errors == [update_factors(t, f, 3)[1]]
+
+
+def test_exhaustive_rank(spark):
+    from booltensor.plans.nway import boolean_rank_exhaustive
+
+    block = [(i, j, k) for i in (0, 1) for j in (0, 1) for k in (0, 2)]
+    t = te.BinaryTensor(frame(spark, block), (3, 3, 3))
+    assert boolean_rank_exhaustive(t) == 1
+    both = te.BinaryTensor(frame(spark, {*block, (2, 2, 1)}), (3, 3, 3))
+    assert boolean_rank_exhaustive(both) == 2 and boolean_rank_exhaustive(both, 1) is None
+    assert factorize(both, 2, 3).errors[-1] >= 0
+    with pytest.raises(ValueError):
+        boolean_rank_exhaustive(te.BinaryTensor(t.df, (5, 3, 3)))
+
+
+def test_table_functions(spark):
+    from booltensor.functions.table_functions import register_tables, words_count
+
+    register_tables(spark)
+    keys = spark.sql("SELECT key, lowest, rest FROM bt_subsets(3)").collect()
+    assert all(k.key == (0 if k.key == 0 else k.rest | 1 << k.lowest) for k in keys) and len(keys) == 8
+    w = spark.createDataFrame([([3, 1],), ([],)], "w array<long>")
+    assert [r[0] for r in w.select(words_count("w")).collect()] == [3, 0]
+
+
+def test_streamed_rows_equal_batch(spark, tmp_path):
+    """Row decisions from state over several micro-batches are those of one batch from empty rows."""
+    from booltensor.plans.engines import row_hist
+    from booltensor.streaming.upkeep import redecide_rows, refit_on_batches
+
+    t = sy.random_tensor(spark, (6, 8, 7), 0.15)
+    _, b, c = al.arith_start(spark, t.dims, 3)
+    zero = masks(spark, [0] * 6)
+    want = {r.idx: (r.mask, r.err) for r in update_factor(t, 1, (zero, b, c), 3).collect()}
+    t.df.repartition(3).write.parquet(str(tmp_path / "in"))
+    s = spark.readStream.schema(COO).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    g = s.join(b.select(F.col("idx").alias("j"), F.col("mask").alias("mj")), "j").join(c.select(F.col("idx").alias("k"), F.col("mask").alias("mk")), "k")
+    g = g.select(F.col("i").alias("row"), F.col("mj").bitwiseAND(F.col("mk")).alias("g"))
+    q = redecide_rows(g, c, b, 3).writeStream.outputMode("update").format("memory").queryName("rows").trigger(availableNow=True).option("checkpointLocation", str(tmp_path / "ck")).start()
+    q.awaitTermination()
+    last = {}
+    for r in spark.table("rows").orderBy("ones").collect():
+        last[r.idx] = (r.mask, r.err)
+    assert last == {i: want[i] for i in last} and set(last) == {r.row for r in row_hist(t, 1, c, b).select("row").distinct().collect()}
+    q = refit_on_batches(s, str(tmp_path / "store"), t.dims, (zero, b, c), 1, 3, str(tmp_path / "out")).trigger(availableNow=True).option("checkpointLocation", str(tmp_path / "ck2")).start()
+    q.awaitTermination()
+    final = spark.read.parquet(str(tmp_path / "out"))
+    top = final.agg(F.max("batch")).first()[0]
+    assert {r.idx: (r.mask, r.err) for r in final.filter(F.col("batch") == top).collect()} == want
