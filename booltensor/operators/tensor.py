@@ -10,6 +10,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..functions.session import ensure_checkpoint_dir
+
 MODES = ("i", "j", "k")
 
 
@@ -49,6 +51,7 @@ def encode_mode_ranged(df: DataFrame, col: str) -> DataFrame:
 
     The ranged labels are checkpointed, so both reads see one layout; only a row a range is gathered.
     """
+    ensure_checkpoint_dir(df.sparkSession)
     labels = df.select(F.col(col).alias("label")).filter("label IS NOT NULL").distinct().repartitionByRange("label")
     part = labels.select("label", F.spark_partition_id().alias("p")).checkpoint()
     sizes = part.groupBy("p").agg(F.count("*").alias("n"))

@@ -154,7 +154,7 @@ QUERIES = {
     "p_fiber": lambda s, d: te.fiber(events(s, d)[0], 3, (2, 1)),
     "p_slice": lambda s, d: te.slice_at(events(s, d)[0], 2, 1),
     "p_encode": p_encode,
-    "p_encode_ranged": lambda s, d: te.encode_mode(load(s, d, "orders"), "o_custkey"),
+    "p_encode_ranged": lambda s, d: te.encode_mode_ranged(load(s, d, "orders"), "o_custkey"),
     "p_fiber_sizes": lambda s, d: te.fiber_sizes(events(s, d)[0]),
     "p_slice_sizes": lambda s, d: te.slice_sizes(events(s, d)[0]),
     "p_unfold1": _unfolded(1),

@@ -7,6 +7,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.session import ensure_checkpoint_dir
 from ..operators.measures import BROADCAST_ROWS, reconstruction_error
 from ..operators.partition import partition_unfolded
 from ..operators.starts import empty_components, init_bernoulli, init_fibers
@@ -29,6 +30,7 @@ def hold(df: DataFrame, rows: int) -> DataFrame:
     """Cut the plan behind a factor: as local rows while the mode is small, else by a reliable checkpoint."""
     if rows <= BROADCAST_ROWS // 4:
         return df.sparkSession.createDataFrame(df.toArrow())
+    ensure_checkpoint_dir(df.sparkSession)
     return df.checkpoint()
 
 
