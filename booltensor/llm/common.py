@@ -35,6 +35,8 @@ def shared_root(spark: SparkSession) -> str:
     if not root:
         root = getattr(spark, "_own_shared_root", None)
         if not root:
+            if not spark.sparkContext.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
             root = "file://" + tempfile.mkdtemp(prefix="shared-")
             spark._own_shared_root = root
             spark.sparkContext.setCheckpointDir(root)

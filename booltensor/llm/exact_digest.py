@@ -43,6 +43,9 @@ def _marks() -> str:
     return r"[\p{M}" + "".join(f"\\x{{{a:x}}}-\\x{{{b:x}}}" for a, b in ranges) + "]"
 
 
+SALT = 32  # parts that the rows of one digest are dealt to
+
+
 @functools.cache
 def _pairs_json() -> str:
     return json.dumps([{"a": a, "b": b} for a, b in compositions()])
@@ -79,7 +82,9 @@ def collisions(docs: DataFrame, digests: DataFrame) -> DataFrame:
     size shuffles one pair a task; they differ exactly if its texts do.
     """
     many = digests.groupBy("digest").agg(F.count("*").alias("n")).filter("n > 1")
-    ids = digests.join(many, "digest", "left_semi").select(F.col("doc_id").alias("_id")).distinct()
+    many = many.select("digest", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))).alias("salt"))
+    dealt = digests.withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(SALT)).cast("int"))
+    ids = dealt.join(many, ["digest", "salt"], "left_semi").select(F.col("doc_id").alias("_id")).distinct()
     texts = docs.join(ids, docs["doc_id"] == ids["_id"], "left_semi").select(canonical(F.col("text")).alias("c"))
     return texts.groupBy(digest(F.col("c")).alias("digest")).agg(F.min("c").alias("lo"), F.max("c").alias("hi")).filter("lo <> hi").select("digest")
 
