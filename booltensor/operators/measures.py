@@ -51,6 +51,11 @@ def reconstruction_error(t: BinaryTensor, a: DataFrame, b: DataFrame, c: DataFra
     return int(error_split(t, a, b, c).first()["error"])
 
 
+def truth_error(noise_free: BinaryTensor, a: DataFrame, b: DataFrame, c: DataFrame) -> int:
+    """Differing cells against the tensor before noise, which the factors never saw."""
+    return reconstruction_error(noise_free, a, b, c)
+
+
 def quality(t: BinaryTensor, a: DataFrame, b: DataFrame, c: DataFrame) -> DataFrame:
     """error_split with relative error, precision, recall and F1."""
     s = error_split(t, a, b, c)

@@ -251,6 +251,20 @@ def w_ablation(spark, d):
     return _sweep(spark, out)
 
 
+def w_cost_models(spark, d):
+    """For several numbers of ranges: kinds of blocks at most in one, partial blocks in all, tables and their rows, and the bounds of one sweep."""
+    from ..operators.partition import block_census, blocks, column_ranges
+
+    out = None
+    for parts in (1, 3, 7, 16):
+        c = block_census(blocks(column_ranges(spark, 40 * 25, parts), 25))
+        g, w = cm.groups(20, 15)
+        t = cm.time_terms(10_000, 40, 20, parts, 15)
+        row = c.agg(F.lit(parts).alias("ranges"), F.max("n_kinds").alias("kinds"), F.sum("n_partial").alias("partial"), F.lit(g).alias("tables"), F.lit(1 << w).alias("table_rows"), F.lit(sum(t.values())).cast("long").alias("sweep"), F.lit(cm.shuffle_iter(40, 20, parts, 16, 1)).cast("long").alias("moved"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 def w_starts(spark, d, counts=(1, 3)):
     t, _ = tensor(spark, d, "t_user_type_day")
     return _sweep(spark, [("starts", float(n), "ours", *_timed(spark, t, 4, n_starts=n), t.df.count()) for n in counts])
@@ -336,6 +350,7 @@ QUERIES = {
     "w_worker_scaling": w_worker_scaling,
     "w_ablation": w_ablation,
     "w_starts": w_starts,
+    "w_cost_models": w_cost_models,
     "w_err_factor_density": _accuracy("factor density", "density", (0.1, 0.15, 0.2, 0.25, 0.3)),
     "w_err_rank": _accuracy("rank", "rank", (10, 20, 30, 40, 50, 60)),
     "w_err_additive": _accuracy("additive", "add", (0.1, 0.2, 0.3, 0.4)),

@@ -37,6 +37,11 @@ def load_tensor(spark: SparkSession, path: str) -> BinaryTensor:
     return BinaryTensor(spark.read.parquet(f"{path}/ones").select(*MODES), dims)
 
 
+def save_bucketed(t: BinaryTensor, name: str, mode: str, buckets: int = 16) -> None:
+    """A table bucketed and sorted by one mode: joins and row histograms of that mode read it without an exchange."""
+    t.df.write.bucketBy(buckets, mode).sortBy(mode).mode("overwrite").saveAsTable(name)
+
+
 def save_factors(factors, path: str) -> None:
     for m, f in zip(MODES, factors, strict=True):
         f.write.parquet(f"{path}/{m}")

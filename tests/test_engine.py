@@ -329,3 +329,25 @@ def test_streamed_rows_equal_batch(spark, tmp_path):
     final = spark.read.parquet(str(tmp_path / "out"))
     top = final.agg(F.max("batch")).first()[0]
     assert {r.idx: (r.mask, r.err) for r in final.filter(F.col("batch") == top).collect()} == want
+
+
+def test_bucketed_tables_need_no_exchange(spark):
+    from booltensor.plans.engines import row_hist
+    from booltensor.sources.store import save_bucketed
+
+    t = sy.random_tensor(spark, (12, 10, 8), 0.1)
+    save_bucketed(t, "bt_bucketed", "i", 4)
+    try:
+        stored = te.BinaryTensor(spark.table("bt_bucketed"), t.dims)
+        a, b, c = al.arith_start(spark, t.dims, 3)
+        lists = row_hist(stored, 1, c, b).groupBy("row").agg(F.collect_list(F.struct("g", "cnt")))
+        require(lists, most_exchanges=0)
+        assert te.xor(stored, t).df.count() == 0
+    finally:
+        spark.sql("DROP TABLE bt_bucketed")
+
+
+def test_truth_error(spark):
+    truth = sy.planted_tensor(spark, (10, 10, 10), 2, 0.4)
+    f = sy.planted_factors(spark, (10, 10, 10), 2, 0.4)
+    assert me.truth_error(truth, *f) == 0 and me.reconstruction_error(sy.noisy(truth, 0.1, 0.1), *f) > 0
