@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import LongType
 
 
 @udtf(returnType="q: long, s_lo: long, s_hi: long, kind: int")
@@ -27,7 +28,7 @@ class SubsetKeys:
             yield key, low.bit_length() - 1, key ^ low
 
 
-@pandas_udf("long")
+@pandas_udf(LongType())
 def words_count(words: pd.Series) -> pd.Series:
     """Ones in masks of several words."""
     return words.map(lambda ws: sum(int(w).bit_count() for w in ws) if ws is not None else 0)
