@@ -104,7 +104,7 @@ class Encoder:
         self.line = self._token("\n") if self.plain else b""
 
     def _token(self, word: str) -> bytes:
-        spelled = word.encode("utf-8", "replace").decode("latin-1").translate(self.letters)
+        spelled = "Ġ" + word[1:] if word.isascii() and word[1:].isalpha() and word[0] == " " else word.encode("utf-8", "replace").decode("latin-1").translate(self.letters)
         return self.array(self.code, [t.id for t in self.model.tokenize(spelled)]).tobytes()
 
     def _piece(self, piece: str) -> bytes:
