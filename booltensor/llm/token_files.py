@@ -43,7 +43,9 @@ def pack(values: np.ndarray, counts: np.ndarray) -> list[tuple[bytes, bytes]]:
     """
     v = np.ascontiguousarray(values, "<u4")
     extra = (v > 0xFF).astype(np.uint8) + (v > 0xFFFF) + (v > 0xFFFFFF)
-    data = v.view(np.uint8).reshape(-1, 4)[np.arange(4) <= extra[:, None]].tobytes()
+    width = int(extra.max()) + 1 if len(v) else 1
+    wide = v.astype("<u2") if width <= 2 else v  # most vocabularies fit two bytes
+    data = wide.view(np.uint8).reshape(len(v), -1)[np.arange(wide.itemsize) <= extra[:, None]].tobytes()
     at, heads = _places(counts)
     codes = np.zeros(4 * heads.sum(), np.uint8)
     codes[at] = extra
@@ -60,7 +62,7 @@ def unpack(control: bytes, data: bytes, counts: np.ndarray) -> np.ndarray:
     place = np.cumsum(size) - size
     padded = np.frombuffer(data + b"\0\0\0", np.uint8)
     out = np.zeros(len(at), np.uint32)
-    for k in range(4):
+    for k in range(int(size.max()) if len(size) else 0):
         more = np.flatnonzero(size > k) if k else slice(None)
         out[more] |= padded[place[more] + k].astype(np.uint32) << np.uint32(8 * k)
     return out
@@ -69,6 +71,15 @@ def unpack(control: bytes, data: bytes, counts: np.ndarray) -> np.ndarray:
 SIGNS = "!\"#$%&()*+,-./:;<=>?@[]^_`{|}~"  # signs that form one pre-token after a word
 
 
+#: Fixed list: white space other than space and line end.
+BLANKS = "\t\v\f\r\x85\xa0\u1680\u2000\u2001\u2002\u2003\u2004\u2005\u2006\u2007\u2008\u2009\u200a\u2028\u2029\u202f\u205f\u3000"
+
+
+def even(text: str) -> bool:
+    """Whether all white space is single spaces and line ends between other letters, so that each line end is a token of its own."""
+    return bool(text) and not ("  " in text or "\n\n" in text or " \n" in text or "\n " in text or text[0] in " \n" or text[-1] in " \n" or any(c in text for c in BLANKS))
+
+
 class Encoder:
     """Ids of whole texts by the tokenizers library.
 
@@ -94,7 +105,6 @@ class Encoder:
         #: Fixed pattern of byte-level pre-tokens.
         self.words = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
         self.straddles = regex.compile(r"\s (?!\S)")
-        self.blanks = regex.compile(r"\s\s|^\s|\s$")  # a line end among other white space, or at the text's ends, is no token of its own
         self.code = "I" if self.lib.get_vocab_size() > 1 << 16 else "H"
         self.kind = "<u4" if self.code == "I" else "<u2"
         self.array, self.model = array, self.lib.model
@@ -122,9 +132,13 @@ class Encoder:
     def encode(self, text: str) -> bytes:
         if not self.plain or any(m in text for m in self.marks):
             return self.array(self.code, self.lib.encode(text, add_special_tokens=False).ids).tobytes()
-        if self.straddles.search(text):  # a run of white space that a cut at spaces would change
+        if even(text):
+            lines = text.split("\n")
+        elif self.straddles.search(text):  # a run of white space that a cut at spaces would change
             return b"".join(map(self.token.__getitem__, self.words.findall(text)))
-        out, lines = [], text.split("\n") if "\n" in text and not self.blanks.search(text) else [text]
+        else:
+            lines = [text]
+        out: list[bytes] = []
         for line in lines:
             first, *later = line.split(" ")
             out.append(self.first[first])
