@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from booltensor.llm import exact_digest as ed
 from booltensor.llm import exact_repeats as er
+from booltensor.llm import near_copies as nc
 from booltensor.llm import simhash as sh
 from booltensor.llm.graph import components
 from booltensor.llm.suffix_groups import suffix_order
@@ -103,6 +104,64 @@ def test_one_of_each_keeps_one(odd_docs, no_docs):
     assert sh.one_of_each(no_docs).count() == 0
 
 
+def plain_groups(rows):
+    """Doc_ids kept of (doc_id, text) by comparing all pairs of 5-word shingle sets."""
+    sets, up = {}, {}
+    for i, t in sorted(rows):
+        ws = (t or "").split()
+        sets[i] = {tuple(ws[k : k + 5]) for k in range(max(len(ws) - 4, 1))}
+        up[i] = i
+
+    def top(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    ids = list(sets)
+    for n, a in enumerate(ids):
+        for b in ids[n + 1 :]:
+            if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]):
+                lo, hi = sorted((top(a), top(b)))
+                up[hi] = lo
+    return sorted({top(i) for i in ids})
+
+
+@pytest.mark.parametrize("hub_rounds", [0, 4])
+def test_near_copies_equal_brute_force(spark, monkeypatch, hub_rounds):
+    """All pairs of similarity 0.8 or more count, the edge itself included, in chains and in a large group too."""
+    rnd = random.Random(3)
+    vocabulary = [f"w{k}" for k in range(400)]
+    base = [rnd.choices(vocabulary, k=rnd.randrange(1, 120)) for _ in range(30)] + [rnd.choices(vocabulary, k=104)]
+    common = rnd.choices(vocabulary, k=60)
+    texts = list(base)
+    for t in base + [base[-1]] * 40:  # copies with some words changed, up to well beyond the limit
+        c = list(t)
+        for _ in range(rnd.randrange(0, 1 + len(t) // 12)):
+            c[rnd.randrange(len(c))] = "new" + str(rnd.randrange(10**6))
+        texts += [c, common + rnd.choices(vocabulary, k=rnd.randrange(1, 40))]
+    edge = [f"e{k}" for k in range(84)]  # 80 shingles; 100 with 20 words more: exactly 0.8, and 101 with 21 just below
+    texts += [edge, edge + [f"f{k}" for k in range(20)], [w + "z" for w in edge], [w + "z" for w in edge] + [f"g{k}" for k in range(21)]]
+    rows = [(i, " ".join(t)) for i, t in enumerate(texts)] + [(9001, ""), (9002, None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    seen = []
+    monkeypatch.setattr(nc, "_verified", lambda p, s, f=nc._verified: seen.append(1) or f(p, s))
+    monkeypatch.setattr(nc, "near_copy_groups", lambda d, w, f=nc.near_copy_groups: f(d, w, hub_rounds))
+    got = sorted(r.doc_id for r in nc.without_near_copies(df).collect())
+    assert got == plain_groups(rows) and len(got) < len(rows) - 40 and seen
+    assert len(sh.one_of_each(df).collect()) > len(got)
+
+
+def test_near_copies_of_pipeline(spark, docs, odd_docs, no_docs):
+    import corpus_pipeline as cp
+
+    rows = [(r.doc_id, re.sub("[A-Z]", lambda m: m[0].lower(), r.text or "")) for r in docs.collect()]
+    assert sorted(r.doc_id for r in cp.simhash_near_dedup(spark, docs, "").collect()) == plain_groups(rows)
+    kept = cp.simhash_near_dedup(spark, odd_docs, "")
+    ids = [r.doc_id for r in kept.collect()]
+    assert kept.columns == odd_docs.columns and ids.count(1) == 1 and ids.count(None) == 2 and ids.count(7) == 2 and 3 not in ids and 4 not in ids
+    assert cp.simhash_near_dedup(spark, no_docs, "").count() == 0
+
+
 def test_components(spark):
     rnd = random.Random(1)
     edges = [(rnd.randrange(400), rnd.randrange(400)) for _ in range(300)] + [(i, i + 1) for i in range(1000, 1200)] + [(5, 5), (None, 3)]
