@@ -19,7 +19,6 @@ from .common import docs_of, dropped, map_filter, map_rows, staged
 
 WORD = re.compile(r"[^\W\d_]+")
 TOP, SHARED = 7, 5  # letters in a class gram and in the longest shared gram, the predicted one included
-CLASS_BUCKETS, SHARED_BUCKETS = 1 << 20, 1 << 18  # bound of what is gathered and broadcast
 DISCOUNT, LETTERS = 0.75, 256
 FEATURES = 6
 
@@ -139,53 +138,70 @@ def _gram_tables(words: DataFrame) -> DataFrame:
     return rows.groupBy("kind", "gram").agg(F.max("other").alias("other"), F.max("inner").alias("inner"), *(F.sum(c).alias(c) for c in names[4:]))
 
 
-def _arrays(df: DataFrame, buckets: int, cols: list[str]) -> dict[str, np.ndarray]:
-    """Sums by bucket, gathered to the driver: at most ``buckets`` rows whatever the corpus."""
-    t = df.groupBy("bucket").agg(*(F.sum(c).cast("float").alias(c) for c in cols)).toArrow()
-    out = {c: np.zeros(buckets, np.float32) for c in cols}
-    for c in cols:
-        out[c][t.column("bucket").to_numpy()] = t.column(c).to_numpy()
-    return out
+class Counts:
+    """Columns of whole numbers by 64-bit key: keys sorted, one more row of zeros for keys that are missing."""
+
+    def __init__(self, keys: np.ndarray, cols: dict[str, np.ndarray]):
+        self.keys, self.cols = keys, cols
+
+    @staticmethod
+    def gathered(df: DataFrame, key: str, cols: list[str]) -> Counts:
+        """From the rows of ``df``, one for each key."""
+        t = df.select(key, *cols).toArrow()
+        keys = t.column(key).to_numpy().view(np.uint64)
+        order = np.argsort(keys)
+        return Counts(keys[order], {c: _narrow(np.append(t.column(c).to_numpy()[order], 0)) for c in cols})
+
+    def find(self, keys: np.ndarray) -> np.ndarray:
+        """Rows of the keys; the last row for those that are missing."""
+        at = np.searchsorted(self.keys, keys)
+        hit = at < len(self.keys)
+        hit[hit] = self.keys[at[hit]] == keys[hit]
+        return np.where(hit, at, len(self.keys))
+
+    def __getitem__(self, col: str) -> np.ndarray:
+        return self.cols[col]
 
 
-def _bucket(col: str, n: int) -> Column:
-    return F.col(col).bitwiseAND(n - 1).cast("int").alias("bucket")
+def _narrow(x: np.ndarray) -> np.ndarray:
+    return x.astype(np.int32 if x.max() < 1 << 31 else np.int64)
 
 
 class ClassModels:
-    """The counts as arrays of fixed size, and word scores from them."""
+    """The counts of every gram by its own key, and word scores from them."""
 
     def __init__(self, words: DataFrame):
-        """words: as word_counts gives them; all counts and distinct counts are taken in Spark over the whole table."""
+        """words: as word_counts gives them; all counts and distinct counts are taken in Spark over the whole table, and gathered by key: they grow with the distinct grams of labelled words."""
         g = staged(_gram_tables(words), "grams")
         top = g.filter("kind = 0")
         four = ["ta", "pa", "tb", "pb"]
-        self.gram = _arrays(top.select(_bucket("gram", CLASS_BUCKETS), *four), CLASS_BUCKETS, four)
+        self.gram = Counts.gathered(top, "gram", four)
         kinds = [(F.col(c) > 0).cast("long").alias("k" + c) for c in four] + [((F.col("ta") + F.col("tb")) > 0).cast("long").alias("kt"), ((F.col("pa") + F.col("pb")) > 0).cast("long").alias("kp")]
-        self.context = _arrays(top.select(_bucket("other", CLASS_BUCKETS), *four, *kinds), CLASS_BUCKETS, [*four, *("k" + c for c in four), "kt", "kp"])
+        cols = [*four, *("k" + c for c in four), "kt", "kp"]
+        self.context = Counts.gathered(top.select("other", *four, *kinds).groupBy("other").agg(*(F.sum(c).alias(c) for c in cols)), "other", cols)
         self.shared = []
         for k in range(1, SHARED + 1):  # continuations: different letters before a gram of k letters
             cont = g.filter(F.col("kind") == k + 1).groupBy("other").agg(F.max("inner").alias("inner"), F.count("*").alias("n"))
-            own = _arrays(cont.select(_bucket("other", SHARED_BUCKETS), "n"), SHARED_BUCKETS, ["n"])["n"]
-            ctx = _arrays(cont.select(_bucket("inner", SHARED_BUCKETS), "n", F.lit(1).alias("k")), SHARED_BUCKETS, ["n", "k"])
-            self.shared.append((own, ctx["n"], ctx["k"]))
+            own = Counts.gathered(cont, "other", ["n"])
+            ctx = Counts.gathered(cont.groupBy("inner").agg(F.sum("n").alias("n"), F.count("*").alias("k")), "inner", ["n", "k"])
+            self.shared.append((own, ctx))
         dropped(g)
 
     def _shared(self, keys: list[np.ndarray], w: np.ndarray, i: np.ndarray) -> np.ndarray:
         p = np.full(len(w), 1.0 / LETTERS)
-        for k, (own, total, kinds) in enumerate(self.shared, 1):
+        for k, (own, ctx) in enumerate(self.shared, 1):
             at = i >= k - 1
-            a = (keys[k][w, i] & np.uint64(SHARED_BUCKETS - 1)).astype(np.int64)
-            b = (keys[k - 1][w, np.maximum(i - 1, 0)] & np.uint64(SHARED_BUCKETS - 1)).astype(np.int64)
-            n = total[b]
-            p = np.where(at & (n > 0), (np.maximum(own[a] - DISCOUNT, 0) + DISCOUNT * kinds[b] * p) / np.maximum(n, 1), p)
+            a, b = own.find(keys[k][w, i]), ctx.find(keys[k - 1][w, np.maximum(i - 1, 0)])
+            n = ctx["n"][b]
+            p = np.where(at & (n > 0), (np.maximum(own["n"][a] - DISCOUNT, 0) + DISCOUNT * ctx["k"][b] * p) / np.maximum(n, 1), p)
         return np.maximum(p, 1e-12)
 
     def whole(self) -> ClassModels:
         """The models of all rows alone, which score once the calibration is done."""
         out = object.__new__(ClassModels)
-        out.gram = {c: self.gram[c + "a"] + self.gram[c + "b"] for c in "tp"}
-        out.context = {c: self.context[c + "a"] + self.context[c + "b"] for c in "tp"} | {"k" + c: self.context["k" + c] for c in "tp"}
+        both = lambda x: {c: _narrow(x[c + "a"].astype(np.int64) + x[c + "b"]) for c in "tp"}
+        out.gram = Counts(self.gram.keys, both(self.gram))
+        out.context = Counts(self.context.keys, both(self.context) | {"k" + c: self.context["k" + c] for c in "tp"})
         out.shared = self.shared
         return out
 
@@ -196,8 +212,7 @@ class ClassModels:
             s = spelled([words[j] for j in idx])
             top, ctx, used, keys = grams(s)
             w, i = np.nonzero(used)
-            a = (top[w, i] & np.uint64(CLASS_BUCKETS - 1)).astype(np.int64)
-            b = (ctx[w, i] & np.uint64(CLASS_BUCKETS - 1)).astype(np.int64)
+            a, b = self.gram.find(top[w, i]), self.context.find(ctx[w, i])
             base, parts = self._shared(keys, w, i), []
             for c in "tp":
                 n, total, kinds = self.gram[c + model][a], self.context[c + model][b], self.context["k" + c + model][b]

@@ -79,6 +79,59 @@ def test_shared_backoff_keeps_ordinary_words_even(spark):
     assert s["zork"] > 2 and abs(s["waao"]) < 1.5 and s["neverseen"] < s["zork"]
 
 
+def plain_word_score(words, half, word):
+    """As ClassModels scores, from dictionaries of strings. words: (word, ta, pa, tb, pb)."""
+    from collections import Counter, defaultdict
+
+    gram, cont = {c: Counter() for c in "tp"}, {k: set() for k in range(2, tx.SHARED + 2)}
+    for w, *n in words:
+        s = f"\1{w}\2"
+        for i in range(1, len(s)):
+            g = s[max(i + 1 - tx.TOP, 0) : i + 1]
+            for c, at in zip("tp", (2 * half, 2 * half + 1), strict=True):
+                gram[c][g] += n[at]
+            for k in range(2, min(tx.SHARED + 1, i + 1) + 1):
+                cont[k].add(s[i + 1 - k : i + 1])
+    ctx = {c: defaultdict(list) for c in "tp"}
+    for c in "tp":
+        for g, n in gram[c].items():
+            if n:
+                ctx[c][g[:-1]].append(n)
+    own = {k: Counter(g[1:] for g in cont[k + 1]) for k in range(1, tx.SHARED + 1)}
+    inner = {k: defaultdict(list) for k in own}
+    for k in own:
+        for g, n in own[k].items():
+            inner[k][g[:-1]].append(n)
+
+    def score(word):
+        out, s = 0.0, f"\1{word}\2"
+        for i in range(1, len(s)):
+            p = 1 / tx.LETTERS
+            for k in own:
+                c = inner[k].get(s[i + 1 - k : i]) if i >= k - 1 else None
+                if c:
+                    p = (max(own[k][s[i + 1 - k : i + 1]] - tx.DISCOUNT, 0) + tx.DISCOUNT * len(c) * p) / sum(c)
+            g, logs = s[max(i + 1 - tx.TOP, 0) : i + 1], []
+            for c in "tp":
+                m = ctx[c].get(g[:-1])
+                logs.append(np.log((max(gram[c][g] - tx.DISCOUNT, 0) + tx.DISCOUNT * len(m) * p) / sum(m) if m else p))
+            out += logs[0] - logs[1]
+        return out
+
+    return [score(w) for w in word]
+
+
+def test_word_scores_are_exact(spark):
+    """Many different grams, each with its own count: scores equal those from dictionaries of strings."""
+    rng = np.random.default_rng(5)
+    words = sorted({"".join(rng.choice(list("abcdefghijklmnopqrstuvwxyzßéж"), rng.integers(1, 12))) for _ in range(4000)})
+    rows_ = [(w, *(int(x) for x in rng.poisson((0.3, 2, 0.3, 2)))) for w in words]
+    m = tx.ClassModels(spark.createDataFrame(rows_, "word string, ta long, pa long, tb long, pb long"))
+    asked = [*words[::5], "neverseen", "a"]
+    for half, name in enumerate("ab"):
+        assert np.allclose(m.word_scores(asked, name), plain_word_score(rows_, half, asked), atol=1e-6)
+
+
 def test_long_words_are_bounded():
     words = ["a" * 5000, *("b" * k for k in range(1, 300))]
     assert sorted(j for b in tx.by_area(words, 1000) for j in b) == list(range(300))
