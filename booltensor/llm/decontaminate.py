@@ -15,6 +15,7 @@ from .common import docs_of, map_filter, map_rows
 TOKEN = re.compile(r"\d+(?:[.,:/]\d+)*|[^\W\d_]+|[.!?\n]")
 NUMBER, UNIT, NAME, END = -1, -2, -3, -4  # codes of the placeholders, and of a sentence's end
 CAPITAL = 1 << 40  # added to the code of a word that begins with a capital
+PLACES = 4  # number of the codes below 0
 #: Fixed word list: units and number words that count as such.
 UNITS = frozenset("km m cm mm mi mile miles foot feet ft inch inches yard yards kg g mg lb lbs pound pounds ounce ounces ton tons l ml liter liters litre litres gallon gallons second seconds minute minutes hour hours day days week weeks month months year years dollar dollars euro euros cent cents usd eur percent degree degrees".split())
 NUMBERS = frozenset("zero two three four five six seven eight nine ten eleven twelve twenty thirty forty fifty sixty seventy eighty ninety hundred thousand million".split())
@@ -60,17 +61,45 @@ def template(codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return out[places], places
 
 
-def window_keys(t: np.ndarray, n: int) -> np.ndarray:
-    """Key of the ``n`` template words from each place on."""
+def window_keys(t: np.ndarray, n: int, first: np.ndarray | None = None) -> np.ndarray:
+    """Key of the ``n`` template words from each place on; ``first`` has other readings of the words that begin a window."""
     h = np.zeros(len(t) - n + 1, np.uint64)
-    u = t.astype(np.int64).view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    u, v = (x.astype(np.int64).view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) for x in (t, t if first is None else first))
     for k in range(n):
-        h = (h ^ (h >> np.uint64(31))) * np.uint64(0xD6E8FEB86659FD93) + u[k : len(u) - n + 1 + k]
+        h = (h ^ (h >> np.uint64(31))) * np.uint64(0xD6E8FEB86659FD93) + (v if k == 0 else u)[k : len(u) - n + 1 + k]
     return h
 
 
+def unpacked(p: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(word codes, exact numbers of the lower-case words) of what TemplateIndex.packed gives."""
+    return (p & 0xFFFFFFFF) - PLACES + np.where(p >> 32 & 1, CAPITAL, 0), p >> 33
+
+
+def indexed(found: dict[int, dict[int, list]]) -> dict[int, tuple[np.ndarray, dict[int, list]]]:
+    """Sorted keys of the windows of each length, with the windows."""
+    return {n: (np.array(sorted(d), np.uint64), d) for n, d in found.items()}
+
+
+def looked_up(windows: dict, t: np.ndarray, first: np.ndarray | None = None):
+    """(item, start in the item, place in ``t``, length) of the windows of ``t`` whose keys an item has; to be verified."""
+    gaps = np.concatenate([[0], np.cumsum(t == 0)])
+    for n, (keys, by_key) in windows.items():
+        if len(t) < n:
+            continue
+        at = np.flatnonzero(gaps[n:] == gaps[:-n])  # windows of words that the benchmark has
+        if first is not None:
+            at = at[first[at] != t[at]]
+        if not len(at):
+            continue
+        h = window_keys(t, n, first)[at]
+        k = np.searchsorted(keys, h)
+        for j in np.flatnonzero(keys[np.minimum(k, len(keys) - 1)] == h).tolist():
+            for item, start in by_key[int(h[j])]:
+                yield item, start, int(at[j]), n
+
+
 class TemplateIndex:
-    """Windows of a block of benchmark items by key, with what it takes to verify them."""
+    """Windows of a block of benchmark items by key, as templates and as exact words in lower case, with what it takes to verify them."""
 
     def __init__(self, items: list[tuple[int, str]], rules: Rules):
         self.rules = rules
@@ -79,49 +108,68 @@ class TemplateIndex:
         names = {w.lower() for _, ts in tokens for v, w in zip(ts, ts[1:], strict=False) if titled(w) and v not in (".", "!", "?", "\n")} - lower
         words = sorted({w.lower() for _, ts in tokens for w in ts if w[0].isalpha()} - names)
         self.known = {w: k for k, w in enumerate(words, 1)}
-        self.items: dict[int, tuple[np.ndarray, list[str]]] = {}
+        self.exact_known = {w: k for k, w in enumerate(sorted({w.lower() for _, ts in tokens for w in ts if w[0].isalnum()}), 1)}
+        self.items: dict[int, tuple[np.ndarray, list[str], np.ndarray]] = {}
         found: dict[int, dict[int, list]] = {}
+        exact: dict[int, dict[int, list]] = {}
         for i, ts in tokens:
             if not ts:
                 continue
-            t, places = template(np.array([word_code(w, self.known) for w in ts], np.int64))
+            codes, words_ = unpacked(np.array([self.packed(w) for w in ts], np.int64))
+            t, places = template(codes)
             n = min(rules.window, len(t))
+            if not n:
+                continue
+            e = words_[places]
+            self.items[i] = (t, [ts[p] for p in places], e)
+            for at, key in enumerate(window_keys(e, n).tolist()):
+                exact.setdefault(n, {}).setdefault(key, []).append((i, at))
             if n < rules.window // 2:
                 continue
-            self.items[i] = (t, [ts[p] for p in places])
             for at, key in enumerate(window_keys(t, n).tolist()):
                 if (t[at : at + n] > 0).sum() >= rules.literal * n:
                     found.setdefault(n, {}).setdefault(key, []).append((i, at))
-        self.windows = {n: (np.array(sorted(d), np.uint64), d) for n, d in found.items()}
+        self.windows, self.exact = indexed(found), indexed(exact)
+
+    def packed(self, word: str) -> int:
+        """word_code and the exact number of the lower-case word (0: no benchmark has it) in one number."""
+        code = word_code(word, self.known)
+        capital = code >= CAPITAL
+        return (self.exact_known.get(word.lower(), 0) << 33) + (capital << 32) + code - capital * CAPITAL + PLACES
 
     def matches(self, text: str, code: Memo) -> list[tuple[int, float]]:
         """(item, covered share) of the items that ``text`` holds."""
         tokens = TOKEN.findall(text)
         if not tokens:
             return []
-        t, places = template(np.fromiter(map(code.__getitem__, tokens), np.int64, len(tokens)))
+        codes, words = unpacked(np.fromiter(map(code.__getitem__, tokens), np.int64, len(tokens)))
+        t, places = template(codes)
+        e = words[places]
         hits: dict[tuple[int, int], list[tuple[int, int]]] = {}
-        gaps = np.concatenate([[0], np.cumsum(t == 0)])
-        for n, (keys, by_key) in self.windows.items():
-            if len(t) < n:
-                continue
-            at = np.flatnonzero(gaps[n:] == gaps[:-n])  # windows of words that the benchmark has
-            if not len(at):
-                continue
-            h = window_keys(t, n)[at]
-            k = np.searchsorted(keys, h)
-            for j in np.flatnonzero(keys[np.minimum(k, len(keys) - 1)] == h).tolist():
-                for item, start in by_key[int(h[j])]:
-                    if (self.items[item][0][start : start + n] == t[at[j] : at[j] + n]).all():
-                        hits.setdefault((item, int(at[j]) - start), []).append((start, n))
+        verbatim: dict[int, list[tuple[int, int]]] = {}
+        for item, start, at, n in looked_up(self.windows, t):
+            if (self.items[item][0][start : start + n] == t[at : at + n]).all():
+                hits.setdefault((item, at - start), []).append((start, n))
+        plain = np.where((t == NAME) & (codes[places] > CAPITAL), codes[places] - CAPITAL, t)  # an item pasted inside a sentence
+        for item, start, at, n in looked_up(self.windows, t, plain):
+            own = self.items[item][0]
+            if start == 0 and own[0] == plain[at] and (own[1:n] == t[at + 1 : at + n]).all():
+                hits.setdefault((item, at), []).append((start, n))
+        for item, start, at, n in looked_up(self.exact, e):
+            if (self.items[item][2][start : start + n] == e[at : at + n]).all():
+                verbatim.setdefault(item, []).append((start, n))
         covered: dict[int, np.ndarray] = {}
         for (item, shift), starts in hits.items():
-            own, values = self.items[item]
+            own, values, _ = self.items[item]
             mark = np.zeros(len(own), bool)
             for start, n in starts:
                 mark[start : start + n] = True
             if self._consistent(own, values, mark, [tokens[p] for p in places[np.flatnonzero(mark) + shift].tolist()]):
                 covered[item] = covered.get(item, False) | mark
+        for item, starts in verbatim.items():
+            mark = covered.setdefault(item, np.zeros(len(self.items[item][0]), bool))
+            for start, n in starts:
+                mark[start : start + n] = True
         out = []
         for item, mark in covered.items():
             edges = np.flatnonzero(np.diff(np.concatenate([[0], mark.view(np.int8), [0]])))
@@ -145,8 +193,9 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, rules: Rules = Rules(),
     The benchmark is a query set: it is read in blocks of at most ``block`` items, and each block's windows (bounded by the
     block) are broadcast and hash-joined with the windows of all documents. A document is contaminated if it holds an
     item by ``rules``; best_item is the item with the largest share (ties: the smallest id), null and 0.0 if none.
-    Null texts are empty and match nothing; items of fewer than half a window's words are not looked for; shorter items
-    than a window count as one window; equal item_ids share a result, the last text counts; repeated rows stay.
+    Windows match as templates, or word for word in lower case whatever they consist of. Null texts are empty and match
+    nothing; shorter items than a window count as one window, and those of fewer than half a window's words match word for
+    word only (an item of one word is in every text with that word); items without words are not looked for; equal item_ids share a result, the last text counts; repeated rows stay.
     """
     parts = [_against(docs, index) for index in _indexes(benchmark, rules, block)]
     if len(parts) == 1:
@@ -177,7 +226,7 @@ def _against(docs: DataFrame, index: TemplateIndex) -> DataFrame:
 
     def make():
         own = shipped.value
-        code = Memo(lambda w: word_code(w, own.known), 400_000)
+        code = Memo(own.packed, 400_000)
 
         def fn(ids, texts):
             found = [own.matches(t, code) for t in texts]
@@ -196,7 +245,7 @@ def without_contaminated(docs: DataFrame, benchmark: DataFrame, rules: Rules = R
 
         def make(shipped=shipped):
             own = shipped.value
-            code = Memo(lambda w: word_code(w, own.known), 400_000)
+            code = Memo(own.packed, 400_000)
             return lambda texts: [not own.matches(t or "", code) for t in texts]
 
         docs = map_filter(docs, make, "text")

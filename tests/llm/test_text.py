@@ -150,6 +150,19 @@ def test_templates(spark, odd_docs, no_docs):
     assert dc.contaminated(df, bench.limit(0)).filter("contaminated").count() == 0
 
 
+def test_finds_verbatim_copies_of_any_item(spark):
+    """Items of few words or mostly numbers and names, one unspaced sentence, items pasted inside a sentence."""
+    items = ["Compute 12.5 * 3 + 8 / 2", "Which planet is closest to the sun?", "2 + 2", "最も近い惑星はどれですか", "Mr Smith met Anna Berg near Oslo on 3 May 2004 with Jim Hall", "...", "How many legs has Tom when 3 spiders leave?"]
+    bench = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
+    around = [f"first some words here {t} and others behind" for t in items] + [f"Question: {t}" for t in items]
+    more = ["compute 12.5 * 3 + 9 / 2", "some words... how 2 go on", "I ask you How many legs has Bob when 7 spiders leave?", "Mr Jones met Rita Moss near Rome on 4 June 2005 with Max Lund"]
+    df = spark.createDataFrame(list(enumerate(around + more)), "doc_id long, text string")
+    got = {r.doc_id: r.best_item for r in dc.contaminated(df, bench).collect()}
+    assert [got[i] for i in range(14)] == [0, 1, 2, 3, 4, None, 6] * 2
+    assert [got[i] for i in range(14, 18)] == [None, None, 6, 4]  # the last two: other names and numbers in the slots
+    assert dc.without_contaminated(df, bench).count() == 4
+
+
 def test_finds_all_copied_items(spark):
     """Every document that holds eight benchmark words in a row is found, and no other."""
     import re
