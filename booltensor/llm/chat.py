@@ -51,7 +51,8 @@ class ChatTemplate:
         return role
 
     def label_of(self, turn: Column) -> Column:
-        return F.regexp_extract(turn, rf"(?s)^{re.escape(self.open)}((?:\\.|[^\\:])*){re.escape(self.close)}", 1)
+        """What stands between the opening and the first bare colon; possessive, so a label of any length takes no stack."""
+        return F.regexp_extract(turn, rf"(?s)^{re.escape(self.open)}([^\\:]*+(?:\\.[^\\:]*+)*+){re.escape(self.close)}", 1)
 
     def text_of(self, turn: Column) -> Column:
         return self.unescape(F.substring(turn, F.char_length(self.label_of(turn)) + F.lit(len(self.open) + len(self.close) + 1), F.lit(1 << 30)))
