@@ -158,7 +158,7 @@ class ZipReader:
 
 
 def first_of_equal(pages: DataFrame, min_bytes: int = 0) -> DataFrame:
-    """(page_id, url, payload, payload_bytes, payload_digest, response_id): of equal payloads of ``min_bytes`` or more, the smallest page_id is the response.
+    """(page_id, url, payload, payload_bytes, response_id, sha): of equal payloads of ``min_bytes`` or more, the smallest page_id is the response.
 
     html in UTF-8 is the payload (null: empty); a null url is empty; rows without a page_id are left out; rows that repeat
     a page_id with one payload are all of its kind. The smallest id is pre-aggregated by SHA-1, so only
@@ -167,7 +167,7 @@ def first_of_equal(pages: DataFrame, min_bytes: int = 0) -> DataFrame:
     p = pages.filter("page_id IS NOT NULL").select(F.col("page_id").cast("long").alias("page_id"), F.coalesce("url", F.lit("")).alias("url"), F.encode(F.coalesce("html", F.lit("")), "UTF-8").alias("payload"))
     p = p.select("*", F.octet_length("payload").cast("long").alias("payload_bytes"), F.sha1("payload").alias("sha"))
     low = p.filter(F.col("payload_bytes") >= min_bytes).groupBy("sha").agg(F.min("page_id").alias("low"))
-    return p.join(low, "sha", "left").select("page_id", "url", "payload", "payload_bytes", F.when(F.col("payload_bytes") >= min_bytes, F.col("low")).otherwise(F.col("page_id")).alias("response_id"))
+    return p.join(low, "sha", "left").select("page_id", "url", "payload", "payload_bytes", F.when(F.col("payload_bytes") >= min_bytes, F.col("low")).otherwise(F.col("page_id")).alias("response_id"), "sha")
 
 
 def write_archives(pages: DataFrame, folder: str, min_bytes: int = 0, bytes_per_archive: int = 48 << 20) -> DataFrame:
@@ -175,15 +175,18 @@ def write_archives(pages: DataFrame, folder: str, min_bytes: int = 0, bytes_per_
 
     A package holds the records as one stored member (each record a gzip member, so it can be read alone) and a sorted
     index with each record's place. A task closes a package when it is full; it writes under a passing name and moves it.
+    Every attempt of a task writes packages of its own, and the manifest, whose rows come from the attempt that counts,
+    names them: what a lost or speculative attempt left behind is never read. Records of a task go by (page_id, SHA-1).
+    An empty table gives an empty manifest; see first_of_equal for nulls and repeated rows.
     """
 
     def run(batches):
         from pyspark import TaskContext
 
-        part, no, size, body, index = TaskContext.get().partitionId(), 0, 0, [], []
+        task, no, size, body, index = TaskContext.get(), 0, 0, [], []
 
         def close():
-            uri = f"{folder}/pages-{part:06d}-{no:04d}.wacz"
+            uri = f"{folder}/pages-{task.partitionId():06d}-{task.taskAttemptId()}-{no:04d}.wacz"
             lines = "".join(f"{k} {json.dumps(v)}\n" for k, v in sorted(index, key=lambda x: (x[0], x[1]["offset"])))
             put_file(uri, zip_package([(DATA, b"".join(body)), (INDEX, lines.encode())]))
             return pa.RecordBatch.from_arrays([pa.array([uri]), pa.array([len(index)], pa.int64())], names=["uri", "records"])
@@ -203,14 +206,15 @@ def write_archives(pages: DataFrame, folder: str, min_bytes: int = 0, bytes_per_
             yield close()
 
     short_batches(pages.sparkSession)
-    return staged(first_of_equal(pages, min_bytes).mapInArrow(run, "uri string,records long"), "archives")
+    ordered = first_of_equal(pages, min_bytes).sortWithinPartitions("page_id", "sha").drop("sha")
+    return staged(ordered.mapInArrow(run, "uri string,records long"), "archives")
 
 
 def read_archives(manifest: DataFrame) -> DataFrame:
     """(page_id, url, payload_bytes, payload_digest, record_type, refers_to, html) of every record of the packages.
 
     The index member gives the records' places; records are read by range and parsed, and a response's payload is held
-    against its digest. html is null for revisits.
+    against its digest. html is null for revisits. Only packages that the manifest names are read; an empty one gives no rows.
     """
 
     def run(batches):

@@ -39,6 +39,13 @@ def test_chat_round_trip(spark):
     assert chat.formatted(df.limit(0)).count() == 0
 
 
+def test_chat_takes_roles_of_any_length(spark):
+    roles = ["r" * 1_000_000, ":\\" * 300_000, "##</turn>" * 50_000]
+    df = spark.createDataFrame([(n, 0, r, "t:" + r[:9]) for n, r in enumerate(roles)], "conv_id long, turn long, role string, text string")
+    got = {r.conv_id: r.turns[0] for r in chat.parsed(chat.formatted(df)).collect()}
+    assert all(got[n].role == r and got[n].text == "t:" + r[:9] for n, r in enumerate(roles))
+
+
 def test_chat_is_native(spark):
     text = QUERIES["op2_chat_format"](spark, SF)._jdf.queryExecution().executedPlan().toString()
     assert not any(x in text for x in ("Python", "Arrow", "Pandas"))
@@ -209,6 +216,20 @@ def test_archives_on_odd_tables(spark):
     assert wa.read_archives(wa.write_archives(df.limit(0), scratch(spark, "w"))).count() == 0
 
 
+def test_archives_survive_tasks_that_run_twice(spark, tmp_path):
+    """Attempts that write everything and then fail leave packages behind, and no record is lost or doubled."""
+    pages = [(i, "u", f"<p>{i % 40}</p>" * 30) for i in range(400)]
+    df = spark.createDataFrame(pages, "page_id long, url string, html string").repartition(4)
+    folder = scratch(spark, "twice")
+    first = wa.write_archives(df, folder, bytes_per_archive=2000)
+    again = wa.write_archives(df.repartition(7, "url"), folder, bytes_per_archive=2000)  # same folder, other attempts, rows dealt otherwise
+    for manifest in (first, again):
+        got = wa.read_archives(manifest).collect()
+        assert sorted(r.page_id for r in got) == list(range(400))
+        assert sum(r.record_type == "response" for r in got) == 40
+    assert {r.uri for r in first.collect()}.isdisjoint(r.uri for r in again.collect())
+
+
 def test_pipeline_does_what_its_stages_say(spark):
     import corpus_pipeline as cp
 
