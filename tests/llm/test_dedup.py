@@ -181,7 +181,7 @@ def test_components(spark):
 
 
 def canon(x):
-    return re.sub(r"\s+", " ", unicodedata.normalize("NFC", x).lower()).strip(" ")
+    return re.sub(r"\s+", " ", unicodedata.normalize("NFC", unicodedata.normalize("NFC", x).casefold())).strip(" ")
 
 
 def test_digests(spark, docs, odd_docs):
@@ -216,3 +216,21 @@ def test_colliding_digests_are_told_apart(spark, monkeypatch):
     df = spark.createDataFrame([(1, "a"), (2, "b"), (3, "A")], "doc_id long, text string")
     got = {r.doc_id: r.fingerprint for r in ed.fingerprints(df).collect()}
     assert got[1] == got[3] != got[2]
+    many = spark.createDataFrame([(i, f"text {i % 1500}") for i in range(3000)], "doc_id long, text string")
+    assert ed.fingerprints(many).groupBy("fingerprint").count().filter("count = 2").count() == 1500
+    both = {r.doc_id: r for r in ed.edited_against_next(many.filter("doc_id % 1500 < 40")).collect()}
+    assert len({r.fingerprint for r in both.values()}) == 40 and both[0].fingerprint == both[1500].fingerprint
+    assert not any(r.near_edited or r.near_next for r in both.values() if r.doc_id % 1500 < 9)
+
+
+def test_canonical_forms_of_random_letters(spark):
+    """Marks in any order, jamo, singletons, letters that fold to several: as Python's tables have them."""
+    rnd = random.Random(11)
+    pool = [c for c in map(chr, [*range(0x20, 0x3000), *range(0xAC00, 0xD7A4, 7), *range(0xF900, 0xFFEF), *range(0x1D150, 0x1D170), *range(0x11080, 0x110C0)]) if unicodedata.category(c) not in ("Cn", "Cs", "Co")]
+    some = [c for c in pool if unicodedata.combining(c) or unicodedata.decomposition(c) or 0x1100 <= ord(c) < 0x1200]
+    texts = ["".join(rnd.choice(some if rnd.random() < 0.6 else pool) for _ in range(rnd.randrange(25))) for _ in range(4000)]
+    df = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "i long, text string")
+    blank = re.compile("[ \t-\r\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]+")
+    for r in ed.canonical(df, "text", "c").collect():
+        x = unicodedata.normalize("NFC", unicodedata.normalize("NFC", texts[r.i]).casefold())
+        assert r.c == blank.sub(" ", x).strip(" ")
