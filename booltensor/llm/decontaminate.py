@@ -4,8 +4,10 @@ from __future__ import annotations
 
 import re
 from dataclasses import dataclass
+from itertools import islice
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -25,12 +27,15 @@ NUMBERS = frozenset("zero two three four five six seven eight nine ten eleven tw
 class Rules:
     """window: words of a template window. literal: least share of a window's words that are no placeholders.
     cover: share of an item's words under matching windows, or run: so many of them side by side, from which a document holds the item.
+    units, numbers: lower-case words that count as such; the defaults are English.
     """
 
     window: int = 8
     literal: float = 0.5
     cover: float = 0.5
     run: int = 13
+    units: frozenset = UNITS
+    numbers: frozenset = NUMBERS
 
 
 def titled(word: str) -> bool:
@@ -38,16 +43,51 @@ def titled(word: str) -> bool:
     return word[0].isupper() and not word.isupper()
 
 
-def word_code(word: str, known: dict[str, int]) -> int:
+@dataclass(frozen=True)
+class Vocabulary:
+    """Numbers (from 1, alphabetically) of the words of a whole benchmark, whatever blocks it is searched in.
+
+    known: words in lower case that are not names only; exact: all words and numbers in lower case.
+    """
+
+    known: dict
+    exact: dict
+
+    @staticmethod
+    def of(benchmark: DataFrame) -> Vocabulary:
+        """Learned in Spark from all texts; a row for each distinct word is gathered."""
+
+        def run(batches):
+            for b in batches:
+                found: dict[str, list[bool]] = {}
+                for text in b.column(0).to_pylist():
+                    before = None
+                    for w in TOKEN.findall(text):
+                        if w[0].isalnum():
+                            low, capital = w.lower(), w[0].isalpha() and titled(w)
+                            own = found.setdefault(low, [False, False])
+                            own[0] |= not capital
+                            own[1] |= capital and before not in (None, ".", "!", "?", "\n")
+                        before = w
+                yield pa.RecordBatch.from_arrays([pa.array(list(found), pa.string()), *(pa.array([f[k] for f in found.values()], pa.bool_()) for k in (0, 1))], names=["word", "plain", "name"])
+
+        rows = benchmark.filter("text IS NOT NULL").select("text").mapInArrow(run, "word string,plain boolean,name boolean")
+        rows = rows.groupBy("word").agg(F.max("plain").alias("plain"), F.max("name").alias("name")).toArrow().to_pylist()
+        every = sorted(r["word"] for r in rows)
+        names = {r["word"] for r in rows if r["name"] and not r["plain"]}
+        return Vocabulary({w: k for k, w in enumerate((w for w in every if w[0].isalpha() and w not in names), 1)}, {w: k for k, w in enumerate(every, 1)})
+
+
+def word_code(word: str, known: dict[str, int], rules: Rules) -> int:
     """Placeholder, or the known number of the lower-case word (0: no benchmark has it), with a mark for a capital."""
     if word[0].isdigit():
         return NUMBER
     if not word[0].isalpha():
         return END
     low = word.lower()
-    if low in UNITS:
+    if low in rules.units:
         return UNIT
-    if low in NUMBERS:
+    if low in rules.numbers:
         return NUMBER
     return known.get(low, 0) + (CAPITAL if titled(word) else 0)
 
@@ -101,18 +141,14 @@ def looked_up(windows: dict, t: np.ndarray, first: np.ndarray | None = None):
 class TemplateIndex:
     """Windows of a block of benchmark items by key, as templates and as exact words in lower case, with what it takes to verify them."""
 
-    def __init__(self, items: list[tuple[int, str]], rules: Rules):
-        self.rules = rules
-        tokens = [(i, TOKEN.findall(t or "")) for i, t in items]
-        lower = {w.lower() for _, ts in tokens for w in ts if w[0].isalpha() and not titled(w)}
-        names = {w.lower() for _, ts in tokens for v, w in zip(ts, ts[1:], strict=False) if titled(w) and v not in (".", "!", "?", "\n")} - lower
-        words = sorted({w.lower() for _, ts in tokens for w in ts if w[0].isalpha()} - names)
-        self.known = {w: k for k, w in enumerate(words, 1)}
-        self.exact_known = {w: k for k, w in enumerate(sorted({w.lower() for _, ts in tokens for w in ts if w[0].isalnum()}), 1)}
+    def __init__(self, items: list[tuple[int, str]], rules: Rules, words: Vocabulary):
+        """items: (item_id, text); several texts of one id are entries of their own, whose results are those of the id."""
+        self.rules, self.known, self.exact_known = rules, words.known, words.exact
+        self.ids = [i for i, _ in items]
         self.items: dict[int, tuple[np.ndarray, list[str], np.ndarray]] = {}
         found: dict[int, dict[int, list]] = {}
         exact: dict[int, dict[int, list]] = {}
-        for i, ts in tokens:
+        for i, ts in enumerate(TOKEN.findall(t) for _, t in items):
             if not ts:
                 continue
             codes, words_ = unpacked(np.array([self.packed(w) for w in ts], np.int64))
@@ -133,12 +169,12 @@ class TemplateIndex:
 
     def packed(self, word: str) -> int:
         """word_code and the exact number of the lower-case word (0: no benchmark has it) in one number."""
-        code = word_code(word, self.known)
+        code = word_code(word, self.known, self.rules)
         capital = code >= CAPITAL
         return (self.exact_known.get(word.lower(), 0) << 33) + (capital << 32) + code - capital * CAPITAL + PLACES
 
     def matches(self, text: str, code: Memo) -> list[tuple[int, float]]:
-        """(item, covered share) of the items that ``text`` holds."""
+        """(item_id, covered share) of the items that ``text`` holds, each id once."""
         tokens = TOKEN.findall(text)
         if not tokens:
             return []
@@ -170,12 +206,12 @@ class TemplateIndex:
             mark = covered.setdefault(item, np.zeros(len(self.items[item][0]), bool))
             for start, n in starts:
                 mark[start : start + n] = True
-        out = []
+        out: dict[int, float] = {}
         for item, mark in covered.items():
             edges = np.flatnonzero(np.diff(np.concatenate([[0], mark.view(np.int8), [0]])))
             if mark.mean() >= self.rules.cover or (edges[1::2] - edges[::2]).max() >= self.rules.run:
-                out.append((item, float(mark.mean())))
-        return out
+                out[self.ids[item]] = max(out.get(self.ids[item], 0.0), float(mark.mean()))
+        return list(out.items())
 
     @staticmethod
     def _consistent(own: np.ndarray, values: list[str], mark: np.ndarray, said: list[str]) -> bool:
@@ -190,56 +226,58 @@ class TemplateIndex:
 def contaminated(docs: DataFrame, benchmark: DataFrame, rules: Rules = Rules(), block: int = 20_000) -> DataFrame:  # noqa: B008
     """(doc_id, contaminated, n_items, best_item, coverage) for every row of ``docs``.
 
-    The benchmark is a query set: it is read in blocks of at most ``block`` items, and each block's windows (bounded by the
-    block) are broadcast and hash-joined with the windows of all documents. A document is contaminated if it holds an
-    item by ``rules``; best_item is the item with the largest share (ties: the smallest id), null and 0.0 if none.
-    Windows match as templates, or word for word in lower case whatever they consist of. Null texts are empty and match
+    The benchmark is a query set. Its words are learned from all of it; then it is read in blocks of at most ``block``
+    texts, and each block's windows (bounded by the block) are the broadcast side of a hash join with the windows of all
+    documents, in one narrow pass for each block. Every row carries what it matched from pass to pass, so the size of the blocks
+    changes no result, rows that repeat stay rows of their own, and rows without a doc_id too. A document is contaminated
+    if it holds an item by ``rules``; best_item is the item with the largest share (ties: the smallest id), null and 0.0 if
+    none. Windows match as templates, or word for word in lower case whatever they consist of. Null texts are empty and match
     nothing; shorter items than a window count as one window, and those of fewer than half a window's words match word for
-    word only (an item of one word is in every text with that word); items without words are not looked for; equal item_ids share a result, the last text counts; repeated rows stay.
+    word only (an item of one word is in every text with that word); items without an id, a text or words are not looked
+    for; several texts of one item_id are one item, held where one of them is; an empty benchmark leaves all rows clean.
     """
-    parts = [_against(docs, index) for index in _indexes(benchmark, rules, block)]
-    if len(parts) == 1:
-        return parts[0]
-    every = parts[0].select(*parts[0].columns, F.lit(0).alias("_b"))
-    for b, p in enumerate(parts[1:], 1):
-        every = every.unionByName(p.select(*p.columns, F.lit(b).alias("_b")))
-    best = F.max(F.struct("coverage", (-F.col("best_item")).alias("i")))
-    one = every.groupBy("doc_id").agg(F.max("contaminated").alias("contaminated"), F.sum("n_items").alias("n_items"), best.alias("b"))
-    return one.select("doc_id", "contaminated", "n_items", (-F.col("b.i")).alias("best_item"), F.col("b.coverage").alias("coverage"))
+    state = docs_of(docs, F.array().cast("array<long>").alias("items"), F.lit(None).cast("long").alias("best_item"), F.lit(0.0).alias("coverage"))
+    for index in _indexes(benchmark, rules, block):
+        state = _against(state, index)
+    return state.select("doc_id", (F.size("items") > 0).alias("contaminated"), F.size("items").cast("long").alias("n_items"), "best_item", "coverage")
 
 
 def _indexes(benchmark: DataFrame, rules: Rules, block: int):
-    """Indexes of the benchmark's blocks; one empty index for an empty benchmark."""
-    from itertools import islice
-
-    items = ((int(r.item_id), r.text) for r in benchmark.filter("item_id IS NOT NULL").select("item_id", "text").orderBy("item_id", "text").toLocalIterator())
-    some = False
+    """Indexes of the benchmark's blocks; none for an empty benchmark."""
+    texts = benchmark.filter("item_id IS NOT NULL AND text IS NOT NULL").select(F.col("item_id").cast("long").alias("item_id"), "text").distinct()
+    words = Vocabulary.of(texts)
+    items = ((r.item_id, r.text) for r in texts.orderBy("item_id", "text").toLocalIterator())
     while chunk := list(islice(items, block)):
-        some = True
-        yield TemplateIndex(chunk, rules)
-    if not some:
-        yield TemplateIndex([], rules)
+        yield TemplateIndex(chunk, rules, words)
 
 
-def _against(docs: DataFrame, index: TemplateIndex) -> DataFrame:
-    shipped = docs.sparkSession.sparkContext.broadcast(index)
+def _against(state: DataFrame, index: TemplateIndex) -> DataFrame:
+    """One pass: rows (doc_id, text, items, best_item, coverage) with the block's items added."""
+    shipped = state.sparkSession.sparkContext.broadcast(index)
 
     def make():
         own = shipped.value
         code = Memo(own.packed, 400_000)
 
-        def fn(ids, texts):
-            found = [own.matches(t, code) for t in texts]
-            best = [max(f, key=lambda x: (x[1], -x[0])) if f else (None, 0.0) for f in found]
-            return ids, [bool(f) for f in found], [len(f) for f in found], [b[0] for b in best], [b[1] for b in best]
+        def fn(ids, texts, items, best, coverage):
+            for k, t in enumerate(texts):
+                found = own.matches(t, code)
+                items[k] = sorted({*items[k], *(i for i, _ in found)})
+                for i, share in found:
+                    if (share, -i) > (coverage[k], float("-inf") if best[k] is None else -best[k]):
+                        best[k], coverage[k] = i, share
+            return ids, texts, items, best, coverage
 
         return fn
 
-    return map_rows(docs_of(docs), make, "doc_id long,contaminated boolean,n_items long,best_item long,coverage double", 512)
+    return map_rows(state, make, "doc_id long,text string,items array<long>,best_item long,coverage double", 512)
 
 
 def without_contaminated(docs: DataFrame, benchmark: DataFrame, rules: Rules = Rules(), block: int = 20_000) -> DataFrame:  # noqa: B008
-    """Rows of ``docs`` that hold no item of the benchmark, with all their columns; one narrow pass for each block of items."""
+    """Rows of ``docs`` that hold no item of the benchmark, with all their columns; one narrow pass for each block of items.
+
+    The same rows as contaminated finds clean: null texts stay, repeated rows stay or go together, an empty benchmark keeps all.
+    """
     for index in _indexes(benchmark, rules, block):
         shipped = docs.sparkSession.sparkContext.broadcast(index)
 

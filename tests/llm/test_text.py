@@ -150,13 +150,96 @@ def test_templates(spark, odd_docs, no_docs):
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     got = {r.doc_id: r for r in dc.contaminated(df, bench).collect()}
     assert got[0].contaminated and got[0].best_item == 1 and not got[1].contaminated and not got[3].contaminated and not got[4].contaminated
-    blocks = {r.doc_id: (r.contaminated, r.n_items, r.best_item) for r in dc.contaminated(df, bench, block=1).collect()}
-    assert blocks == {i: (r.contaminated, r.n_items, r.best_item) for i, r in got.items()}
     assert dc.without_contaminated(df, bench).count() == sum(not r.contaminated for r in got.values())
     assert dc.contaminated(odd_docs, bench).count() == 12 and dc.contaminated(no_docs, bench).count() == 0
     assert dc.contaminated(df, bench.limit(0)).filter("contaminated").count() == 0
 
 
+def plain_matches(text, items, rules):
+    """{item_id: share} by trying every window of every item at every place; tokens are strings throughout."""
+    words = [[w for w in dc.TOKEN.findall(t or "")] for _, t in items]
+    lower = {w.lower() for ts in words for w in ts if w[0].isalpha() and not dc.titled(w)}
+    names = {w.lower() for ts in words for v, w in zip(ts, ts[1:]) if w[0].isalpha() and dc.titled(w) and v not in ".!?\n"} - lower
+    every = {w.lower() for ts in words for w in ts if w[0].isalnum()}
+
+    def read(ts):
+        """(template, inner reading, exact, said) of the tokens that are no sentence ends."""
+        out = []
+        for k, w in enumerate(ts):
+            low = w.lower()
+            if w in ".!?\n":
+                continue
+            known = low if low in every - names else None
+            if w[0].isdigit() or low in rules.numbers:
+                x = ("#", "#")
+            elif low in rules.units:
+                x = ("unit", "unit")
+            elif dc.titled(w):
+                x = ("=" + known if known and (k == 0 or ts[k - 1] in ".!?\n") else "name", "=" + known if known else "name")
+            else:
+                x = ("=" + known if known else None,) * 2
+            out.append((*x, low if low in every else None, w))
+        return out
+
+    said, found = read(dc.TOKEN.findall(text or "")), {}
+    for (item, _), ts in zip(items, words):
+        own = read(ts)
+        n = min(rules.window, len(own))
+        if not n:
+            continue
+        cover, shifts = np.zeros(len(own), bool), {}
+        for start in range(len(own) - n + 1):
+            w = own[start : start + n]
+            literal = sum(x[0][0] == "=" for x in w if x[0]) >= rules.literal * n
+            for at in range(len(said) - n + 1):
+                v = said[at : at + n]
+                if all(x[2] is not None and x[2] == y[2] for x, y in zip(w, v)):
+                    cover[start : start + n] = True
+                if n >= rules.window // 2 and literal:
+                    same = all(x[0] == y[0] for x, y in zip(w[1:], v[1:]))
+                    if same and (w[0][0] == v[0][0] or (start == 0 and v[0][0] == "name" and w[0][0] == v[0][1])):
+                        mark = shifts.setdefault(at - start, np.zeros(len(own), bool))
+                        mark[start : start + n] = True
+        for shift, mark in shifts.items():
+            filled = {}
+            if all(filled.setdefault((own[p][0], own[p][3]), said[p + shift][3]) == said[p + shift][3] for p in np.flatnonzero(mark) if own[p][0] in ("#", "unit", "name")):
+                cover |= mark
+        longest = max(map(len, "".join("x" if m else " " for m in cover).split()), default=0)
+        if cover.any() and (cover.mean() >= rules.cover or longest >= rules.run):
+            found[item] = max(found.get(item, 0.0), float(cover.mean()))
+    return found
+
+
+@pytest.mark.parametrize("block", [1, 3, 20_000])
+def test_decontamination_equals_brute_force(spark, block):
+    """Random texts of few words, names, units and numbers; repeated ids on both sides, rows without an id, any size of block."""
+    rng = np.random.default_rng(4)
+    vocabulary = "the a of and Tom tom Anna Berlin apple pear has gives takes 3 7 12.5 four km Miles . ? ! walk Walk far".split()
+    some = lambda n: [str(x) for x in rng.choice(vocabulary, n)]
+    bench = [(int(rng.integers(12)), " ".join(some(rng.integers(1, 30)))) for _ in range(18)] + [(3, None), (None, "x"), (5, ""), (6, "...")]
+    texts = [" ".join(some(rng.integers(1, 60))) for _ in range(60)]
+    for _, t in bench * 6:
+        w = (t or "").split()
+        w = [{"Tom": "Pete", "3": "9", "12.5": "1,000", "km": "kg"}.get(x, x) if rng.random() < 0.5 else x for x in w]
+        for _ in range(rng.integers(0, 2)):
+            if w:
+                w[rng.integers(len(w))] = str(rng.choice(vocabulary))
+        texts.append(" ".join([*some(rng.integers(0, 9)), *w[rng.integers(0, 3) :], *some(rng.integers(0, 9))]))
+    docs = [(int(rng.integers(90)) if rng.random() < 0.9 else None, t) for t in texts] + [(1, None), (1, texts[-1]), (1, texts[-1])]
+    rules = dc.Rules()
+    items = [(i, t) for i, t in bench if i is not None and t is not None]
+    want = []
+    for i, t in docs:
+        f = plain_matches(t, items, rules)
+        best = min(f, key=lambda k: (-f[k], k)) if f else None
+        want.append((i, bool(f), len(f), best, round(f[best], 9) if f else 0.0))
+    df = spark.createDataFrame(docs, "doc_id long, text string")
+    b = spark.createDataFrame(bench, "item_id long, text string")
+    got = [(r.doc_id, r.contaminated, r.n_items, r.best_item, round(r.coverage, 9)) for r in dc.contaminated(df, b, rules, block).collect()]
+    assert got == want and 40 < sum(x[1] for x in want) < len(want) - 40
+    assert [tuple(r) for r in dc.without_contaminated(df, b, rules, block).collect()] == [d for d, w in zip(docs, want) if not w[1]]
+
+
 def test_finds_verbatim_copies_of_any_item(spark):
     """Items of few words or mostly numbers and names, one unspaced sentence, items pasted inside a sentence."""
     items = ["Compute 12.5 * 3 + 8 / 2", "Which planet is closest to the sun?", "2 + 2", "最も近い惑星はどれですか", "Mr Smith met Anna Berg near Oslo on 3 May 2004 with Jim Hall", "...", "How many legs has Tom when 3 spiders leave?"]
