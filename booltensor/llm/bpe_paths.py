@@ -12,13 +12,18 @@ SHORT = (2, 1)
 
 
 class Memo(dict):
-    """A dict that fills itself. It holds two generations of at most ``most`` entries; what the younger one asks the older for stays."""
+    """A dict that fills itself. It holds two generations of at most ``most`` entries; what the younger one asks the older for stays.
 
-    def __init__(self, fill, most: int):
+    Keys longer than ``longest`` are computed each time, so that memory is bounded whatever the keys are.
+    """
+
+    def __init__(self, fill, most: int, longest: int | None = None):
         super().__init__()
-        self.fill, self.most, self.old = fill, most, {}
+        self.fill, self.most, self.longest, self.old = fill, most, longest, {}
 
     def __missing__(self, key):
+        if self.longest and len(key) > self.longest:
+            return self.fill(key)
         if len(self) >= self.most:
             self.old = dict(self)
             self.clear()
@@ -40,13 +45,15 @@ class PairPaths:
         self.rank, self.tokens, self.end = rank, tokens, end
         self.longest = max((len(t.removesuffix(end)) if end else len(t)) for t in tokens)
         self.fits = Memo(self._fits, most)
-        self.ends = self._ends()
+        closed = [t.removesuffix(end) for t in tokens if t.endswith(end)] if end else []
+        self.ends, self.closing = self._ends(t for t in tokens if not (end and t.endswith(end))), self._ends(closed)
 
-    def _ends(self) -> dict[str, tuple[int, ...]]:
+    @staticmethod
+    def _ends(tokens) -> dict[str, tuple[int, ...]]:
         """Lengths, longest first, of the tokens of three letters or more that end in three given letters, then 2 and 1."""
         found: dict[str, set[int]] = {}
-        for t in self.tokens:
-            if len(t) > 2 and not (self.end and t.endswith(self.end)):
+        for t in tokens:
+            if len(t) > 2:
                 found.setdefault(t[-3:], set()).add(len(t))
         return {k: (*sorted(v, reverse=True), *SHORT) for k, v in found.items()}
 
@@ -86,13 +93,40 @@ class PairPaths:
                 out.append(word[i - 1])  # a symbol outside the vocabulary stands alone
         return out
 
-    def _final(self, word: str, lasts: list) -> str:
-        n = len(word)
-        for m in range(min(self.longest, n), 0, -1):
-            token = word[n - m :] + self.end
-            if token in self.tokens and self.fits[lasts[n - m], token]:
-                return token
-        return word[-1] + self.end
+    def _final(self, word: str, lasts: list, i: int) -> int:
+        """Letters of the last token of the first ``i`` letters, where they are a whole word."""
+        tokens, fits = self.tokens, self.fits
+        for m in self.closing.get(word[i - 3 : i], SHORT) if i > 2 else SHORT[2 - i :]:
+            if m <= i and (token := word[i - m : i] + self.end) in tokens and fits[lasts[i - m], token]:
+                return m
+        return 1
+
+    def counts(self, word: str) -> list[int]:
+        """Tokens of every beginning of a word (of 0, 1 ... letters), each taken as a word of its own: one pass, nothing is split twice."""
+        if not self.end:
+            inside = [0]
+            for i, last in enumerate(self.lasts(word)[1:], 1):
+                inside.append(inside[i - len(last)] + 1)
+            return inside
+        tokens, fits, ends, closing, end = self.tokens, self.fits, self.ends.get, self.closing.get, self.end
+        lasts, inside, out = [None], [0], [0]
+        for i in range(1, len(word) + 1):
+            key = word[i - 3 : i] if i > 2 else None
+            for m in closing(key, SHORT) if key else SHORT[2 - i :]:
+                if m <= i and (token := word[i - m : i] + end) in tokens and fits[lasts[i - m], token]:
+                    out.append(inside[i - m] + 1)
+                    break
+            else:
+                out.append(inside[i - 1] + 1)
+            for m in ends(key, SHORT) if key else SHORT[2 - i :]:
+                if m <= i and (token := word[i - m : i]) in tokens and fits[lasts[i - m], token]:
+                    lasts.append(token)
+                    inside.append(inside[i - m] + 1)
+                    break
+            else:
+                lasts.append(word[i - 1])
+                inside.append(inside[i - 1] + 1)
+        return out
 
     def split(self, word: str) -> list[str]:
         """The tokens of a word, followed from its last one back through the prefixes."""
@@ -101,8 +135,9 @@ class PairPaths:
         at, out = len(word), []
         lasts = self.lasts(word[:-1] if self.end else word)
         if self.end:
-            out.append(self._final(word, lasts))
-            at -= len(out[0]) - len(self.end)
+            m = self._final(word, lasts, at)
+            out.append(word[at - m :] + self.end)
+            at -= m
         while at:
             out.append(lasts[at])
             at -= len(lasts[at])

@@ -64,14 +64,18 @@ def test_counts_equal_the_library(texts):
         assert c.count(t) == len(lib.encode(t, add_special_tokens=False).ids)
 
 
-def test_every_prefix():
+def test_every_prefix(texts):
+    """Stored counts equal those of encoding each prefix anew, special strings, clitics, marks and letters of several bytes included."""
     c, lib = tc.PrefixCounter(WORD), Tokenizer.from_file(WORD)
-    for t in ("it're o'clock, don't!", "Straße élan 123 ½!!", "unbelievable  tokenisation\n x"):
-        n = c.normal(t)
+    more = ["it're o'clock, don't!", "Straße élan 123 ½!!", "unbelievable  tokenisation\n x", "hello <|startoftext|> world", "..<|endoftext|><|endoftext|>'s 日本<|start <|endoftext|>"]
+    for t in [*more, *texts[::40]]:
+        n = c.stream(t)[:400]
         want = [len(lib.encode(n[:i], add_special_tokens=False).ids) for i in range(len(n) + 1)]
-        assert c.at_every_prefix(t) == want
-        for budget in range(want[-1] + 1):
-            assert c.longest_within(t, budget) == max(i for i, w in enumerate(want) if w <= budget)
+        counts = c.prefix_counts(t)
+        assert counts[: len(n) + 1].tolist() == want and len(counts) == len(c.stream(t)) + 1
+        assert (tc.unpacked(tc.packed(counts)) == counts).all()
+        for budget in range(-1, min(want[-1] + 1, 30)):
+            assert tc.longest_within(counts[: len(n) + 1], budget) == max((i for i, w in enumerate(want) if w <= budget), default=0)
 
 
 def test_counts_on_odd_tables(odd_docs, no_docs):
@@ -81,12 +85,20 @@ def test_counts_on_odd_tables(odd_docs, no_docs):
     assert tc.token_counts(no_docs, WORD).count() == 0
 
 
-def test_budget_from_stored_tables(docs):
-    t = tc.prefix_tables(docs, WORD)
-    c = tc.counter(WORD)
-    for r, d in zip(tc.within_budget(t, 40).orderBy("doc_id").collect(), docs.orderBy("doc_id").collect(), strict=True):
-        assert r.n_tokens <= 40 and c.count(c.normal(d.text)[: r.keep_chars]) == r.n_tokens
+def test_budget_from_stored_tables(spark, docs, odd_docs):
+    """Answers come from the tables alone and equal the library's count of the text that is kept."""
+    both = docs.select("doc_id", "text").unionByName(odd_docs.select("doc_id", "text").filter("doc_id = 6 OR doc_id = 2"))
+    t = tc.prefix_tables(both, WORD)
+    c, lib = tc.counter(WORD), Tokenizer.from_file(WORD)
+    texts = {}
+    for d in both.collect():
+        texts.setdefault(d.doc_id, set()).add(c.stream(d.text or ""))
+    for r in tc.within_budget(t, 40).collect():
+        assert r.n_tokens <= 40 and r.n_tokens in {len(lib.encode(x[: r.keep_chars], add_special_tokens=False).ids) for x in texts[r.doc_id]}
     assert tc.within_budget(t, 0).filter("n_tokens <> 0").count() == 0
+    at = tc.counts_at(t.selectExpr("*", "n_chars div 2 AS half"), "half").collect()
+    assert all(r.n_tokens in {len(lib.encode(x[: r["at"]], add_special_tokens=False).ids) for x in texts[r.doc_id]} for r in at)
+    assert tc.counts_at(t.selectExpr("*", "n_chars + 1 AS off"), "off").filter("n_tokens IS NOT NULL").count() == 0
 
 
 def test_pieces_equal_the_library(texts):
