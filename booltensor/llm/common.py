@@ -16,7 +16,10 @@ BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
 
 
 def short_batches(spark: SparkSession, rows: int = 1000) -> None:
-    """At most so many rows in a batch between JVM and Python, unless the session has its own setting: texts are long."""
+    """At most so many rows in a batch between JVM and Python, unless the session has its own setting: texts are long.
+
+    The setting stays for the session, since Spark reads it when a frame runs and not when it is made; it changes no result.
+    """
     if spark.conf.get(BATCH) == "10000":
         spark.conf.set(BATCH, rows)
 
@@ -48,16 +51,33 @@ def scratch(spark: SparkSession, tag: str) -> str:
     return f"{shared_root(spark).rstrip('/')}/{tag}-{uuid.uuid4().hex}"
 
 
+CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def staged(df: DataFrame, tag: str) -> DataFrame:
-    """Cut lineage: write ``df`` as Parquet to the shared folder and read it back."""
+    """Cut lineage: write ``df`` as Parquet to the shared folder and read it back.
+
+    Nothing needs the shuffle files of the write any more once the table is there, so Spark is told to remove them with it.
+    """
     spark = df.sparkSession
-    path = scratch(spark, tag)
-    df.write.option("compression", "zstd").parquet(path)
+    path, before = scratch(spark, tag), spark.conf.get(CLEAN, None)
+    spark.conf.set(CLEAN, "true")
+    try:
+        df.write.option("compression", "zstd").parquet(path)
+    finally:
+        spark.conf.unset(CLEAN) if before is None else spark.conf.set(CLEAN, before)
     back = spark.read.schema(df.schema).parquet(path)
     back._staged_at = path
     return back
 
 
+def free_name(df: DataFrame, name: str) -> str:
+    """``name``, with underscores behind it until no column of ``df`` begins with it."""
+    while any(c.lower().startswith(name) for c in df.columns):
+        name += "_"
+    return name
+
+
 def dropped(*frames_or_uris) -> None:
     """Remove staged tables or folders that nothing reads any more."""
     for x in frames_or_uris:

@@ -3,17 +3,17 @@
 A string of ``width`` bytes has a content-defined anchor: the leftmost of its ``SEED``-byte pieces with the least hash.
 Equal strings have equal anchors in equal places, so the strings that an anchor stands for (a stretch of consecutive
 starts) meet those of equal anchors elsewhere in one bucket of the anchor's hash. Anchors with all their strings equal
-need no more than the smallest doc_id. Where equal anchors stand in different strings, at the edges of repeats, the
-strings' bytes are fetched. Each anchor's texts are trimmed to where they may share strings; equal trimmed texts need no
-more, and different ones are put in suffix order by suffix_groups, where equal strings are neighbours.
+need no more than the smallest doc_id; equal means equal in 128 bits of hashes. Where equal anchors stand in different
+strings, at the edges of repeats, the strings' bytes are fetched. Each anchor's texts are trimmed to where they may share
+strings; equal trimmed texts need no more, and different ones are put in suffix order by suffix_groups, where equal
+strings are neighbours. Anchors that very many documents have are found beforehand in a sample; what surrounds them is
+dealt out by its own hash and compared string by string, since no task could hold all of it.
 Rows are told apart by doc_id and a hash of the text, so rows of one doc_id are judged each by itself.
 """
 
 from __future__ import annotations
 
-import gc
 import hashlib
-import time
 
 import numpy as np
 import pyarrow as pa
@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import docs_of, short_batches, staged, tidied
+from .common import docs_of, dropped, free_name, short_batches, staged, tidied
 from .suffix_groups import suffix_order
 
 SEED = 20  # bytes of an anchor; at most width / 2
@@ -30,6 +30,9 @@ MIX1, MIX2 = 0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93
 CHUNK = 1 << 20  # bytes of text scanned at once
 SORTED = 1 << 18  # bytes of text put in suffix order at once, at about 150 bytes of memory each
 HELD = 1_000_000  # anchors (38 bytes each) that a task holds before it packs them
+BUCKET = 1 << 23  # bytes of text whose anchors make a bucket, about half a million of them
+MOST_PARTS = 1 << 15  # tasks of a step at most; each takes its buckets one by one
+SAMPLE, MANY = (64, 5_000, 200_000), 32  # one document in so many, and how many of them at least and at most; different surroundings in the sample from which an anchor is frequent
 #: Columns of an anchor: its document and row, place, distances to the first and last start (see anchors), hashes of the anchor and of its strings.
 FIELDS = (("doc", np.int64), ("row", np.int64), ("pos", np.uint32), ("lo", np.uint8), ("hi", np.uint8), ("key", np.uint64), ("same", np.uint64))
 
@@ -100,28 +103,25 @@ def anchors(texts: list[bytes], width: int) -> dict[str, np.ndarray]:
     return {"doc": d, "pos": p - first[d], "row": d, "lo": p - a, "hi": b - p + w - 1, "key": h[p], "same": same}
 
 
-
-
-KEY, SAME = 7, 5  # bytes kept of the two hashes; strings count as equal only if both agree, 96 bits
+#: Types of the columns of a pack, in their order there; doc as steps.
+PACKED = (("doc", "<i8"), ("row", "<i8"), ("pos", "<u4"), ("lo", "u1"), ("hi", "u1"))
 
 
 def _pack(cols: dict[str, np.ndarray]) -> bytes:
-    z = zstandard.ZstdCompressor(1)
-    n = len(cols["doc"])
-    doc, same = cols["doc"].astype(np.int64), cols["same"].astype("<u8")
-    raw = b"".join([np.diff(doc, prepend=0).astype("<i8").tobytes(), cols["row"].astype("<i8").tobytes(), cols["pos"].astype("<u4").tobytes(), cols["lo"].astype(np.uint8).tobytes(), cols["hi"].astype(np.uint8).tobytes()])
-    hashes = [np.ascontiguousarray(x.view(np.uint8).reshape(-1, 8)[:, 8 - k :]).tobytes() for x, k in ((cols["key"].astype("<u8"), KEY), (same, SAME))]
-    return b"".join([n.to_bytes(8, "little"), *hashes, z.compress(raw)])
+    """Anchors as bytes: their number, both hashes in full, and the other columns compressed."""
+    steps = cols | {"doc": np.diff(cols["doc"].astype(np.int64), prepend=0)}
+    raw = b"".join(steps[c].astype(t).tobytes() for c, t in PACKED)
+    return b"".join([len(cols["doc"]).to_bytes(8, "little"), *(cols[c].astype("<u8").tobytes() for c in ("key", "same")), zstandard.ZstdCompressor(1).compress(raw)])
 
 
 def _unpack(blob: bytes) -> dict[str, np.ndarray]:
     n = int.from_bytes(blob[:8], "little")
-    key, same = np.zeros((n, 8), np.uint8), np.zeros((n, 8), np.uint8)
-    key[:, 8 - KEY :] = np.frombuffer(blob, np.uint8, KEY * n, 8).reshape(n, KEY)
-    same[:, 8 - SAME :] = np.frombuffer(blob, np.uint8, SAME * n, 8 + KEY * n).reshape(n, SAME)
-    raw = zstandard.ZstdDecompressor().decompress(blob[8 + (KEY + SAME) * n :])
-    doc = np.cumsum(np.frombuffer(raw, "<i8", n))
-    return {"doc": doc, "row": np.frombuffer(raw, "<i8", n, 8 * n), "pos": np.frombuffer(raw, "<u4", n, 16 * n), "lo": np.frombuffer(raw, np.uint8, n, 20 * n), "hi": np.frombuffer(raw, np.uint8, n, 21 * n), "key": key.view("<u8").reshape(-1), "same": same.view("<u8").reshape(-1)}
+    out = {c: np.frombuffer(blob, "<u8", n, 8 + 8 * n * k) for k, c in enumerate(("key", "same"))}
+    raw, at = zstandard.ZstdDecompressor().decompress(blob[8 + 16 * n :]), 0
+    for c, t in PACKED:
+        out[c] = np.frombuffer(raw, t, n, at)
+        at += n * np.dtype(t).itemsize
+    return out | {"doc": np.cumsum(out["doc"])}
 
 
 def _joined(parts: list[dict[str, np.ndarray]]) -> dict[str, np.ndarray]:
@@ -163,7 +163,7 @@ def _merged(doc: np.ndarray, row: np.ndarray, start: np.ndarray, end: np.ndarray
 
 OUT = "kind int,bucket long,doc long,row long,a long,b long,blob binary"
 NAMES = ["kind", "bucket", "doc", "row", "a", "b", "blob"]
-SPAN, PACK, NEED = 0, 1, 2
+SPAN, PACK, NEED, SPREAD, WIDE = range(5)  # a span; a bucket's anchors; one whose bytes are needed; and the two latter for frequent anchors
 
 
 def _rows(kind: int, bucket, doc=None, row=None, a=None, b=None, blob=None) -> pa.RecordBatch:
@@ -186,24 +186,56 @@ def _slices(batches, rows: int = 256):
             yield b.slice(at, rows)
 
 
-def _scan(docs: DataFrame, width: int, buckets: int) -> DataFrame:
+def _parts(buckets: int) -> int:
+    return min(buckets, MOST_PARTS)
+
+
+def _by_chunk(batches):
+    """((doc_ids, row hashes), texts as bytes) of rows (doc_id, row, text), about CHUNK bytes at a time."""
+    for b in _slices(batches):
+        ids, texts, size = [], [], 0
+        for i, r, t in zip(*(c.to_pylist() for c in b.columns), strict=True):
+            t = t.encode("utf-8", "surrogatepass")
+            ids.append((i, r))
+            texts.append(t)
+            size += len(t)
+            if size >= CHUNK:
+                yield ids, texts
+                ids, texts, size = [], [], 0
+        if texts:
+            yield ids, texts
+
+
+def frequent_anchors(docs: DataFrame, width: int, rows: int) -> np.ndarray:
+    """Sorted hashes of the anchors with at least MANY different surroundings in a sample of the documents.
+
+    They decide how rows are dealt out and nothing else. The sample and so the list are bounded: SAMPLE's last number
+    times the anchors of a document, over MANY.
+    """
+    share, least, most = SAMPLE
+    every = max(1, rows // min(max(rows // share, least), most))
+
+    def run(batches):
+        for _, texts in _by_chunk(batches):
+            a = anchors(texts, width)
+            pairs = np.unique(np.stack([a["key"], a["same"]], 1).view(np.int64), axis=0)
+            yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], names=["key", "same"])
+
+    picked = docs.filter(F.pmod(F.xxhash64("doc_id"), F.lit(every)) == 0)
+    pairs = picked.mapInArrow(lambda batches: tidied(run(batches)), "key long,same long").distinct()
+    got = pairs.groupBy("key").agg(F.count("*").alias("n")).filter(F.col("n") >= MANY).select("key").toArrow()
+    return np.sort(got.column("key").to_numpy().view(np.uint64))
+
+
+def _scan(docs: DataFrame, width: int, buckets: int, frequent: np.ndarray) -> DataFrame:
     """First step, a narrow one: anchors of all documents, packed by bucket; rows that their own task already proves covered become spans."""
+    shipped = docs.sparkSession.sparkContext.broadcast(frequent)
 
     def run(batches):
         kept, held = [], 0
-        for b in _slices(batches):
-            ids, texts, size = [], [], 0
-            for i, r, t in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                t = t.encode("utf-8", "surrogatepass")
-                ids.append((i, r))
-                texts.append(t)
-                size += len(t)
-                if size >= CHUNK:
-                    kept.append(found(ids, texts))
-                    ids, texts, size = [], [], 0
-            if texts:
-                kept.append(found(ids, texts))
-            held += sum(len(k["doc"]) for k in kept[-1:])
+        for ids, texts in _by_chunk(batches):
+            kept.append(found(ids, texts))
+            held += len(kept[-1]["doc"])
             if held > HELD:
                 yield from out(kept)
                 kept, held = [], 0
@@ -219,67 +251,80 @@ def _scan(docs: DataFrame, width: int, buckets: int) -> DataFrame:
         c, covered = _covered(_joined(kept))
         yield from _span_rows(_spans(_take(c, np.flatnonzero(covered)), width), buckets)
         c = _take(c, np.flatnonzero(~covered))
-        where = (c["key"] >> np.uint64(40)) % np.uint64(buckets)
-        o = np.lexsort((c["pos"], c["doc"], where))
-        c, where = _take(c, o), where[o]
-        edges = np.searchsorted(where, np.arange(buckets + 1, dtype=np.uint64))
-        for k in range(buckets):
-            if edges[k] < edges[k + 1]:
-                yield _rows(PACK, [k], blob=[_pack(_take(c, slice(edges[k], edges[k + 1])))])
+        if not len(c["doc"]):
+            return
+        wide = np.isin(c["key"], shipped.value) if len(shipped.value) else np.zeros(len(c["key"]), bool)
+        where = (np.where(wide, _mix(c["key"], c["same"], 7), c["key"]) >> np.uint64(40)) % np.uint64(buckets)
+        slot = 2 * where + wide.astype(np.uint64)
+        o = np.lexsort((c["pos"], c["doc"], slot))
+        c, slot = _take(c, o), slot[o]
+        slots, first = np.unique(slot, return_index=True)
+        for k, a, z in zip(slots.tolist(), first.tolist(), [*first[1:].tolist(), len(slot)], strict=True):
+            yield _rows(SPREAD if k % 2 else PACK, [k // 2], blob=[_pack(_take(c, slice(a, z)))])
 
     return docs.mapInArrow(lambda batches: tidied(run(batches)), OUT)
 
 
 def _match(scanned: DataFrame, width: int, buckets: int) -> DataFrame:
-    """Second step: each bucket's anchors meet. Spans of rows with all strings in a smaller document, and what needs its bytes compared."""
+    """Second step: each bucket's anchors meet, one bucket at a time. Spans of rows with all strings in a smaller document, and what needs its bytes compared."""
 
     def run(batches):
-        packs: dict[int, list] = {}
+        now, packs = None, {PACK: [], SPREAD: []}
         for b in batches:
-            kind = b.column(0).to_numpy()
+            kind, bucket = b.column(0).to_numpy(), b.column(1).to_numpy()
             spans = np.flatnonzero(kind == SPAN)
             if len(spans):
                 yield b.take(pa.array(spans))
-            for j in np.flatnonzero(kind == PACK).tolist():
-                packs.setdefault(b.column(1)[j].as_py(), []).append(b.column(6)[j].as_py())
-        for k in sorted(packs):
-            c, covered = _covered(_joined([_unpack(x) for x in packs.pop(k)]))
+            for j in np.flatnonzero(kind != SPAN).tolist():
+                if bucket[j] != now:
+                    yield from met(packs)
+                    now, packs = bucket[j], {PACK: [], SPREAD: []}
+                packs[int(kind[j])].append(b.column(6)[j].as_py())
+        yield from met(packs)
+
+    def met(packs):
+        for kind, blobs in packs.items():
+            if not blobs:
+                continue
+            c, covered = _covered(_joined([_unpack(x) for x in blobs]))
             yield from _span_rows(_spans(_take(c, np.flatnonzero(covered)), width), buckets)
             c = _take(c, np.flatnonzero(~covered))
             if not len(c["doc"]):
                 continue
-            new = np.concatenate([[True], c["key"][1:] != c["key"][:-1]])
-            run_ = np.cumsum(new) - 1
-            lo, hi = np.minimum.reduceat(c["doc"], np.flatnonzero(new)), np.maximum.reduceat(c["doc"], np.flatnonzero(new))
-            several = np.concatenate([[False], (c["same"][1:] != c["same"][:-1]) & ~new[1:]])
-            mixed = np.bincount(run_, several, len(lo)) > 0
-            n = _take(c, np.flatnonzero((mixed & (lo < hi))[run_]))
-            if len(n["doc"]):
-                shape = n["lo"].astype(np.int64) << 8 | n["hi"].astype(np.int64)
-                yield _rows(NEED, n["key"].view(np.int64), n["doc"], n["row"], n["pos"].astype(np.int64), shape)
+            if kind == PACK:
+                new = np.concatenate([[True], c["key"][1:] != c["key"][:-1]])
+                run_ = np.cumsum(new) - 1
+                lo, hi = np.minimum.reduceat(c["doc"], np.flatnonzero(new)), np.maximum.reduceat(c["doc"], np.flatnonzero(new))
+                several = np.concatenate([[False], (c["same"][1:] != c["same"][:-1]) & ~new[1:]])
+                mixed = np.bincount(run_, several, len(lo)) > 0
+                c = _take(c, np.flatnonzero((mixed & (lo < hi))[run_]))
+            if len(c["doc"]):
+                shape = c["lo"].astype(np.int64) << 8 | c["hi"].astype(np.int64)
+                yield _rows(NEED if kind == PACK else WIDE, c["key"].view(np.int64), c["doc"], c["row"], c["pos"].astype(np.int64), shape)
 
-    return scanned.repartition(buckets, "bucket").mapInArrow(lambda batches: tidied(run(batches)), OUT)
+    dealt = scanned.repartition(_parts(buckets), "bucket").sortWithinPartitions("bucket")
+    return dealt.mapInArrow(lambda batches: tidied(run(batches)), OUT)
 
 
 def _contexts(docs: DataFrame, needs: DataFrame, width: int) -> DataFrame:
-    """(key, doc, row, pos, lo, text): the bytes of all strings of each needed anchor, cut from its document."""
-    per_doc = needs.groupBy("doc", "row").agg(F.collect_list(F.struct("bucket", "a", "b")).alias("need"))
+    """(key, doc, row, pos, lo, text, wide): the bytes of all strings of each needed anchor, cut from its document."""
+    per_doc = needs.groupBy("doc", "row").agg(F.collect_list(F.struct("bucket", "a", "b", (F.col("kind") == WIDE).alias("wide"))).alias("need"))
     per_doc = per_doc.select(F.col("doc").alias("_d"), F.col("row").alias("_r"), "need")
     docs = _compressed(docs)
     joined = docs.join(per_doc, (docs["doc_id"] == per_doc["_d"]) & (docs["row"] == per_doc["_r"])).dropDuplicates(["doc_id", "row"])
-    joined = joined.select("doc_id", "row", "text", F.col("need.bucket").alias("key"), F.col("need.a").alias("pos"), F.col("need.b").alias("shape"))
+    joined = joined.select("doc_id", "row", "text", F.col("need.bucket").alias("key"), F.col("need.a").alias("pos"), F.col("need.b").alias("shape"), F.col("need.wide").alias("wide"))
 
     def run(batches):
         unpack = zstandard.ZstdDecompressor().decompress
         for b in _slices(batches):
-            for doc, row, text, keys, pos, shapes in zip(*(c.to_pylist() for c in b.columns), strict=True):
+            for doc, row, text, keys, pos, shapes, wide in zip(*(c.to_pylist() for c in b.columns), strict=True):
                 raw = unpack(text)
                 cut = [raw[p - (s >> 8) : p + (s & 255) - (width - SEED) + width] for p, s in zip(pos, shapes, strict=True)]
                 n = len(keys)
-                cols = [pa.array(keys, pa.int64()), pa.array([doc] * n, pa.int64()), pa.array([row] * n, pa.int64()), pa.array(pos, pa.int64()), pa.array([s >> 8 for s in shapes], pa.int64()), pa.array(cut, pa.binary())]
-                yield pa.RecordBatch.from_arrays(cols, names=["key", "doc", "row", "pos", "lo", "text"])
+                cols = [pa.array(keys, pa.int64()), pa.array([doc] * n, pa.int64()), pa.array([row] * n, pa.int64()), pa.array(pos, pa.int64()), pa.array([s >> 8 for s in shapes], pa.int64()), pa.array(cut, pa.binary()), pa.array(wide, pa.bool_())]
+                yield pa.RecordBatch.from_arrays(cols, names=["key", "doc", "row", "pos", "lo", "text", "wide"])
 
-    return joined.mapInArrow(run, "key long,doc long,row long,pos long,lo long,text binary")
+    return joined.mapInArrow(run, "key long,doc long,row long,pos long,lo long,text binary,wide boolean")
 
 
 def trimmed(keys: np.ndarray, docs: np.ndarray, lo: np.ndarray, texts: list[bytes], width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -337,34 +382,28 @@ def repeated_starts(texts: list[bytes], docs: np.ndarray, width: int) -> list[np
 
 
 def _compare(contexts: DataFrame, width: int, buckets: int) -> DataFrame:
-    """Third step: texts of equal anchors, trimmed; spans of the strings that start in a smaller document."""
+    """Third step: texts of equal anchors, trimmed; spans of the strings that start in a smaller document. Whole anchors at a time, about a megabyte of text."""
 
     def run(batches):
-        parts = [list(c) for c in zip(*([x for x in (b.column(k).to_numpy(zero_copy_only=False) for k in range(5))] for b in kept(batches)), strict=True)]
-        if not parts:
-            return
-        key, doc, row, pos, lo = (np.concatenate(p) for p in parts)
-        raw = texts
-        order = np.argsort(key, kind="stable")
-        key, doc, row, pos, lo = key[order], doc[order], row[order], pos[order], lo[order]
-        raw = [raw[j] for j in order.tolist()]
-        edges = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])).tolist() + [len(key)]
-        at = 0
-        while at < len(edges) - 1:  # whole anchors, about a megabyte of text at a time
-            end, size = at, 0
-            while end < len(edges) - 1 and size < CHUNK:
-                size += sum(map(len, raw[edges[end] : edges[end + 1]]))
-                end += 1
-            cut = slice(edges[at], edges[end])
-            yield from judged(key[cut], doc[cut], row[cut], pos[cut], lo[cut], raw[cut])
-            at = end
-
-    texts: list[bytes] = []
-
-    def kept(batches):
+        held, size = [], 0
         for b in batches:
-            texts.extend(b.column(5).to_pylist())
-            yield b
+            held.append(b)
+            size += b.column(5).nbytes
+            if size > CHUNK:
+                key = pa.concat_arrays([x.column(0) for x in held]).to_numpy()
+                end = int(np.searchsorted(key, key[-1]))  # the last anchor may go on in the next batch
+                if end:
+                    whole = pa.Table.from_batches(held)
+                    yield from one(whole.slice(0, end))
+                    held = whole.slice(end).combine_chunks().to_batches()
+                    size = sum(x.column(5).nbytes for x in held)
+        if held:
+            yield from one(pa.Table.from_batches(held))
+
+    def one(t):
+        key, doc, row, pos, lo = (t.column(k).to_numpy() for k in range(5))
+        if len(key):
+            yield from judged(key, doc, row, pos, lo, t.column(5).to_pylist())
 
     def judged(key, doc, row, pos, lo, raw):
         first, last = trimmed(key, doc, lo, raw, width)
@@ -396,7 +435,25 @@ def _compare(contexts: DataFrame, width: int, buckets: int) -> DataFrame:
         r = on[np.concatenate(hit_row)]
         yield from _span_rows(_merged(doc[r], row[r], np.concatenate(hit_at), np.concatenate(hit_end)), buckets)
 
-    return contexts.repartition(buckets, "key").mapInArrow(lambda batches: tidied(run(batches)), OUT)
+    dealt = contexts.drop("wide").repartition(_parts(buckets), "key").sortWithinPartitions("key")
+    return dealt.mapInArrow(lambda batches: tidied(run(batches)), OUT)
+
+
+def _compare_wide(contexts: DataFrame, width: int, buckets: int) -> DataFrame:
+    """Third step for frequent anchors: all their strings, as bytes, meet by value. The smallest document of each is pre-aggregated in each task."""
+
+    def run(batches):
+        for b in _slices(batches):
+            doc, row, pos, lo = (b.column(k).to_numpy() for k in range(1, 5))
+            cut = [(t[k : k + width], j, k) for j, t in enumerate(b.column(5).to_pylist()) for k in range(len(t) - width + 1)]
+            j, k = (np.array([x[n] for x in cut], np.int64) for n in (1, 2))
+            yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in cut], pa.binary()), *(pa.array(x) for x in (doc[j], row[j], pos[j] - lo[j] + k))], names=["s", "doc", "row", "a"])
+
+    each = contexts.mapInArrow(run, "s binary,doc long,row long,a long").distinct()
+    first = each.groupBy("s").agg(F.min("doc").alias("least"), F.max("doc").alias("most")).filter("least < most").select(F.col("s").alias("_s"), "least")
+    late = each.join(first, (F.col("s") == F.col("_s")) & (F.col("doc") > F.col("least")))
+    none = F.lit(None).cast("binary")
+    return late.select(F.lit(SPAN).alias("kind"), F.lit(0).cast("long").alias("bucket"), "doc", "row", "a", (F.col("a") + width).alias("b"), none.alias("blob"))
 
 
 def spans(docs: DataFrame, width: int = 50) -> DataFrame:
@@ -408,23 +465,21 @@ def spans(docs: DataFrame, width: int = 50) -> DataFrame:
         raise ValueError(f"a width of at least {2 * SEED} bytes is needed")
     spark = docs.sparkSession
     short_batches(spark)
-    total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    buckets = max(8, total >> 23)  # about half a million anchors each
-    found = staged(_match(_scan(docs, width, buckets), width, buckets), "matches")
-    _let_go(spark)
-    needs = found.filter(F.col("kind") == NEED)
-    edge = staged(_compare(_contexts(docs, needs, width), width, max(8, buckets)), "edges")
-    _let_go(spark)
+    rows, total = docs.agg(F.count("*"), F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()
+    buckets = max(8, total // BUCKET)
+    frequent = frequent_anchors(docs, width, rows)
+    found = staged(_match(_scan(docs, width, buckets, frequent), width, buckets), "matches")
+    needs = found.filter(F.col("kind").isin(NEED, WIDE))
+    if len(frequent):
+        contexts = staged(_contexts(docs, needs, width), "contexts")
+        edge = _compare(contexts.filter("NOT wide"), width, buckets).unionByName(_compare_wide(contexts.filter("wide"), width, buckets))
+    else:
+        contexts, edge = None, _compare(_contexts(docs, needs, width), width, buckets)
     both = found.filter(F.col("kind") == SPAN).unionByName(edge)
     per_row = both.groupBy(F.col("doc").alias("span_doc"), F.col("row").alias("span_row")).agg(F.collect_list(F.struct("a", "b")).alias("s"))
-    return per_row.select("span_doc", "span_row", F.col("s.a").alias("starts"), F.col("s.b").alias("ends"))
-
-
-def _let_go(spark) -> None:
-    """Let Spark delete the shuffle files of frames that nothing refers to, which it does in the background."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
-    time.sleep(1)
+    out = staged(per_row.select("span_doc", "span_row", F.col("s.a").alias("starts"), F.col("s.b").alias("ends")), "spans")
+    dropped(found, contexts)
+    return out
 
 
 def _compressed(docs: DataFrame) -> DataFrame:
@@ -441,16 +496,14 @@ def _compressed(docs: DataFrame) -> DataFrame:
     return docs.mapInArrow(lambda batches: tidied(run(batches)), schema)
 
 
-HASH = "__text_hash_"  # begins the names of columns that live beside those of the input
-
-
 def _with_spans(docs: DataFrame, width: int) -> DataFrame:
     """``docs`` (with doc_id and text) and the spans of each row; rows without a doc_id are judged by no one and judge no one."""
     known = docs_of(docs).filter("doc_id IS NOT NULL").select("doc_id", F.xxhash64("text").alias("row"), "text")
-    s = spans(known, width)
-    own = _compressed(docs.withColumn(HASH, F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit("")))))
-    s = s.select(F.col("span_doc").alias(HASH + "d"), F.col("span_row").alias(HASH + "r"), F.col("starts").alias(HASH + "s"), F.col("ends").alias(HASH + "e"))
-    return own.join(s, (own["doc_id"].cast("long") == s[HASH + "d"]) & (own[HASH] == s[HASH + "r"]), "left").drop(HASH, HASH + "d", HASH + "r")
+    s, own = spans(known, width), free_name(docs, "__text_hash")
+    d, r, a, z = (f"{own}_{x}" for x in "drsz")
+    packed = _compressed(docs.withColumn(own, F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit("")))))
+    s = s.select(F.col("span_doc").alias(d), F.col("span_row").alias(r), F.col("starts").alias(a), F.col("ends").alias(z))
+    return packed.join(s, (packed["doc_id"].cast("long") == s[d]) & (packed[own] == s[r]), "left").drop(own, d, r)
 
 
 def _kept(raw: bytes, starts, ends) -> tuple[list[bytes], int]:

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import docs_of, dropped, map_rows, staged
+from .common import docs_of, dropped, free_name, map_rows, staged
 from .graph import components
 
 BITS = 64
@@ -90,9 +90,9 @@ def one_of_each(docs: DataFrame, radius: int = 2) -> DataFrame:
     first = near_duplicates(docs, radius).filter("doc_id = component_id").groupBy("doc_id").agg(F.min("row").alias("_row"))
     keep = first.select(F.col("doc_id").alias("_kept"), "_row")
     row = F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit("")))
-    own = docs.filter("doc_id IS NOT NULL").withColumn("__text_hash_", row)
-    own = own.join(keep, (own["doc_id"] == keep["_kept"]) & (own["__text_hash_"] == keep["_row"]), "left_semi")
-    return own.dropDuplicates(["doc_id", "__text_hash_"]).drop("__text_hash_").unionByName(docs.filter("doc_id IS NULL"))
+    own = docs.filter("doc_id IS NOT NULL").withColumn(name := free_name(docs, "__text_hash"), row)
+    own = own.join(keep, (own["doc_id"] == keep["_kept"]) & (own[name] == keep["_row"]), "left_semi")
+    return own.dropDuplicates(["doc_id", name]).drop(name).unionByName(docs.filter("doc_id IS NULL"))
 
 
 def op8_query(spark, sf_dir: str) -> DataFrame:

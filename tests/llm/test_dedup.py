@@ -50,6 +50,46 @@ def test_repeats_equal_brute_force(spark, docs, odd_docs):
         assert sorted(map(tuple, er.removal_digests(df).collect())) == removed([tuple(r) for r in df.collect()])
 
 
+@pytest.mark.parametrize(("many", "bucket"), [(32, 1 << 23), (1 << 60, 1 << 23), (32, 1 << 13), (1 << 60, 1 << 13)])
+def test_frequent_passages_equal_brute_force(spark, monkeypatch, many, bucket):
+    """A passage in thousands of different surroundings, with and without the way for frequent anchors, in few and many buckets."""
+    rnd = random.Random(9)
+    letters = "abcdefgh é"
+    some = lambda n: "".join(rnd.choice(letters) for _ in range(n))
+    passage, left = some(110), [some(25) for _ in range(40)]
+    rows = []
+    for i in range(4000):
+        a = rnd.choice(left) if i % 3 else some(rnd.randrange(40))  # some surroundings are shared as well
+        rows.append((rnd.randrange(3500), a + passage[rnd.randrange(3) * (i % 5 == 0) :] + some(rnd.randrange(40))))
+    rows += [(9000 + i, some(rnd.randrange(200))) for i in range(200)]
+    monkeypatch.setattr(er, "MANY", many)
+    monkeypatch.setattr(er, "BUCKET", bucket)
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(6)
+    if many == 32:
+        known = df.select("doc_id", F.xxhash64("text").alias("row"), "text")
+        assert len(er.frequent_anchors(known, 50, len(rows))) > 1
+    got = sorted(map(tuple, er.removal_digests(df).collect()))
+    assert got == removed([tuple(r) for r in df.collect()])
+
+
+def test_packs_keep_whole_hashes():
+    """Strings that differ in any bit of either hash stay different, and only the same bits are covered."""
+    n = 130
+    cols = {"doc": np.arange(n), "row": np.arange(n) + 5, "pos": np.arange(n), "lo": np.full(n, 3), "hi": np.full(n, 9), "key": np.zeros(n, np.uint64), "same": np.zeros(n, np.uint64)}
+    cols["key"][:64], cols["same"][64:128] = 1 << np.arange(64, dtype=np.uint64), 1 << np.arange(64, dtype=np.uint64)
+    back = er._unpack(er._pack(cols))
+    assert all((back[k] == cols[k]).all() for k in cols)
+    c, covered = er._covered(back)
+    assert c["doc"][covered].tolist() == [129]
+
+
+def test_columns_named_like_helpers_stay(spark, docs):
+    df = docs.limit(50).selectExpr("doc_id", "text", "n_chars", "1 AS __text_hash", "'a' AS __text_hash_", "2 AS __text_hash_d", "3 AS _row", "4 AS _kept")
+    df = df.unionByName(df)
+    for kept in (er.without_repeats(df), sh.one_of_each(df), nc.without_near_copies(df)):
+        assert kept.columns == df.columns and {tuple(r)[3:] for r in kept.collect()} == {(1, "a", 2, 3, 4)}
+
+
 def test_repeats_on_odd_tables(odd_docs, no_docs):
     got = er.removal_digests(odd_docs).collect()
     assert len(got) == 12 and not any(r.n_removed for r in got if r.doc_id in (None, 1, 2))
