@@ -4,7 +4,9 @@ from __future__ import annotations
 
 import tempfile
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
+
+LOCAL_ROWS = 1_000_000  # rows of two or three numbers up to which a table may pass through the driver
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> str:
@@ -20,3 +22,11 @@ def ensure_checkpoint_dir(spark: SparkSession) -> str:
     folder = "file://" + tempfile.mkdtemp(prefix="checkpoints-")
     sc.setCheckpointDir(folder)
     return folder
+
+
+def hold(df: DataFrame, rows: int) -> DataFrame:
+    """Cut the plan behind a table of a known size: as local rows while it is small, else by a reliable checkpoint."""
+    if rows <= LOCAL_ROWS:
+        return df.sparkSession.createDataFrame(df.toArrow())
+    ensure_checkpoint_dir(df.sparkSession)
+    return df.checkpoint()

@@ -69,9 +69,13 @@ def khatri_rao(slow: DataFrame, fast: DataFrame, n_fast: int, rows: tuple[int, i
 
 
 def bool_matmul(m: DataFrame, n: DataFrame) -> DataFrame:
-    """(i, col) with a one where the mask of row i meets the mask of column ``col``: the OR over the shared index."""
+    """(i, col) with a one where the mask of row i meets the mask of column ``col``: the OR over the shared index.
+
+    Only different masks (at most 2^rank a side) are held against each other; rows and columns then come by equality of masks.
+    """
     a, b = m.select(F.col("idx").alias("i"), F.col("mask").alias("ma")), n.select(F.col("row").alias("col"), F.col("mask").alias("mb"))
-    return a.crossJoin(b).filter(meet(F.col("ma"), F.col("mb")) != 0).select("i", "col")
+    kinds = a.select("ma").distinct().crossJoin(b.select("mb").distinct()).filter(meet(F.col("ma"), F.col("mb")) != 0)
+    return a.join(kinds, "ma").join(b, "mb").select("i", "col")
 
 
 def transpose(coo: DataFrame) -> DataFrame:

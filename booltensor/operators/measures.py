@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.bits import meet
+from .lattice import DENSE_RANK, common_masks, dense, subset_sums
 from .tensor import MODES, BinaryTensor
 
 #: Rows up to which a factor or dictionary (16 bytes a row, 64 MB) is broadcast; larger ones are joined by shuffle.
@@ -24,13 +26,33 @@ def mask_hist(m: DataFrame) -> DataFrame:
 
 
 def global_hist(f: DataFrame, s: DataFrame) -> DataFrame:
-    """(g, cells): how many index pairs of two factors have each common mask; from the pairs of different masks, not of rows."""
+    """(g, cells): how many index pairs of two factors have each common mask; from the pairs of different masks, not of rows.
+
+    The distributed form, for masks too many to gather; engines take lattice.common_masks while they are few.
+    """
     a, b = mask_hist(f).select(F.col("mask").alias("ma"), F.col("n").alias("na")), mask_hist(s)
     return a.crossJoin(b).groupBy(meet(F.col("ma"), F.col("mask")).alias("g")).agg(F.sum(F.col("na") * F.col("n")).alias("cells"))
 
 
-def covered_cells(a: DataFrame, b: DataFrame, c: DataFrame) -> DataFrame:
-    """One row: recon, the number of ones of the reconstruction."""
+def covered_cells(a: DataFrame, b: DataFrame, c: DataFrame, most_masks: int = 1 << 20) -> DataFrame:
+    """One row: recon, the number of ones of the reconstruction.
+
+    While each factor has few different masks (at most ``most_masks``, and 2^rank in any case), their histograms are
+    gathered; common masks come from an AND-convolution and the cells that a mask covers from subset sums. Otherwise
+    pairs of different masks are counted in Spark.
+    """
+    sides = [mask_hist(m).limit(most_masks + 1).toArrow() for m in (a, b, c)]  # 16 bytes a mask
+    sides = [(h.column("mask").to_numpy().astype(np.int64), h.column("n").to_numpy().astype(np.int64)) for h in sides]
+    rank = max((int(m.max()).bit_length() for m, _ in sides if len(m)), default=0)
+    few = all(len(m) <= most_masks for m, _ in sides)
+    if few and (rank <= DENSE_RANK or len(sides[1][0]) * len(sides[2][0]) <= most_masks):
+        g, cells = common_masks(sides[1], sides[2], max(rank, 1))
+        if rank <= DENSE_RANK:
+            inside, full = subset_sums(dense(g, cells, max(rank, 1))), (1 << max(rank, 1)) - 1
+            recon = sum(int(n) * (int(cells.sum()) - int(inside[full & ~int(m)])) for m, n in zip(*sides[0], strict=True))
+        else:
+            recon = sum(int(n) * int(cells[(g & m) != 0].sum()) for m, n in zip(*sides[0], strict=True))
+        return a.sparkSession.range(1).select(F.lit(recon).cast("long").alias("recon"))
     h = global_hist(b, c)
     both = mask_hist(a).crossJoin(h).filter(meet(F.col("mask"), F.col("g")) != 0)
     return both.agg(F.coalesce(F.sum(F.col("n") * F.col("cells")), F.lit(0)).cast("long").alias("recon"))

@@ -50,6 +50,16 @@ def partition_unfolded(t: BinaryTensor, mode: int, n: int) -> DataFrame:
     return d.repartition(n, "pid").sortWithinPartitions("pid", "q", "row")
 
 
+def engine_layout(t: BinaryTensor, mode: int, n: int) -> DataFrame:
+    """partition_unfolded with a first row of nulls in each range, since ranges without ones count too: what the cached engine reads for every bit. Persist it, and the ones are moved once."""
+    row, slow, fast = role_columns(mode)
+    dims = dict(zip("ijk", t.dims, strict=True))
+    col = F.col(slow) * F.lit(dims[fast]).cast("long") + F.col(fast)
+    d = t.df.select(partition_of(col, dims[slow] * dims[fast], n).alias("pid"), F.col(slow).alias("q"), F.col(fast).alias("p"), F.col(row).alias("row"))
+    every = t.df.sparkSession.range(n).select(F.col("id").cast("int").alias("pid"), *(F.lit(None).cast("long").alias(x) for x in ("q", "p", "row")))
+    return d.unionByName(every).repartition(n, "pid").sortWithinPartitions("pid", F.asc_nulls_first("q"), "row")
+
+
 def partition_load(t: BinaryTensor, mode: int, n: int) -> DataFrame:
     """(pid, ones, rows) of each range with ones."""
     row, slow, fast = role_columns(mode)

@@ -13,6 +13,8 @@ from pyspark.sql import functions as F
 from ..functions.session import ensure_checkpoint_dir
 
 MODES = ("i", "j", "k")
+WINDOW_ROWS = 4_000_000  # labels that one task may sort
+BROADCAST_LABELS = 100_000  # labels of a dictionary that is broadcast
 
 
 @dataclass(frozen=True)
@@ -60,14 +62,27 @@ def encode_mode_ranged(df: DataFrame, col: str) -> DataFrame:
     return part.withColumn("nth", nth).join(F.broadcast(before), "p").select("label", (F.col("nth") - 1 + F.col("shift")).cast("long").alias("idx"))
 
 
-def from_facts(facts: DataFrame, cols: Sequence[str], dicts: Sequence[DataFrame] | None = None, encode=encode_mode) -> tuple[BinaryTensor, list[DataFrame]]:
-    """(tensor, dictionaries) of the distinct combinations of three columns; facts with a null among them are left out."""
+def encode_sized(df: DataFrame, col: str) -> tuple[DataFrame, int]:
+    """(dictionary, size): encode_mode while the labels are few enough for one task (WINDOW_ROWS), else encode_mode_ranged; the numbers are the same."""
+    n = df.select(col).dropna().distinct().count()
+    return (encode_mode if n <= WINDOW_ROWS else encode_mode_ranged)(df, col), n
+
+
+def from_facts(facts: DataFrame, cols: Sequence[str], dicts: Sequence[DataFrame] | None = None, encode=None) -> tuple[BinaryTensor, list[DataFrame]]:
+    """(tensor, dictionaries) of the distinct combinations of three columns; facts with a null among them are left out.
+
+    Sizes are those of the dictionaries. encode: a function of (facts, column) to use in place of encode_sized.
+    """
     rows = facts.select(*(F.col(c).alias(f"_{m}") for c, m in zip(cols, MODES, strict=True))).dropna().distinct()
-    dicts = list(dicts) if dicts else [encode(rows, f"_{m}") for m in MODES]
-    for m, d in zip(MODES, dicts, strict=True):
-        rows = rows.join(d.select(F.col("label").alias(f"_{m}"), F.col("idx").alias(m)), f"_{m}")
-    dims = tuple(int(d.agg(F.coalesce(F.max("idx") + 1, F.lit(0))).first()[0]) for d in dicts)
-    return BinaryTensor(rows.select(*MODES), dims), dicts
+    if dicts or encode:
+        dicts = list(dicts) if dicts else [encode(rows, f"_{m}") for m in MODES]
+        dims = tuple(int(d.agg(F.coalesce(F.max("idx") + 1, F.lit(0))).first()[0]) for d in dicts)
+    else:
+        dicts, dims = zip(*(encode_sized(rows, f"_{m}") for m in MODES), strict=True)
+    for m, d, n in zip(MODES, dicts, dims, strict=True):
+        labels = d.select(F.col("label").alias(f"_{m}"), F.col("idx").alias(m))
+        rows = rows.join(F.broadcast(labels) if n <= BROADCAST_LABELS else labels, f"_{m}")
+    return BinaryTensor(rows.select(*MODES), dims), list(dicts)
 
 
 def stats(t: BinaryTensor) -> DataFrame:

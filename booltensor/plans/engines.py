@@ -16,9 +16,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.bits import bit, meet, with_bit, without_bit
+from ..functions.session import LOCAL_ROWS, hold
 from ..operators.algebra import khatri_rao
-from ..operators.measures import attach, global_hist
-from ..operators.partition import partition_unfolded
+from ..operators.lattice import DENSE_RANK, common_masks, dense, subset_sums
+from ..operators.measures import attach, global_hist, mask_hist
+from ..operators.partition import engine_layout
 from ..operators.rowcache import RowSums
 from ..operators.tensor import BinaryTensor, role_columns
 
@@ -66,17 +68,25 @@ def update_naive(t: BinaryTensor, mode: int, masks: DataFrame, slow: DataFrame,
         m = now.select(F.col("idx").alias("row"), without_bit(F.col("mask"), c).alias("a0"), with_bit(F.col("mask"), c).alias("a1"))
         grid = m.crossJoin(kr.select(F.col("row").alias("col"), F.col("mask").alias("g"))).join(x, ["row", "col"], "left")
         miss = lambda a: ((meet(F.col(a), F.col("g")) != 0).cast("int") != F.coalesce("x", F.lit(0))).cast("long")
-        errors = grid.groupBy("row").agg(F.sum(miss("a0")).alias("e0"), F.sum(miss("a1")).alias("e1"))
-        now = apply_column(now, errors, c, tie)
+        errors = hold(grid.groupBy("row").agg(F.sum(miss("a0")).alias("e0"), F.sum(miss("a1")).alias("e1")), d[row])  # else each bit would double the plan
+        now = hold(apply_column(now, errors, c, tie), d[row])
     return now.join(errors.withColumnRenamed("row", "idx"), "idx").select("idx", "mask", F.when(bit("mask", rank - 1) == 1, F.col("e1")).otherwise(F.col("e0")).alias("err"))
 
 
 class Greedy:
-    """Decides rows from their histograms; keeps how many cells each mask covers."""
+    """Decides rows from their histograms; knows how many cells each mask covers.
+
+    Up to DENSE_RANK components that is read off one array of subset sums: a mask covers all cells but those whose common
+    mask lies in its complement. Beyond, masks are summed up one by one, and the last ones kept.
+    """
 
     def __init__(self, g: np.ndarray, cells: np.ndarray, rank: int, tie: str):
         self.g, self.cells, self.rank, self.tie = g, cells, rank, tie
-        self.cover = functools.lru_cache(200_000)(lambda a: int(self.cells[(self.g & a) != 0].sum()))
+        if rank <= DENSE_RANK and len(g) > 64:
+            inside, total, full = subset_sums(dense(g, cells, rank)), int(cells.sum()), (1 << rank) - 1
+            self.cover = lambda a: total - int(inside[full & ~a])
+        else:
+            self.cover = functools.lru_cache(200_000)(lambda a: int(self.cells[(self.g & a) != 0].sum()))
 
     def decide(self, a: int, g: np.ndarray, n: np.ndarray) -> tuple[int, int]:
         for c in range(self.rank):
@@ -88,23 +98,40 @@ class Greedy:
         return a, int(n.sum()) + self.cover(a) - 2 * int(n[(g & a) != 0].sum())
 
 
+def common_cells(slow: DataFrame, fast: DataFrame, rank: int, most_masks: int) -> tuple[np.ndarray, np.ndarray] | None:
+    """(g, cells) of all index pairs of two factors, from their histograms of masks; None if more than ``most_masks`` would have to pass through the driver."""
+    sides = []
+    for f in (slow, fast):
+        h = mask_hist(f).limit(most_masks + 1).toArrow()  # one more than may be: then they are too many
+        if h.num_rows > most_masks:
+            return None
+        sides.append((h.column("mask").to_numpy().astype(np.int64), h.column("n").to_numpy().astype(np.int64)))
+    if rank > DENSE_RANK and len(sides[0][0]) * len(sides[1][0]) > most_masks:
+        return None
+    return common_masks(*sides, rank)
+
+
 def update_histogram(t: BinaryTensor, mode: int, masks: DataFrame, slow: DataFrame, fast: DataFrame, rank: int, tie: str = "zero", most_masks: int = 1 << 22) -> DataFrame:
     """(idx, mask, err) in one job: ones joined with two factors, counted by (row, common mask), each row decided by itself.
 
     Shipped to the tasks is the histogram of common masks, at most 2^rank rows and at most one for each pair of different
-    masks; beyond ``most_masks`` of them the bits are decided one by one by column_errors, which ships nothing.
+    masks; beyond ``most_masks`` of them the bits are decided one by one by column_errors, which ships nothing, and
+    whose result is held after each bit.
     """
     if rank > 62:
         raise ValueError("row masks hold up to 62 components")
-    hist, cells = row_hist(t, mode, slow, fast), global_hist(slow, fast)
-    if (1 << rank) > most_masks and cells.count() > most_masks:
-        now, errors = masks, None
+    hist = row_hist(t, mode, slow, fast)
+    cells = common_cells(slow, fast, rank, most_masks)
+    if cells is None:
+        n, every, now, errors = _dims(t)[role_columns(mode)[0]], global_hist(slow, fast).persist(), masks, None
+        hist = hist.persist()
         for c in range(rank):
-            errors = column_errors(hist, cells, now, c)
-            now = apply_column(now, errors, c, tie)
+            errors = hold(column_errors(hist, every, now, c), n)
+            now = hold(apply_column(now, errors, c, tie), n)
+        hist.unpersist()
+        every.unpersist()
         return now.join(errors.withColumnRenamed("row", "idx"), "idx").select("idx", "mask", F.when(bit("mask", rank - 1) == 1, F.col("e1")).otherwise(F.col("e0")).alias("err"))
-    got = cells.toArrow()
-    greedy = (got.column("g").to_numpy().astype(np.int64), got.column("cells").to_numpy().astype(np.int64), rank, tie)
+    greedy = (*cells, rank, tie)
     lists = hist.groupBy("row").agg(F.collect_list(F.struct("g", "cnt")).alias("h")).select(F.col("row").alias("idx"), F.col("h.g").alias("g"), F.col("h.cnt").alias("n"))
     rows = masks.join(lists, "idx", "left").select("idx", "mask", "g", "n")
 
@@ -134,49 +161,78 @@ def update_cached(t: BinaryTensor, mode: int, masks: DataFrame, slow: DataFrame,
     """(idx, mask, err) over column ranges with tables of OR-sums.
 
     Each range cuts its columns into blocks of one copy, looks the sums of all rows' keys up, and adds up differing cells
-    for both values of the bit; per bit one job and two numbers a row and range come back, as the method has it.
-    The factors must fit the driver. unfolded: partition_unfolded of the mode, persisted by the caller.
+    for both values of the bit; per bit one job, and two numbers a row and range come back, as the method has it, for rows
+    that differ anywhere. The ones are moved once, into a layout that all bits read. The factors pass through the driver:
+    modes of more than LOCAL_ROWS indices are refused. unfolded: engine_layout of the mode, persisted by the caller.
     """
     row, s, f = role_columns(mode)
     d = _dims(t)
     n_rows, n_slow, n_fast = d[row], d[s], d[f]
+    if max(n_rows, n_slow, n_fast) > LOCAL_ROWS:
+        raise ValueError(f"the cached engine gathers factors on the driver; a mode of {max(n_rows, n_slow, n_fast)} is too large, use histogram")
     spark = t.df.sparkSession
-    layout = partition_unfolded(t, mode, parts) if unfolded is None else unfolded
+    layout = engine_layout(t, mode, parts).persist() if unfolded is None else unfolded
     a, ms, mf = dense_masks(masks, n_rows), dense_masks(slow, n_slow), dense_masks(fast, n_fast).tobytes()
     width, extra = divmod(n_slow * n_fast, parts)
     edges = [p * width + min(p, extra) for p in range(parts + 1)]
-    every = spark.range(parts).select(F.col("id").cast("int").alias("pid"), *(F.lit(None).cast("long").alias(x) for x in ("q", "p", "row")))
-    work = layout.unionByName(every).repartition(parts, "pid")  # ranges without ones count too
     errors = np.zeros((2, n_rows), np.int64)
     for c in range(rank):
         low, high = a & ~(1 << c), a | (1 << c)
 
         def run(batches, low=low, high=high):
-            table = _tables(mf, rank, bits)
-            got = [np.stack([x.column(k).to_numpy(zero_copy_only=False).astype(float) for k in range(4)], 1) for x in batches]
-            ones = np.concatenate(got) if got else np.zeros((0, 4))
-            for pid in np.unique(ones[:, 0]).astype(int).tolist():
-                mine = ones[(ones[:, 0] == pid) & ~np.isnan(ones[:, 3])].astype(np.int64)
-                e = np.zeros((2, n_rows), np.int64)
-                lo, hi = edges[pid], edges[pid + 1]
-                for q in range(lo // n_fast, -(-hi // n_fast)):
-                    s_lo, s_hi = max(lo - q * n_fast, 0), min(hi - q * n_fast, n_fast)
-                    own = mine[mine[:, 1] == q]
-                    e += np.bincount(own[:, 3], minlength=n_rows)
-                    for v, x in enumerate((low, high)):
-                        keys, inv = np.unique(x & ms[q], return_inverse=True)
-                        sums = table.sums(keys, s_lo, s_hi)
-                        e[v] += sums.sum(axis=1, dtype=np.int64)[inv]
-                        np.subtract.at(e[v], own[:, 3], 2 * sums[inv[own[:, 3]], own[:, 2] - s_lo].astype(np.int64))
-                yield pa.RecordBatch.from_arrays([pa.array(np.arange(n_rows)), pa.array(e[0]), pa.array(e[1])], names=["row", "e0", "e1"])
-
-        total = work.select("pid", "q", "p", "row").mapInArrow(run, "row long,e0 long,e1 long").groupBy("row").agg(F.sum("e0").alias("e0"), F.sum("e1").alias("e1")).toArrow()
+            table, now, e = _tables(mf, rank, bits), None, None
+            for b in batches:
+                pids, q = b.column(0).to_numpy(), b.column(1).fill_null(-1).to_numpy()
+                for at in np.split(np.arange(len(pids)), np.flatnonzero((np.diff(pids) != 0) | (np.diff(q) != 0)) + 1):
+                    if not len(at):
+                        continue
+                    pid, copy = int(pids[at[0]]), int(q[at[0]])
+                    if pid != now:  # a range begins, with its row of nulls
+                        if e is not None:
+                            yield _touched(e)
+                        now, e = pid, _covered_cells(table, low, high, ms, n_fast, edges[pid], edges[pid + 1])
+                    if copy >= 0:
+                        _compare_ones(e, table, low, high, ms[copy], b.column(3).take(at).to_numpy(), b.column(2).take(at).to_numpy())
+            if e is not None:
+                yield _touched(e)
+
+        total = layout.select("pid", "q", "p", "row").mapInArrow(run, "row long,e0 long,e1 long").groupBy("row").agg(F.sum("e0").alias("e0"), F.sum("e1").alias("e1")).toArrow()
         at = total.column("row").to_numpy()
+        errors[:] = 0
         errors[0, at], errors[1, at] = total.column("e0").to_numpy(), total.column("e1").to_numpy()
         up = errors[1] < errors[0]
         a = np.where((errors[1] == errors[0]) & (a == high), high, np.where(up, high, low)) if tie == "keep" else np.where(up, high, low)
+    if unfolded is None:
+        layout.unpersist()
     err = np.where(a >> (rank - 1) & 1, errors[1], errors[0])
     return spark.createDataFrame(pa.table({"idx": np.arange(n_rows), "mask": a, "err": err}))
 
 
+def _covered_cells(table: RowSums, low: np.ndarray, high: np.ndarray, ms: np.ndarray, n_fast: int, lo: int, hi: int) -> np.ndarray:
+    """Cells of columns ``lo`` below ``hi`` that each row covers, for both values of the bit, block by block."""
+    e = np.zeros((2, len(low)), np.int64)
+    for q in range(lo // n_fast, -(-hi // n_fast)):
+        s_lo, s_hi = max(lo - q * n_fast, 0), min(hi - q * n_fast, n_fast)
+        for v, x in enumerate((low, high)):
+            keys, inv = np.unique(x & ms[q], return_inverse=True)
+            e[v] += table.sums(keys, s_lo, s_hi).sum(axis=1, dtype=np.int64)[inv]
+    return e
+
+
+def _compare_ones(e: np.ndarray, table: RowSums, low: np.ndarray, high: np.ndarray, copy: int, row: np.ndarray, place: np.ndarray) -> None:
+    """Add ones of one copy to the differing cells: those that are covered were counted as zeros."""
+    first = int(place.min())
+    np.add.at(e[0], row, 1)
+    np.add.at(e[1], row, 1)
+    for v, x in enumerate((low, high)):
+        keys, inv = np.unique(x[row] & copy, return_inverse=True)
+        sums = table.sums(keys, first, int(place.max()) + 1)
+        np.subtract.at(e[v], row, 2 * sums[inv, place - first].astype(np.int64))
+
+
+def _touched(e: np.ndarray) -> pa.RecordBatch:
+    at = np.flatnonzero(e.any(axis=0))
+    return pa.RecordBatch.from_arrays([pa.array(at), pa.array(e[0, at]), pa.array(e[1, at])], names=["row", "e0", "e1"])
+
+
 ENGINES = {"naive": update_naive, "cached": update_cached, "histogram": update_histogram}

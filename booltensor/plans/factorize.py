@@ -7,9 +7,9 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.session import ensure_checkpoint_dir
-from ..operators.measures import BROADCAST_ROWS, reconstruction_error
-from ..operators.partition import partition_unfolded
+from ..functions.session import hold
+from ..operators.measures import reconstruction_error
+from ..operators.partition import engine_layout
 from ..operators.starts import empty_components, init_bernoulli, init_fibers
 from ..operators.tensor import BinaryTensor
 from .engines import ENGINES
@@ -26,14 +26,6 @@ class FactorResult:
     start_errors: list[int] = field(default_factory=list)
 
 
-def hold(df: DataFrame, rows: int) -> DataFrame:
-    """Cut the plan behind a factor: as local rows while the mode is small, else by a reliable checkpoint."""
-    if rows <= BROADCAST_ROWS // 4:
-        return df.sparkSession.createDataFrame(df.toArrow())
-    ensure_checkpoint_dir(df.sparkSession)
-    return df.checkpoint()
-
-
 def update_factor(t: BinaryTensor, mode: int, factors, rank: int, engine: str = "histogram", **options) -> DataFrame:
     """(idx, mask, err) of the factor of ``mode`` against the two others."""
     slow, fast = MODE_ROLES[mode]
@@ -78,7 +70,7 @@ def factorize(t: BinaryTensor, rank: int, max_iter: int = 10, n_starts: int = 1,
         parts = n_parts or t.df.sparkSession.sparkContext.defaultParallelism
         options |= {"parts": parts, "bits": cache_bits}
         if persist:
-            layouts = {m: partition_unfolded(t, m, parts).persist() for m in (1, 2, 3)}
+            layouts = {m: engine_layout(t, m, parts).persist() for m in (1, 2, 3)}
     own = BinaryTensor(t.df.persist(), t.dims) if persist else t
     try:
         best, error, starts = None, None, []

@@ -12,10 +12,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.bits import meet
+from ..functions.session import hold
 from ..operators.measures import attach, mask_hist
 from ..operators.tensor import BinaryTensor
 from .engines import Greedy
-from .factorize import hold
 
 
 def common_hist(factors: Sequence[DataFrame]) -> DataFrame:

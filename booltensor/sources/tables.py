@@ -68,7 +68,7 @@ def _suppliers(s, d):
 def _bench(s, d, n: int = 8):
     """Documents and benchmark items that share ``n`` words in a row, with the document's quality label (-1: none)."""
     grams = lambda t, key: t.select(key, F.split("text", "[ \t\n\r]+").alias("w")).select(key, F.explode(F.expr(f"transform(sequence(0, greatest(size(w) - {n}, 0)), x -> array_join(slice(w, x + 1, {n}), ' '))")).alias("g")).distinct()
-    hits = grams(load(s, d, "documents"), "doc_id").join(F.broadcast(grams(load(s, d, "benchmark"), "item_id")), "g").select("doc_id", "item_id").distinct()
+    hits = grams(load(s, d, "documents"), "doc_id").join(grams(load(s, d, "benchmark"), "item_id"), "g").select("doc_id", "item_id").distinct()
     return hits.join(load(s, d, "labels").select("doc_id", "quality"), "doc_id", "left").withColumn("quality", F.coalesce("quality", F.lit(-1)))
 
 

@@ -351,3 +351,55 @@ def test_truth_error(spark):
     truth = sy.planted_tensor(spark, (10, 10, 10), 2, 0.4)
     f = sy.planted_factors(spark, (10, 10, 10), 2, 0.4)
     assert me.truth_error(truth, *f) == 0 and me.reconstruction_error(sy.noisy(truth, 0.1, 0.1), *f) > 0
+
+
+@pytest.mark.parametrize("rank", [1, 4, 9])
+def test_lattice_sums_equal_pairs(rank):
+    from booltensor.operators import lattice as la
+
+    rng = np.random.default_rng(rank)
+    a, b = ((rng.integers(0, 1 << rank, 60), rng.integers(1, 9, 60)) for _ in range(2))
+    want = {}
+    for m, n in zip(*a):
+        for p, q in zip(*b):
+            want[int(m & p)] = want.get(int(m & p), 0) + int(n * q)
+    for most in (1 << 20, 0):
+        g, cells = la.common_masks(a, b, rank, most)
+        assert {int(x): int(c) for x, c in zip(g, cells) if c} == want
+    x = la.dense(*a, rank)
+    every = range(1 << rank)
+    assert la.subset_sums(x).tolist() == [sum(int(x[k]) for k in every if k & m == k) for m in every]
+    assert la.superset_sums(x).tolist() == [sum(int(x[k]) for k in every if k & m == m) for m in every]
+
+
+def test_large_ranks_without_gathered_histograms(spark):
+    """The bit-by-bit way ends at any rank and gives what the other engines give."""
+    from booltensor.plans.engines import update_cached, update_histogram, update_naive
+
+    t = sy.random_tensor(spark, (9, 8, 7), 0.2, 3)
+    rank = 30
+    f = [sts.init_bernoulli(spark, n, rank, 0.15, 5, 0, m) for m, n in enumerate(t.dims, 1)]
+    outs = [update_histogram(t, 1, f[0], f[2], f[1], rank, most_masks=1), update_histogram(t, 1, f[0], f[2], f[1], rank), update_naive(t, 1, f[0], f[2], f[1], rank), update_cached(t, 1, f[0], f[2], f[1], rank)]
+    rows = [sorted((r.idx, r.mask, r.err) for r in o.collect()) for o in outs]
+    assert rows[0] == rows[1] == rows[2] == rows[3] and len(rows[0]) == 9
+
+
+def test_cached_engine_moves_the_ones_once(spark):
+    """What each bit reads is the persisted layout itself, without an exchange of ones."""
+    from booltensor.operators.partition import engine_layout
+
+    t = sy.random_tensor(spark, (12, 10, 8), 0.2, 3)
+    layout = engine_layout(t, 1, 4).persist()
+    assert layout.count() == t.df.count() + 4
+    plan = layout.select("pid", "q", "p", "row")._jdf.queryExecution().executedPlan().toString()
+    above = plan.split("InMemoryRelation")[0]
+    assert "InMemoryTableScan" in above and "Exchange" not in above
+    layout.unpersist()
+
+
+def test_first_rows_of_ranges(spark):
+    df = spark.range(5000).selectExpr("id", "pmod(hash(id), 1000) AS h")
+    for n in (0, 1, 777, 4999, 5000, 9000):
+        want = [r.id for r in df.orderBy("h", "id").limit(n).collect()]
+        assert sorted(want) == sorted(r.id for r in sy.first_rows(df, F.col("h"), 1000, ["id"], n, most=-1).collect())
+    assert sorted(tuple(r) for r in sy.random_tensor(spark, (9, 9, 9), 0.1).df.collect()) == sorted(tuple(r) for r in sy.first_rows(sy.random_tensor(spark, (9, 9, 9), 0.1).df, F.col("i"), 9, ["j", "k"], 73, most=-1).collect())
