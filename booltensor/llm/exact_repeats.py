@@ -32,7 +32,7 @@ SORTED = 1 << 18  # bytes of text put in suffix order at once, at about 150 byte
 HELD = 1_000_000  # anchors (38 bytes each) that a task holds before it packs them
 BUCKET = 1 << 23  # bytes of text whose anchors make a bucket, about half a million of them
 MOST_PARTS = 1 << 15  # tasks of a step at most; each takes its buckets one by one
-SAMPLE, MANY = (64, 5_000, 200_000), 32  # one document in so many, and how many of them at least and at most; different surroundings in the sample from which an anchor is frequent
+SAMPLE, MANY = (64, 5_000, 2_000_000), 256  # one document in so many, and how many of them at least and at most; different surroundings in the sample from which an anchor is frequent
 #: Columns of an anchor: its document and row, place, distances to the first and last start (see anchors), hashes of the anchor and of its strings.
 FIELDS = (("doc", np.int64), ("row", np.int64), ("pos", np.uint32), ("lo", np.uint8), ("hi", np.uint8), ("key", np.uint64), ("same", np.uint64))
 
