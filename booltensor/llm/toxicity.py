@@ -1,9 +1,10 @@
 """Toxicity by class-conditional Kneser-Ney models of words, spelled letter by letter.
 
-Each class has its own counts of the next letter after up to six letters from a word's start; what a class has not seen
-falls back to one Kneser-Ney model that both classes share, so a rare but ordinary word scores alike under both.
+Each class has its own counts of the next letter after up to six letters; what a class has not seen falls back to the
+counts of both classes together after the same letters, and these to one Kneser-Ney model of shorter grams. So a rare
+but ordinary word scores alike under both, and one seen once or twice tells little, whichever class it was seen in.
 A text's features are length-normalised differences of its two log-likelihoods, over the text and over its parts; a
-small logistic model, fitted on documents whose words the scoring models have not seen, turns them into a score.
+small logistic model turns them into a score; it is fitted on labelled documents, each under the counts of all others.
 """
 
 from __future__ import annotations
@@ -20,7 +21,9 @@ from .common import docs_of, dropped, map_filter, map_rows, staged
 WORD = re.compile(r"[^\W\d_]+")
 TOP, SHARED = 7, 5  # letters in a class gram and in the longest shared gram, the predicted one included
 DISCOUNT, LETTERS = 0.75, 256
-FEATURES = 6
+KEPT = 15.0  # counts that a class takes over from both classes together, in each context
+CLIP = 8.0  # what one word can say at most
+FEATURES = 8
 
 
 def spelled(words: list[str]) -> np.ndarray:
@@ -80,45 +83,43 @@ def fold(doc_id: Column) -> Column:
 
 
 def word_counts(labelled: DataFrame) -> DataFrame:
-    """(word, toxic_a, plain_a, toxic_b, plain_b) over labelled rows (text, half, toxic); counted in each task first."""
+    """(word, t, p): how often toxic and plain labelled rows (text, toxic) have each word; counted in each task first."""
 
     def run(batches):
         from collections import Counter
 
-        total: dict[tuple, Counter] = {}
+        total: dict[int, Counter] = {0: Counter(), 1: Counter()}
         for b in batches:
-            for text, half, toxic in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                total.setdefault((half, toxic), Counter()).update(WORD.findall(text.lower()))
+            for text, toxic in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                total[toxic].update(WORD.findall(text.lower()))
             if sum(map(len, total.values())) > 500_000:
                 yield from out(total)
-                total = {}
+                total = {0: Counter(), 1: Counter()}
         yield from out(total)
 
     def out(total):
-        for (half, toxic), c in total.items():
+        for toxic, c in total.items():
             if c:
-                at = 2 * half + 1 - toxic
-                n = np.fromiter(c.values(), np.int64, len(c))
-                cols = [pa.array(n if k == at else np.zeros(len(c), np.int64)) for k in range(4)]
-                yield pa.RecordBatch.from_arrays([pa.array(list(c)), *cols], names=["word", "ta", "pa", "tb", "pb"])
+                n, none = np.fromiter(c.values(), np.int64, len(c)), np.zeros(len(c), np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(list(c)), *map(pa.array, (n, none) if toxic else (none, n))], names=["word", "t", "p"])
 
-    counted = labelled.select("text", "half", "toxic").mapInArrow(run, "word string,ta long,pa long,tb long,pb long")
-    return counted.groupBy("word").agg(*(F.sum(c).alias(c) for c in ("ta", "pa", "tb", "pb")))
+    counted = labelled.select("text", "toxic").mapInArrow(run, "word string,t long,p long")
+    return counted.groupBy("word").agg(F.sum("t").alias("t"), F.sum("p").alias("p"))
 
 
 def _gram_tables(words: DataFrame) -> DataFrame:
-    """Rows (kind, gram, other, ta, pa, tb, pb): kind 0 class grams with their contexts and counts, kind k > 1 shared grams of k letters with their last k - 1."""
-    names = ["kind", "gram", "other", "inner", "ta", "pa", "tb", "pb"]
+    """Rows (kind, gram, other, inner, t, p): kind 0 class grams with their contexts and counts, kind k > 1 shared grams of k letters with their last k - 1 and the k - 2 before the last."""
+    names = ["kind", "gram", "other", "inner", "t", "p"]
 
     def run(batches):
         for b in batches:
-            words_, counts = b.column(0).to_pylist(), np.stack([b.column(k).to_numpy() for k in range(1, 5)], 1)
+            words_, counts = b.column(0).to_pylist(), np.stack([b.column(k).to_numpy() for k in (1, 2)], 1)
             for idx in by_area(words_):
                 s, n = spelled([words_[j] for j in idx]), counts[idx]
                 top, ctx, used, keys = grams(s)
                 w, i = np.nonzero(used)
                 g, inv = np.unique(top[w, i], return_inverse=True)
-                c = np.zeros((len(g), 4), np.int64)
+                c = np.zeros((len(g), 2), np.int64)
                 np.add.at(c, inv, n[w])
                 first = np.zeros(len(g), np.uint64)
                 first[inv] = ctx[w, i]
@@ -128,14 +129,14 @@ def _gram_tables(words: DataFrame) -> DataFrame:
                     ok[:, : k - 1] = False
                     w, i = np.nonzero(ok)
                     g, at_ = np.unique(keys[k][w, i], return_index=True)
-                    yield batch(k, g, keys[k - 1][w, i][at_], keys[k - 2][w, i - 1][at_], np.zeros((len(g), 4), np.int64))
+                    yield batch(k, g, keys[k - 1][w, i][at_], keys[k - 2][w, i - 1][at_], np.zeros((len(g), 2), np.int64))
 
     def batch(kind, g, other, inner, c):
-        cols = [pa.array(np.full(len(g), kind, np.int32)), *(pa.array(x.view(np.int64)) for x in (g, other, inner)), *(pa.array(c[:, k]) for k in range(4))]
+        cols = [pa.array(np.full(len(g), kind, np.int32)), *(pa.array(x.view(np.int64)) for x in (g, other, inner)), *(pa.array(c[:, k]) for k in range(2))]
         return pa.RecordBatch.from_arrays(cols, names=names)
 
-    rows = words.mapInArrow(run, "kind int,gram long,other long,inner long,ta long,pa long,tb long,pb long")
-    return rows.groupBy("kind", "gram").agg(F.max("other").alias("other"), F.max("inner").alias("inner"), *(F.sum(c).alias(c) for c in names[4:]))
+    rows = words.mapInArrow(run, "kind int,gram long,other long,inner long,t long,p long")
+    return rows.groupBy("kind", "gram").agg(F.max("other").alias("other"), F.max("inner").alias("inner"), F.sum("t").alias("t"), F.sum("p").alias("p"))
 
 
 class Counts:
@@ -174,11 +175,10 @@ class ClassModels:
         """words: as word_counts gives them; all counts and distinct counts are taken in Spark over the whole table, and gathered by key: they grow with the distinct grams of labelled words."""
         g = staged(_gram_tables(words), "grams")
         top = g.filter("kind = 0")
-        four = ["ta", "pa", "tb", "pb"]
-        self.gram = Counts.gathered(top, "gram", four)
-        kinds = [(F.col(c) > 0).cast("long").alias("k" + c) for c in four] + [((F.col("ta") + F.col("tb")) > 0).cast("long").alias("kt"), ((F.col("pa") + F.col("pb")) > 0).cast("long").alias("kp")]
-        cols = [*four, *("k" + c for c in four), "kt", "kp"]
-        self.context = Counts.gathered(top.select("other", *four, *kinds).groupBy("other").agg(*(F.sum(c).alias(c) for c in cols)), "other", cols)
+        self.gram = Counts.gathered(top, "gram", ["t", "p"])
+        cols = ["t", "p", "kt", "kp", "kx"]  # x: both classes together
+        kinds = [(x > 0).cast("long").alias(k) for k, x in (("kt", F.col("t")), ("kp", F.col("p")), ("kx", F.col("t") + F.col("p")))]
+        self.context = Counts.gathered(top.select("other", "t", "p", *kinds).groupBy("other").agg(*(F.sum(c).alias(c) for c in cols)), "other", cols)
         self.shared = []
         for k in range(1, SHARED + 1):  # continuations: different letters before a gram of k letters
             cont = g.filter(F.col("kind") == k + 1).groupBy("other").agg(F.max("inner").alias("inner"), F.count("*").alias("n"))
@@ -196,32 +196,43 @@ class ClassModels:
             p = np.where(at & (n > 0), (np.maximum(own["n"][a] - DISCOUNT, 0) + DISCOUNT * ctx["k"][b] * p) / np.maximum(n, 1), p)
         return np.maximum(p, 1e-12)
 
-    def whole(self) -> ClassModels:
-        """The models of all rows alone, which score once the calibration is done."""
-        out = object.__new__(ClassModels)
-        both = lambda x: {c: _narrow(x[c + "a"].astype(np.int64) + x[c + "b"]) for c in "tp"}
-        out.gram = Counts(self.gram.keys, both(self.gram))
-        out.context = Counts(self.context.keys, both(self.context) | {"k" + c: self.context["k" + c] for c in "tp"})
-        out.shared = self.shared
-        return out
-
-    def word_scores(self, words: list[str], model: str = "") -> np.ndarray:
-        """log P(word | toxic) - log P(word | plain) for each word under the model of one half ("a", "b"), or of all after whole()."""
-        out = np.zeros(len(words))
+    def cells(self, words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """For each letter of each word: the word's place, class gram, its context, and the shared probability."""
+        out = []
         for idx in by_area(words):
             s = spelled([words[j] for j in idx])
             top, ctx, used, keys = grams(s)
             w, i = np.nonzero(used)
-            a, b = self.gram.find(top[w, i]), self.context.find(ctx[w, i])
-            base, parts = self._shared(keys, w, i), []
-            for c in "tp":
-                n, total, kinds = self.gram[c + model][a], self.context[c + model][b], self.context["k" + c + model][b]
-                p = np.where(total > 0, (np.maximum(n - DISCOUNT, 0) + DISCOUNT * kinds * base) / np.maximum(total, 1), base)
-                parts.append(np.log(np.maximum(p, 1e-12)))
-            out[idx] = np.bincount(w, parts[0] - parts[1], len(idx))
-        return out
-
-    def scorer(self, model: str = "", most: int = 150_000):
+            out.append((np.array(idx)[w], top[w, i], ctx[w, i], self._shared(keys, w, i)))
+        return tuple(np.concatenate(x) for x in zip(*out, strict=True))
+
+    def word_scores(self, words: list[str], own: tuple[str, np.ndarray] | None = None) -> np.ndarray:
+        """log P(word | toxic) - log P(word | plain) for each word.
+
+        own: class and numbers of the words in a text that was counted itself; its counts are taken out first.
+        """
+        if not words:
+            return np.zeros(0)
+        w, gram, ctx, base = self.cells(words)
+        a, b = self.gram.find(gram), self.context.find(ctx)
+        n, total = ({c: x[c][at].astype(np.int64) for c in "tp"} for x, at in ((self.gram, a), (self.context, b)))
+        kinds = {c: self.context["k" + c][b].astype(np.int64) for c in "tpx"}
+        if own:
+            c, times = own
+            grams_, first, at = np.unique(gram, return_index=True, return_inverse=True)
+            ctx_, of = np.unique(ctx, return_inverse=True)
+            n[c] -= np.bincount(at, times[w])[at].astype(np.int64)
+            total[c] -= np.bincount(of, times[w])[of].astype(np.int64)
+            for k, left in ((c, n[c]), ("x", n["t"] + n["p"])):
+                kinds[k] -= np.bincount(of[first], left[first] <= 0, len(ctx_))[of].astype(np.int64)
+        n["x"], total["x"], p = n["t"] + n["p"], total["t"] + total["p"], {"": base}
+        for c, under in (("x", ""), ("t", "x"), ("p", "x")):
+            more = KEPT if under else 0.0
+            p[c] = (np.maximum(n[c] - DISCOUNT, 0) + (DISCOUNT * kinds[c] + more) * p[under]) / np.maximum(total[c] + more, 1e-9)
+            p[c] = np.maximum(np.where(total[c] > 0, p[c], p[under]), 1e-12)
+        return np.bincount(w, np.log(p["t"]) - np.log(p["p"]), len(words))
+
+    def scorer(self, most: int = 150_000):
         """A function of texts that gives their rows of features."""
         memo: dict[str, float] = {}
 
@@ -232,21 +243,29 @@ class ClassModels:
                 memo.clear()
                 new = list({w for ws in split for w in ws})
             if new:
-                memo.update(zip(new, self.word_scores(new, model).tolist(), strict=True))
+                memo.update(zip(new, self.word_scores(new).tolist(), strict=True))
             return np.array([_features(np.fromiter(map(memo.__getitem__, ws), float, len(ws))) for ws in split]).reshape(-1, FEATURES)
 
         return features
 
+    def unseen(self, text: str, toxic: int) -> np.ndarray:
+        """Features of a text that was counted, under the counts of all others."""
+        ws = WORD.findall(text.lower())
+        words, at, times = np.unique(np.array(ws, dtype=object), return_inverse=True, return_counts=True) if ws else ([], np.zeros(0, np.int64), None)
+        return _features(self.word_scores(list(words), ("t" if toxic else "p", times))[at] if ws else np.zeros(0))
+
 
 def _features(d: np.ndarray, window: int = 25) -> np.ndarray:
-    """Length-normalised differences over the text, its best window and its best word, and how many words stand out."""
+    """Length-normalised differences over the text and its best window, its three best words, and how many words stand out."""
     if not len(d):
         return np.zeros(FEATURES)
+    d = np.clip(d, -CLIP, CLIP)
     run = np.concatenate([[0.0], np.cumsum(d)])
     width = min(window, len(d))
     best = (run[width:] - run[:-width]).max() / width
-    high = d[d > 2.0]
-    return np.array([d.mean(), best, d.max(), np.log1p(len(high)), high.sum() / np.sqrt(len(d)), np.log1p(len(d))])
+    high, top = d[d > 2.0], np.zeros(3)
+    top[: min(3, len(d))] = np.sort(d)[: -4 : -1]
+    return np.array([d.mean(), best, *top, np.log1p(len(high)), high.sum() / np.sqrt(len(d)), np.log1p(len(d))])
 
 
 def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, rounds: int = 50) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -265,12 +284,12 @@ def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, rounds: int = 5
 
 
 def labelled_rows(docs: DataFrame, labels: DataFrame, most_broadcast: int = 4_000_000) -> DataFrame:
-    """(doc_id, text, half, toxic) of rows that may be learned from: labelled, and not of remainder 1. Null labels don't count; of several labels of a doc_id the largest does."""
+    """(doc_id, text, toxic) of rows that may be learned from: labelled, and not of remainder 1. Null labels don't count; of several labels of a doc_id the largest does."""
     known = labels.filter("doc_id IS NOT NULL AND toxic IS NOT NULL").groupBy(F.col("doc_id").cast("long").alias("_id")).agg(F.max("toxic").cast("int").alias("toxic"))
     known = known.filter(fold(F.col("_id")) != 1)
     known = F.broadcast(known) if labels.count() <= most_broadcast else known  # 16 bytes a row: 64 MB at most, else a shuffled join
     d = docs_of(docs)
-    return d.join(known, d["doc_id"] == known["_id"]).select("doc_id", "text", (fold(F.col("doc_id")) / 2).cast("int").alias("half"), "toxic")
+    return d.join(known, d["doc_id"] == known["_id"]).select("doc_id", "text", "toxic")
 
 
 class ToxicityModel:
@@ -283,29 +302,24 @@ class ToxicityModel:
         dropped(words)
         spark = docs.sparkSession
         shipped = spark.sparkContext.broadcast(models)
-        sample = rows.select("doc_id", "half", "toxic").orderBy(F.xxhash64("doc_id"), "toxic").limit(calibration_rows)
+        sample = rows.select("doc_id", "toxic").orderBy(F.xxhash64("doc_id"), "toxic").limit(calibration_rows)
         sample = F.broadcast(sample.select(F.col("doc_id").alias("_id")).distinct())
-        picked = rows.join(sample, rows["doc_id"] == sample["_id"], "left_semi").select("text", "half", "toxic")
+        picked = rows.join(sample, rows["doc_id"] == sample["_id"], "left_semi").select("text", "toxic")
 
         def make():
-            unseen = {0: shipped.value.scorer("b"), 1: shipped.value.scorer("a")}  # a half is scored by the other half's model
-
-            def fn(texts, half, toxic):
-                x = np.zeros((len(texts), FEATURES))
-                for h, score in unseen.items():
-                    at = [j for j, v in enumerate(half) if v == h]
-                    if at:
-                        x[at] = score([texts[j] for j in at])
+            own = shipped.value
+
+            def fn(texts, toxic):
+                x = np.array([own.unseen(t, c) for t, c in zip(texts, toxic, strict=True)]).reshape(-1, FEATURES)
                 return (*x.T.tolist(), toxic)
 
             return fn
 
         schema = ",".join([*(f"f{k} double" for k in range(FEATURES)), "toxic int"])
-        got = map_rows(picked, make, schema, 1024).limit(2 * calibration_rows).toPandas().sort_values(["f0", "f1", "f2", "f3", "f4", "f5", "toxic"])
+        got = map_rows(picked, make, schema, 1024).limit(2 * calibration_rows).toPandas().sort_values([*(f"f{k}" for k in range(FEATURES)), "toxic"])
         x, y = got[[f"f{k}" for k in range(FEATURES)]].to_numpy(), got["toxic"].to_numpy(float)
         self.fitted = _logistic(x, y) if len(set(y)) == 2 else (np.append(np.zeros(FEATURES), -4.0 if not y.sum() else 4.0), np.zeros(FEATURES), np.ones(FEATURES))
-        shipped.unpersist()
-        self.shipped = spark.sparkContext.broadcast(models.whole())
+        self.shipped = shipped
 
     def scores(self, docs: DataFrame, threshold: float = 0.7) -> DataFrame:
         """(doc_id, held_out, score, predicted) for every row: the score from 0 to 1 of its whole text, 1 if it reaches ``threshold``."""

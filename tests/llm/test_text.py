@@ -86,21 +86,21 @@ def test_shared_backoff_keeps_ordinary_words_even(spark):
     assert s["zork"] > 2 and abs(s["waao"]) < 1.5 and s["neverseen"] < s["zork"]
 
 
-def plain_word_score(words, half, word):
-    """As ClassModels scores, from dictionaries of strings. words: (word, ta, pa, tb, pb)."""
+def plain_word_score(words, asked):
+    """As ClassModels scores, from dictionaries of strings. words: (word, t, p)."""
     from collections import Counter, defaultdict
 
     gram, cont = {c: Counter() for c in "tp"}, {k: set() for k in range(2, tx.SHARED + 2)}
     for w, *n in words:
         s = f"\1{w}\2"
         for i in range(1, len(s)):
-            g = s[max(i + 1 - tx.TOP, 0) : i + 1]
-            for c, at in zip("tp", (2 * half, 2 * half + 1), strict=True):
-                gram[c][g] += n[at]
+            for c, x in zip("tp", n, strict=True):
+                gram[c][s[max(i + 1 - tx.TOP, 0) : i + 1]] += x
             for k in range(2, min(tx.SHARED + 1, i + 1) + 1):
                 cont[k].add(s[i + 1 - k : i + 1])
-    ctx = {c: defaultdict(list) for c in "tp"}
-    for c in "tp":
+    gram["x"] = gram["t"] + gram["p"]
+    ctx = {c: defaultdict(list) for c in "tpx"}
+    for c in "tpx":
         for g, n in gram[c].items():
             if n:
                 ctx[c][g[:-1]].append(n)
@@ -118,25 +118,42 @@ def plain_word_score(words, half, word):
                 c = inner[k].get(s[i + 1 - k : i]) if i >= k - 1 else None
                 if c:
                     p = (max(own[k][s[i + 1 - k : i + 1]] - tx.DISCOUNT, 0) + tx.DISCOUNT * len(c) * p) / sum(c)
-            g, logs = s[max(i + 1 - tx.TOP, 0) : i + 1], []
-            for c in "tp":
+            g = s[max(i + 1 - tx.TOP, 0) : i + 1]
+
+            def after(c, p, more, g=g):
                 m = ctx[c].get(g[:-1])
-                logs.append(np.log((max(gram[c][g] - tx.DISCOUNT, 0) + tx.DISCOUNT * len(m) * p) / sum(m) if m else p))
-            out += logs[0] - logs[1]
+                return (max(gram[c][g] - tx.DISCOUNT, 0) + (tx.DISCOUNT * len(m) + more) * p) / (sum(m) + more) if m else p
+
+            both = after("x", p, 0.0)
+            out += np.log(after("t", both, tx.KEPT)) - np.log(after("p", both, tx.KEPT))
         return out
 
-    return [score(w) for w in word]
+    return [score(w) for w in asked]
 
 
 def test_word_scores_are_exact(spark):
-    """Many different grams, each with its own count: scores equal those from dictionaries of strings."""
+    """Many different grams, each with its own count: scores equal those from dictionaries of strings, with and without a text's own counts."""
     rng = np.random.default_rng(5)
     words = sorted({"".join(rng.choice(list("abcdefghijklmnopqrstuvwxyzßéж"), rng.integers(1, 12))) for _ in range(4000)})
-    rows_ = [(w, *(int(x) for x in rng.poisson((0.3, 2, 0.3, 2)))) for w in words]
-    m = tx.ClassModels(spark.createDataFrame(rows_, "word string, ta long, pa long, tb long, pb long"))
+    rows_ = [(w, *(int(x) for x in rng.poisson((0.6, 4)))) for w in words]
+    m = tx.ClassModels(spark.createDataFrame(rows_, "word string, t long, p long"))
     asked = [*words[::5], "neverseen", "a"]
-    for half, name in enumerate("ab"):
-        assert np.allclose(m.word_scores(asked, name), plain_word_score(rows_, half, asked), atol=1e-6)
+    assert np.allclose(m.word_scores(asked), plain_word_score(rows_, asked), atol=1e-6)
+    mine = {w: int(rng.integers(1, t + 1)) for w, t, _ in rows_[::9] if t}
+    assert len(mine) > 100
+    without = [(w, t - mine.get(w, 0), p) for w, t, p in rows_]
+    got = m.word_scores(list(mine), ("t", np.array(list(mine.values()))))
+    shared = plain_word_score(without, list(mine))  # same grams, so the shared layer is the same too
+    assert np.allclose(got, shared, atol=1e-6)
+
+
+def test_recall_of_held_out_rows(spark):
+    """At sf0.1 the held-out toxic documents of all four languages are found, nine of ten at least, and hardly any other."""
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
+    got = tx.score_documents(docs, labels).filter("held_out").join(labels.select("doc_id", "toxic"), "doc_id").join(docs.select("doc_id", "lang"), "doc_id").toPandas()
+    bad = got[got.toxic == 1]
+    assert (bad.predicted == 1).mean() >= 0.9 and (got[got.toxic == 0].predicted == 1).mean() < 0.01
+    assert (bad.groupby("lang").predicted.mean() >= 0.85).all() and bad.lang.nunique() == 4
 
 
 def test_long_words_are_bounded():
