@@ -8,7 +8,6 @@ segmentation of all prefixes one left-to-right pass with a table of pairs, and l
 from __future__ import annotations
 
 END = "</w>"
-SHORT = (2, 1)
 
 
 class Memo(dict):
@@ -45,17 +44,17 @@ class PairPaths:
         self.rank, self.tokens, self.end = rank, tokens, end
         self.longest = max((len(t.removesuffix(end)) if end else len(t)) for t in tokens)
         self.fits = Memo(self._fits, most)
-        closed = [t.removesuffix(end) for t in tokens if t.endswith(end)] if end else []
-        self.ends, self.closing = self._ends(t for t in tokens if not (end and t.endswith(end))), self._ends(closed)
-
-    @staticmethod
-    def _ends(tokens) -> dict[str, tuple[int, ...]]:
-        """Lengths, longest first, of the tokens of three letters or more that end in three given letters, then 2 and 1."""
-        found: dict[str, set[int]] = {}
-        for t in tokens:
-            if len(t) > 2:
-                found.setdefault(t[-3:], set()).add(len(t))
-        return {k: (*sorted(v, reverse=True), *SHORT) for k, v in found.items()}
+        self.grown = Memo(self._edges, 200_000)
+        self.ends, self.closing = self._ends(""), self._ends(end) if end else None
+
+    def _ends(self, mark: str) -> Memo:
+        """For up to four last letters the lengths, longest first, of the tokens (with ``mark`` behind them) that may end there; those beyond four are to be looked up."""
+        longer: dict[str, set[int]] = {}
+        for t in self.tokens:
+            if t.endswith(mark) and (mark or not (self.end and t.endswith(self.end))) and len(t) - len(mark) > 4:
+                longer.setdefault(t[: len(t) - len(mark)][-4:], set()).add(len(t) - len(mark))
+        tokens = self.tokens
+        return Memo(lambda last: (*sorted(longer.get(last, ()), reverse=True), *(m for m in range(len(last), 0, -1) if last[-m:] + mark in tokens)), 1 << 18)
 
     def symbols(self, token: str) -> list[str]:
         if self.end and token.endswith(self.end) and token != self.end:
@@ -77,15 +76,50 @@ class PairPaths:
             s[at : at + 2] = [s[at] + s[at + 1]]
         return s
 
+    def _edges(self, token: str):
+        """How a token's ends look while BPE makes it: for the right and the left end, (symbol, rank that made it, rank that takes it in), the token first; None if it isn't made, or not in the order of ranks."""
+        s, born = self.symbols(token), []
+        right, left = [(s[-1], -1)], [(s[0], -1)]
+        while len(s) > 1:
+            best, i = min(((r, i) for i in range(len(s) - 1) if (r := self.rank(s[i], s[i + 1])) is not None), default=(None, -1))
+            if i < 0 or (born and best < born[-1]):
+                return None
+            born.append(best)
+            s[i : i + 2] = [s[i] + s[i + 1]]
+            if i == len(s) - 1:
+                right.append((s[-1], best))
+            if i == 0:
+                left.append((s[0], best))
+        return tuple([(x, r, taken) for (x, r), taken in zip(chain, [*(r for _, r in chain[1:]), float("inf")], strict=True)][::-1] for chain in (right, left))
+
     def _fits(self, pair: tuple) -> bool:
+        """Whether BPE leaves two tokens as they are side by side.
+
+        Until a merge goes over their border, each is made as it would be alone, in the order of ranks. Such a merge comes
+        if it has a rank, and both of its symbols stand at the border at that rank; of equal ranks the left one goes first.
+        """
         a, b = pair
-        return self.merged(self.symbols(b)) == [b] if a is None else self.merged(self.symbols(a) + self.symbols(b)) == [a, b]
+        left = self.grown[b]
+        if a is None:
+            return left is not None
+        right = self.grown[a]
+        if left is None or right is None:
+            return self.merged(self.symbols(a) + self.symbols(b)) == [a, b]
+        rank = self.rank
+        for x, made, taken in right[0]:
+            for y, made_, taken_ in left[1]:
+                r = rank(x, y)
+                if r is not None:
+                    when = max(r, made, made_)
+                    if taken > when and taken_ >= when:
+                        return False
+        return True
 
     def lasts(self, word: str) -> list:
         """lasts[i]: the last token of the first i symbols, where none of them ends its word."""
-        tokens, fits, ends, out = self.tokens, self.fits, self.ends.get, [None]
+        tokens, fits, ends, out = self.tokens, self.fits, self.ends, [None]
         for i in range(1, len(word) + 1):
-            for m in ends(word[i - 3 : i], SHORT) if i > 2 else SHORT[2 - i :]:
+            for m in ends[word[i - 4 : i] if i > 3 else word[:i]]:
                 if m <= i and (token := word[i - m : i]) in tokens and fits[out[i - m], token]:
                     out.append(token)
                     break
@@ -96,7 +130,7 @@ class PairPaths:
     def _final(self, word: str, lasts: list, i: int) -> int:
         """Letters of the last token of the first ``i`` letters, where they are a whole word."""
         tokens, fits = self.tokens, self.fits
-        for m in self.closing.get(word[i - 3 : i], SHORT) if i > 2 else SHORT[2 - i :]:
+        for m in self.closing[word[i - 4 : i] if i > 3 else word[:i]]:
             if m <= i and (token := word[i - m : i] + self.end) in tokens and fits[lasts[i - m], token]:
                 return m
         return 1
@@ -108,17 +142,17 @@ class PairPaths:
             for i, last in enumerate(self.lasts(word)[1:], 1):
                 inside.append(inside[i - len(last)] + 1)
             return inside
-        tokens, fits, ends, closing, end = self.tokens, self.fits, self.ends.get, self.closing.get, self.end
+        tokens, fits, ends, closing, end = self.tokens, self.fits, self.ends, self.closing, self.end
         lasts, inside, out = [None], [0], [0]
         for i in range(1, len(word) + 1):
-            key = word[i - 3 : i] if i > 2 else None
-            for m in closing(key, SHORT) if key else SHORT[2 - i :]:
+            key = word[i - 4 : i] if i > 3 else word[:i]
+            for m in closing[key]:
                 if m <= i and (token := word[i - m : i] + end) in tokens and fits[lasts[i - m], token]:
                     out.append(inside[i - m] + 1)
                     break
             else:
                 out.append(inside[i - 1] + 1)
-            for m in ends(key, SHORT) if key else SHORT[2 - i :]:
+            for m in ends[key]:
                 if m <= i and (token := word[i - m : i]) in tokens and fits[lasts[i - m], token]:
                     lasts.append(token)
                     inside.append(inside[i - m] + 1)

@@ -78,6 +78,18 @@ def test_every_prefix(texts):
             assert tc.longest_within(counts[: len(n) + 1], budget) == max((i for i, w in enumerate(want) if w <= budget), default=0)
 
 
+def test_pairs_fit_as_merging_says():
+    """Whether two tokens stay side by side, against plain merging of their text."""
+    rnd = random.Random(5)
+    for paths in (tc.PrefixCounter(WORD).paths, pc.PieceTransducer(PIECE).paths):
+        tokens = [t for t in paths.tokens if len(t) < 20]
+        short = [t for t in tokens if len(t) < 4 and t != paths.end]
+        opened = [t for t in short if not (paths.end and t.endswith(paths.end))]
+        for _ in range(20000):
+            a, b = rnd.choice(opened), rnd.choice(short if rnd.random() < 0.5 else tokens)
+            assert paths._fits((a, b)) == (paths.merged(paths.symbols(a) + paths.symbols(b)) == [a, b])
+
+
 def test_counts_on_odd_tables(odd_docs, no_docs):
     got = tc.token_counts(odd_docs, WORD, 100).collect()
     assert len(got) == 12 and all(r.n_bytes == 0 and r.n_tokens == 0 for r in got if r.doc_id in (2, 3))
