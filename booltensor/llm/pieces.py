@@ -5,26 +5,52 @@ from __future__ import annotations
 import functools
 import hashlib
 import zlib
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 from pyspark.sql import DataFrame
 
 from .bpe_paths import Memo, PairPaths
 from .common import docs_of, map_rows
+from .transducers import Arc, Rewriter, Trie, charsmap_rules, tropical_path
 
 SPACE = "▁"
 #: Fixed values of the model file's piece types.
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
+#: Fixed values of the model file's kinds of model.
+UNIGRAM, BPE = 1, 2
+
+
+class Normaliser:
+    """The first transducer of a model file: its rewriting rules, runs of spaces, the added space, spaces as marks."""
+
+    def __init__(self, spec, as_suffix: bool, symbols: Iterable[str]):
+        self.rules = Rewriter(charsmap_rules(spec.precompiled_charsmap), symbols if spec.precompiled_charsmap else ())
+        self.added, self.as_suffix = spec.add_dummy_prefix, as_suffix
+        self.collapse, self.mark = spec.remove_extra_whitespaces, SPACE if spec.escape_whitespaces else " "
+
+    def apply(self, text: str) -> str:
+        text = self.rules.apply(text)
+        if self.collapse:
+            text = " ".join(x for x in text.split(" ") if x)
+        if not text:
+            return ""
+        text = text.replace(" ", self.mark)
+        if self.collapse:
+            text = text.rstrip(self.mark)
+        if not self.added:
+            return text
+        return text + self.mark if self.as_suffix else self.mark + text
 
 
 class PieceTransducer:
-    """A model file compiled to a transducer: normaliser, then pieces with byte fallback.
+    """A model file compiled to transducers: the normaliser, then a lexicon of pieces with byte fallback.
 
-    Its states on one input are (position, last piece), arcs read a piece, and weights live in the tropical semiring
-    (sum along a path, minimum over paths). For BPE models an arc's weight is 1, or infinite where the pair of pieces is
-    one that merging never leaves side by side; then exactly one state at each position stays finite, and the shortest
-    path is the model's own segmentation. For unigram models the weight is minus the piece's score.
-    Models with normalisation rules other than identity are refused.
+    Composed with an input, the states are (position, last piece), an arc reads one piece from a position on, and
+    weights live in the tropical semiring. Unigram models: minus the piece's score, and a letter without a piece costs 10
+    more than the worst; the last piece doesn't matter. BPE models: 1, or infinity (no arc) where the pair of pieces is one that
+    merging never leaves side by side. Then one state alone is reached at each position, so the shortest path is the
+    model's own segmentation, and relaxing stops at the first finite arc into each position.
     """
 
     def __init__(self, path: str, most: int = 300_000):
@@ -33,21 +59,27 @@ class PieceTransducer:
         model = pb.ModelProto()
         with open(path, "rb") as f:
             model.ParseFromString(f.read())
-        norm = model.normalizer_spec
-        if norm.precompiled_charsmap or norm.remove_extra_whitespaces or not norm.escape_whitespaces or model.trainer_spec.treat_whitespace_as_suffix:
-            raise ValueError("only identity normalisation with escaped spaces is compiled")
-        self.prefix, self.unigram = norm.add_dummy_prefix, model.trainer_spec.model_type == 1
+        if model.trainer_spec.model_type not in (UNIGRAM, BPE):
+            raise ValueError("only unigram and BPE models are compiled")
+        self.unigram = model.trainer_spec.model_type == UNIGRAM
         self.pieces = [p.piece for p in model.pieces]
         self.kinds = [p.type for p in model.pieces]
+        symbols = [p.piece for p in model.pieces if p.type == USER]
+        if symbols and not self.unigram:
+            raise ValueError("BPE models with symbols of the user's own aren't compiled")
+        self.norm = Normaliser(model.normalizer_spec, model.trainer_spec.treat_whitespace_as_suffix, symbols)
         self.ids = {p.piece: i for i, p in enumerate(model.pieces) if p.type in (NORMAL, USER)}
         self.score = {p.piece: p.score for p in model.pieces if p.type in (NORMAL, USER)}
+        top = max((p.score for p in model.pieces if p.type == NORMAL), default=0.0)
+        self.score |= {p: len(p.encode()) * top - 0.1 for p in symbols}
         self.bytes = {int(p.piece[3:5], 16): i for i, p in enumerate(model.pieces) if p.type == BYTE}
         self.unknown = next(i for i, p in enumerate(model.pieces) if p.type == UNKNOWN)
         order = {p: -s for p, s in self.score.items()}
         self.paths = PairPaths(lambda a, b: order.get(a + b), self.ids, None, most)
-        self.longest = self.paths.longest
+        self.lexicon = Trie({p: p for p in self.score})
+        self.worst = min((p.score for p in model.pieces if p.type == NORMAL), default=0.0) - 10.0
         self.chunks = None if self.unigram else self._cuts()
-        self.memo = Memo(self._chunk, most)
+        self.memo = Memo(self._chunk, most, 64)
 
     def _cuts(self):
         """A pattern of chunks such that no piece reaches over the border of two; None if spaces stand inside pieces.
@@ -67,39 +99,46 @@ class PieceTransducer:
         lead = cls(known - word)
         return re.compile(f"{SPACE}*{lead}*(?:{cls(word)}+(?:{cls(mixed)}{lead}*)?)+|{SPACE}*{lead}+|{SPACE}+|.", re.DOTALL)
 
-    def normal(self, text: str) -> str:
-        return (SPACE if self.prefix else "") + text.replace(" ", SPACE) if text else ""
-
-    def _shortest(self, text: str) -> list[str]:
-        """Tropical shortest path of a unigram model: best[j] is the least weight to position j."""
-        worst = min(self.score.values()) - 10.0
-        best, back = [0.0] + [float("inf")] * len(text), [0] * (len(text) + 1)
+    def composed(self, text: str) -> Iterator[Arc]:
+        """All arcs of the lexicon composed with a normalised text, with finite weight, from states that are reached."""
+        states: list[set] = [set() for _ in range(len(text) + 1)]
+        states[0].add(None)
         for i in range(len(text)):
-            for j in range(i + 1, min(len(text), i + self.longest) + 1):
-                s = self.score.get(text[i:j], worst if j == i + 1 else None)
-                if s is not None and best[i] - s < best[j]:
-                    best[j], back[j] = best[i] - s, i
-        out, j = [], len(text)
-        while j:
-            out.append(text[back[j] : j])
-            j = back[j]
-        return out[::-1]
+            found = [(j, p) for j, p in self.lexicon.matches(text, i)]
+            if not any(j == i + 1 for j, _ in found):
+                found.append((i + 1, text[i]))
+            for last in states[i]:
+                for j, p in found:
+                    if self.unigram:
+                        states[j].add(None)
+                        yield (i, None), (j, None), p, -self.score.get(p, self.worst)
+                    elif p not in self.ids or self.paths.fits[last, p]:
+                        states[j].add(p)
+                        yield (i, last), (j, p), p, 1.0
+
+    def shortest(self, text: str) -> list[str]:
+        """Pieces of the shortest path through the composition with a normalised text."""
+        if self.unigram:
+            return tropical_path(self.composed(text), (0, None), lambda s: s[0] == len(text))[1]
+        return self.paths.split(text)
 
     def _chunk(self, chunk: str) -> bytes:
         out: list[int] = []
-        for piece in self._shortest(chunk) if self.unigram else self.paths.split(chunk):
+        lost = False
+        for piece in self.shortest(chunk):
             i = self.ids.get(piece)
             if i is not None:
                 out.append(i)
             elif self.bytes:
                 out += [self.bytes[b] for b in piece.encode("utf-8", "replace")]
-            else:
-                out.append(self.unknown)
+            elif not lost:
+                out.append(self.unknown)  # one for a run of unknown letters
+            lost = i is None
         return np.array(out, "<i4").tobytes()
 
     def encode_bytes(self, text: str) -> bytes:
         """Ids as little-endian 32-bit integers."""
-        text = self.normal(text)
+        text = self.norm.apply(text)
         return b"".join(map(self.memo.__getitem__, self.chunks.findall(text) if self.chunks else [text] if text else []))
 
     def encode(self, text: str) -> list[int]:
@@ -114,7 +153,9 @@ class PieceTransducer:
     def decode(self, ids) -> str:
         """The text of ids; bytes that are no UTF-8 come back as U+FFFD."""
         out = b"".join(map(self.output.__getitem__, ids)).decode("utf-8", "replace")
-        return out[1:] if self.prefix and out.startswith(" ") else out
+        if not self.norm.added:
+            return out
+        return out.removesuffix(" ") if self.norm.as_suffix else out.removeprefix(" ")
 
 
 @functools.lru_cache(maxsize=2)
@@ -149,7 +190,10 @@ def decode(encoded: DataFrame, path: str) -> DataFrame:
 
 
 def round_trip(docs: DataFrame, path: str) -> DataFrame:
-    """(doc_id, n_bytes, n_pieces, ids_crc32, decoded_sha256, exact): every text encoded, decoded from its ids, and compared."""
+    """(doc_id, n_bytes, n_pieces, ids_crc32, decoded_sha256, exact): every text encoded, decoded from its ids, and compared.
+
+    Null texts are empty and exact; repeated rows stay; an empty table gives none; other columns are not read.
+    """
 
     def make():
         t = transducer(path)

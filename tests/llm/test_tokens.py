@@ -120,11 +120,67 @@ def test_pieces_equal_the_library(texts):
         assert t.encode(x) == ids and t.decode(ids) == lib.decode(ids)
 
 
-def test_tropical_path_of_a_unigram_model():
-    """Hand-made scores: the best path is not the greedy one."""
+def hand_made(path, pieces, kind, prefix=True, collapse=True, suffix=False, fallback=False, rule=True):
+    """A model file with given pieces, the library's own normalisation rules, and nothing trained."""
+    from sentencepiece import sentencepiece_model_pb2 as pb
+
+    m = pb.ModelProto()
+    m.ParseFromString(sentencepiece.SentencePieceNormalizer(rule_name="nmt_nfkc").serialized_model_proto())
+    if not rule:
+        m.normalizer_spec.precompiled_charsmap = b""
+    m.normalizer_spec.add_dummy_prefix, m.normalizer_spec.remove_extra_whitespaces, m.normalizer_spec.escape_whitespaces = prefix, collapse, True
+    m.trainer_spec.model_type, m.trainer_spec.treat_whitespace_as_suffix, m.trainer_spec.byte_fallback = kind, suffix, fallback
+    del m.pieces[:]
+    for text, score, of in [("<unk>", 0.0, 2), ("<s>", 0.0, 3), ("</s>", 0.0, 3), *([(f"<0x{b:02X}>", 0.0, 6) for b in range(256)] if fallback else []), *((p, s, 1) for p, s in pieces)]:
+        m.pieces.add(piece=text, score=score, type=of)
+    path.write_bytes(m.SerializeToString())
+    return str(path)
+
+
+@pytest.mark.parametrize(("prefix", "collapse", "suffix", "fallback", "rule"), [(1, 1, 0, 0, 1), (0, 0, 0, 1, 1), (1, 1, 1, 1, 0), (0, 1, 0, 0, 1), (1, 0, 0, 1, 1)])
+def test_unigram_models_equal_the_library(tmp_path, prefix, collapse, suffix, fallback, rule):
+    """Normaliser, scores, unknown letters and byte fallback of hand-made models, against the library."""
+    rnd = random.Random(8)
+    letters = "abcé▁1가"
+    made = {c: -8.0 - n / 4 for n, c in enumerate("abé▁1가")}
+    while len(made) < 60:
+        made.setdefault("".join(rnd.choice(letters) for _ in range(rnd.randrange(2, 6))), -rnd.randrange(8, 60) / 4 - len(made) / 1024)
+    path = hand_made(tmp_path / "m.model", list(made.items()), pc.UNIGRAM, prefix, collapse, suffix, fallback, rule)
+    t, lib = pc.PieceTransducer(path), sentencepiece.SentencePieceProcessor(model_file=path)
+    norm = sentencepiece.SentencePieceProcessor(model_file=path).normalize
+    for _ in range(3000):
+        x = "".join(rnd.choice("abcé1 가 e\u0301①ｈｱﾞ\t\u3000½ﬁ\u200bz▁㍿") for _ in range(rnd.randrange(16)))
+        assert t.norm.apply(x) == norm(x)
+        assert t.encode(x) == lib.encode(x), x
+
+
+def test_bpe_models_with_rules_equal_the_library(tmp_path):
+    rnd = random.Random(3)
+    made = {c: 0.0 for c in "abcé▁1"}
+    while len(made) < 70:
+        x, y = rnd.choice(list(made)), rnd.choice(list(made))
+        if len(x + y) < 7:
+            made.setdefault(x + y, -float(len(made)))
+    path = hand_made(tmp_path / "b.model", list(made.items()), pc.BPE, fallback=True)
+    t, lib = pc.PieceTransducer(path), sentencepiece.SentencePieceProcessor(model_file=path)
+    for _ in range(2000):
+        x = "".join(rnd.choice("aabbccé1 e\u0301①ｈ\t½z▁") for _ in range(rnd.randrange(20)))
+        assert t.encode(x) == lib.encode(x), x
+
+
+def test_one_path_alone_is_finite(texts):
+    """The whole composition, every arc of finite weight, reaches one state at each position, and its shortest path is the encoding."""
+    from booltensor.llm.transducers import tropical_path
+
     t = pc.PieceTransducer(PIECE)
-    t.score, t.longest = {"a": -1.0, "b": -1.0, "ab": -3.0, "abc": -9.0, "c": -1.0, "bc": -0.5}, 3
-    assert t._shortest("abc") == ["a", "bc"] and t._shortest("a?") == ["a", "?"]
+    for x in texts[:300]:
+        n = t.norm.apply(x)[:80]
+        arcs = list(t.composed(n))
+        reached = {}
+        for _, b, _, _ in arcs:
+            reached.setdefault(b[0], set()).add(b)
+        assert all(len(v) == 1 for v in reached.values())
+        assert tropical_path(arcs, (0, None), lambda s, n=n: s[0] == len(n))[1] == t.shortest(n)
 
 
 def test_pieces_on_odd_tables(odd_docs, no_docs):
