@@ -206,31 +206,33 @@ class ClassModels:
             out.append((np.array(idx)[w], top[w, i], ctx[w, i], self._shared(keys, w, i)))
         return tuple(np.concatenate(x) for x in zip(*out, strict=True))
 
-    def word_scores(self, words: list[str], own: tuple[str, np.ndarray] | None = None) -> np.ndarray:
-        """log P(word | toxic) - log P(word | plain) for each word.
-
-        own: class and numbers of the words in a text that was counted itself; its counts are taken out first.
-        """
-        if not words:
-            return np.zeros(0)
+    def found(self, words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """cells with the rows of grams and contexts in place of their keys."""
         w, gram, ctx, base = self.cells(words)
-        a, b = self.gram.find(gram), self.context.find(ctx)
+        return w, self.gram.find(gram), self.context.find(ctx), base
+
+    def word_scores(self, words: list[str]) -> np.ndarray:
+        """log P(word | toxic) - log P(word | plain) for each word."""
+        return self._scores(*self.found(words), len(words)) if words else np.zeros(0)
+
+    def _scores(self, w: np.ndarray, a: np.ndarray, b: np.ndarray, base: np.ndarray, size: int, own: tuple[str, np.ndarray] | None = None) -> np.ndarray:
+        """Scores of words from what found gives. own: class and numbers of the words in a text that was counted itself; its counts are taken out first."""
         n, total = ({c: x[c][at].astype(np.int64) for c in "tp"} for x, at in ((self.gram, a), (self.context, b)))
         kinds = {c: self.context["k" + c][b].astype(np.int64) for c in "tpx"}
         if own:
             c, times = own
-            grams_, first, at = np.unique(gram, return_index=True, return_inverse=True)
-            ctx_, of = np.unique(ctx, return_inverse=True)
+            _, first, at = np.unique(a, return_index=True, return_inverse=True)
+            ctx, of = np.unique(b, return_inverse=True)
             n[c] -= np.bincount(at, times[w])[at].astype(np.int64)
             total[c] -= np.bincount(of, times[w])[of].astype(np.int64)
             for k, left in ((c, n[c]), ("x", n["t"] + n["p"])):
-                kinds[k] -= np.bincount(of[first], left[first] <= 0, len(ctx_))[of].astype(np.int64)
+                kinds[k] -= np.bincount(of[first], left[first] <= 0, len(ctx))[of].astype(np.int64)
         n["x"], total["x"], p = n["t"] + n["p"], total["t"] + total["p"], {"": base}
         for c, under in (("x", ""), ("t", "x"), ("p", "x")):
             more = KEPT if under else 0.0
             p[c] = (np.maximum(n[c] - DISCOUNT, 0) + (DISCOUNT * kinds[c] + more) * p[under]) / np.maximum(total[c] + more, 1e-9)
             p[c] = np.maximum(np.where(total[c] > 0, p[c], p[under]), 1e-12)
-        return np.bincount(w, np.log(p["t"]) - np.log(p["p"]), len(words))
+        return np.bincount(w, np.log(p["t"]) - np.log(p["p"]), size)
 
     def scorer(self, most: int = 150_000):
         """A function of texts that gives their rows of features."""
@@ -248,11 +250,33 @@ class ClassModels:
 
         return features
 
-    def unseen(self, text: str, toxic: int) -> np.ndarray:
-        """Features of a text that was counted, under the counts of all others."""
-        ws = WORD.findall(text.lower())
-        words, at, times = np.unique(np.array(ws, dtype=object), return_inverse=True, return_counts=True) if ws else ([], np.zeros(0, np.int64), None)
-        return _features(self.word_scores(list(words), ("t" if toxic else "p", times))[at] if ws else np.zeros(0))
+    def unseen(self, most: int = 60_000):
+        """A function of texts that were counted, and their classes, that gives their rows of features under the counts of all others."""
+        memo: dict[str, tuple] = {}
+
+        def features(texts: list[str], toxic: list[int]) -> np.ndarray:
+            split = [np.unique(np.array(WORD.findall(t.lower()), dtype=object), return_inverse=True, return_counts=True) for t in texts]
+            new = list({w for words, _, _ in split for w in words} - memo.keys())
+            if len(memo) + len(new) > most:
+                memo.clear()
+                new = list({w for words, _, _ in split for w in words})
+            if new:
+                w, *rows = self.found(new)
+                order = np.argsort(w, kind="stable")
+                edges = np.searchsorted(w[order], np.arange(len(new) + 1))
+                rows = [x[order] for x in rows]
+                memo.update((word, tuple(x[a:z] for x in rows)) for word, a, z in zip(new, edges, edges[1:], strict=False))
+            out = []
+            for (words, at, times), c in zip(split, toxic, strict=True):
+                d = np.zeros(0)
+                if len(words):
+                    parts = [memo[w] for w in words]
+                    size = np.fromiter((len(x[0]) for x in parts), np.int64, len(parts))
+                    d = self._scores(np.repeat(np.arange(len(words)), size), *(np.concatenate([x[k] for x in parts]) for k in range(3)), len(words), ("t" if c else "p", times))[at]
+                out.append(_features(d))
+            return np.array(out).reshape(-1, FEATURES)
+
+        return features
 
 
 def _features(d: np.ndarray, window: int = 25) -> np.ndarray:
@@ -307,16 +331,11 @@ class ToxicityModel:
         picked = rows.join(sample, rows["doc_id"] == sample["_id"], "left_semi").select("text", "toxic")
 
         def make():
-            own = shipped.value
-
-            def fn(texts, toxic):
-                x = np.array([own.unseen(t, c) for t, c in zip(texts, toxic, strict=True)]).reshape(-1, FEATURES)
-                return (*x.T.tolist(), toxic)
-
-            return fn
+            features = shipped.value.unseen()
+            return lambda texts, toxic: (*features(texts, toxic).T.tolist(), toxic)
 
         schema = ",".join([*(f"f{k} double" for k in range(FEATURES)), "toxic int"])
-        got = map_rows(picked, make, schema, 1024).limit(2 * calibration_rows).toPandas().sort_values([*(f"f{k}" for k in range(FEATURES)), "toxic"])
+        got = map_rows(picked, make, schema, 256).limit(2 * calibration_rows).toPandas().sort_values([*(f"f{k}" for k in range(FEATURES)), "toxic"])
         x, y = got[[f"f{k}" for k in range(FEATURES)]].to_numpy(), got["toxic"].to_numpy(float)
         self.fitted = _logistic(x, y) if len(set(y)) == 2 else (np.append(np.zeros(FEATURES), -4.0 if not y.sum() else 4.0), np.zeros(FEATURES), np.ones(FEATURES))
         self.shipped = shipped

@@ -142,7 +142,7 @@ def test_word_scores_are_exact(spark):
     mine = {w: int(rng.integers(1, t + 1)) for w, t, _ in rows_[::9] if t}
     assert len(mine) > 100
     without = [(w, t - mine.get(w, 0), p) for w, t, p in rows_]
-    got = m.word_scores(list(mine), ("t", np.array(list(mine.values()))))
+    got = m._scores(*m.found(list(mine)), len(mine), ("t", np.array(list(mine.values()))))
     shared = plain_word_score(without, list(mine))  # same grams, so the shared layer is the same too
     assert np.allclose(got, shared, atol=1e-6)
 
