@@ -39,13 +39,16 @@ def synonyms(m: DataFrame, labels: DataFrame) -> DataFrame:
     return g.filter(F.size("l") > 1).select("mask", F.array_join("l", ",").alias("labels"))
 
 
-def recommend(t: BinaryTensor, factors, who: int) -> DataFrame:
-    """(j, k) that the components predict for index ``who`` of the first mode and the tensor doesn't have."""
-    a, b, c = factors
-    own = a.filter(F.col("idx") == who).select(F.col("mask").alias("ma"))
-    pairs = own.crossJoin(b.select(F.col("idx").alias("j"), F.col("mask").alias("mb"))).filter(F.col("ma").bitwiseAND(F.col("mb")) != 0)
-    pairs = pairs.crossJoin(c.select(F.col("idx").alias("k"), F.col("mask").alias("mc"))).filter(F.col("ma").bitwiseAND(F.col("mb")).bitwiseAND(F.col("mc")) != 0)
-    return pairs.select("j", "k").join(t.df.filter(F.col("i") == who).select("j", "k"), ["j", "k"], "left_anti")
+def recommend(t: BinaryTensor, factors, who: list[int] | None = None) -> DataFrame:
+    """(i, j, k) that the components predict and the tensor doesn't have; for all indices of the first mode, or those in ``who``.
+
+    Only different masks are held against each other; indices then come by equality of masks.
+    """
+    a, b, c = (f.select(F.col("idx").alias(x), F.col("mask").alias(f"m{x}")) for f, x in zip(factors, MODES, strict=True))
+    a = a if who is None else a.filter(F.col("i").isin(who))
+    both = a.select("mi").distinct().crossJoin(b.select("mj").distinct()).filter(F.col("mi").bitwiseAND(F.col("mj")) != 0)
+    kinds = both.crossJoin(c.select("mk").distinct()).filter(F.col("mi").bitwiseAND(F.col("mj")).bitwiseAND(F.col("mk")) != 0)
+    return a.join(kinds, "mi").join(b, "mj").join(c, "mk").select(*MODES).join(t.df, list(MODES), "left_anti")
 
 
 def holdout(t: BinaryTensor, share: float, seed: int) -> tuple[BinaryTensor, BinaryTensor]:

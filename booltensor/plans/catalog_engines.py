@@ -16,7 +16,7 @@ from ..operators.tensor import BinaryTensor
 from . import engines as en
 from .catalog_primitives import EV, FACTORS, ORD, RANK, SET, _orders, events
 from .factorize import factorize, update_factor, update_factors
-from .nway import factorize_nway, update_mode
+from .nway import encode_modes, factorize_nway, update_mode
 
 BITS = 2
 GROUPS = rc.plan_groups(RANK, BITS)
@@ -150,9 +150,8 @@ def u_four_way(spark, d):
     """Errors of sweeps over user x type x day x hour."""
     from ..sources.tables import load
 
-    e = load(spark, d, "events").select(F.col("user_id") % 20, F.ascii("event_type") % 5, F.dayofmonth("ts") - 1, F.hour("ts")).toDF("a", "b", "c", "e").distinct()
-    e = e.select(*(F.col(x).cast("long").alias(x) for x in e.columns))
-    dims = (20, 5, 31, 24)
+    e = load(spark, d, "events").select("user_id", "event_type", F.dayofmonth("ts").alias("day"), F.hour("ts").alias("hour"))
+    e, dims, _ = encode_modes(e, e.columns)
     f = [al.arith_factor(spark, n, RANK, m, s) for n, m, s in zip(dims, (7, 3, 5, 3), (1, 1, 2, 3), strict=True)]
     _, errors = factorize_nway(e, e.columns, dims, f, RANK, 2)
     return spark.createDataFrame(list(enumerate(errors, 1)), "iter int, error long")

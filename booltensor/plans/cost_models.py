@@ -71,14 +71,20 @@ def speedups(spark: SparkSession, times: list[tuple[str, float]], base: str) ->
 
 
 def run_timed(spark: SparkSession, fn: Callable[[], object], budget_s: float) -> tuple[str, float, object]:
-    """(status, seconds, result): ok, "out of time" (jobs of the run are cancelled) or "out of memory"."""
+    """(status, seconds, result): ok, "out of time" (jobs of the run are cancelled, also those that it starts afterwards) or "out of memory"."""
     import threading
 
-    group = f"timed-{time.time_ns()}"
-    spark.addTag(group)
-    timer = threading.Timer(budget_s, lambda: spark.interruptTag(group))
-    timer.start()
-    began = time.time()
+    sc, group, over = spark.sparkContext, f"timed-{time.time_ns()}", threading.Event()
+
+    def stop() -> None:
+        if not over.wait(budget_s):
+            while not over.is_set():
+                sc.cancelJobsWithTag(group)
+                over.wait(0.3)
+
+    sc.addJobTag(group)
+    watch, began = threading.Thread(target=stop, daemon=True), time.time()
+    watch.start()
     try:
         out = fn()
         return ("ok" if time.time() - began <= budget_s else "out of time"), time.time() - began, out
@@ -89,8 +95,9 @@ def run_timed(spark: SparkSession, fn: Callable[[], object], budget_s: float) ->
             raise
         return "out of time", time.time() - began, None
     finally:
-        timer.cancel()
-        spark.removeTag(group)
+        over.set()
+        watch.join()
+        sc.removeJobTag(group)
 
 
 def shuffle_bytes(event_log: str) -> int:

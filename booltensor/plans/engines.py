@@ -144,6 +144,47 @@ def update_histogram(t: BinaryTensor, mode: int, masks: DataFrame, slow: DataFra
     return rows.mapInArrow(run, "idx long,mask long,err long")
 
 
+def update_sets(t: BinaryTensor, mode: int, masks: DataFrame, slow: DataFrame, fast: DataFrame, rank: int, tie: str = "zero", most_masks: int = 1 << 20) -> DataFrame:
+    """(set_id, idx, mask, err): the histogram update of several sets of factors, each frame with a set_id, in one job over the ones.
+
+    Every index carries the masks of all sets as one list, so the ones are joined and read once; common masks are then
+    counted by (set, row, mask) with partial sums. The sets' histograms of masks pass through the driver; more than
+    ``most_masks`` of them raise, as separate updates are the way then.
+    """
+    row, s, f = role_columns(mode)
+    d = _dims(t)
+
+    def listed(m: DataFrame, col: str, name: str) -> DataFrame:
+        each = m.groupBy(F.col("idx").alias(col)).agg(F.array_sort(F.collect_list(F.struct("set_id", "mask"))).alias(name))
+        return F.broadcast(each) if d[col] <= LOCAL_ROWS // 20 else each
+
+    both = t.df.join(listed(slow, s, "ms"), s).join(listed(fast, f, "mf"), f)
+    pairs = F.zip_with("ms", "mf", lambda a, b: F.struct(a["set_id"].alias("set_id"), a["mask"].bitwiseAND(b["mask"]).alias("g")))
+    each = both.select(F.col(row).alias("idx"), F.explode(pairs).alias("x")).groupBy("x.set_id", "idx", "x.g").agg(F.count("*").alias("n"))
+    lists = each.groupBy("set_id", "idx").agg(F.collect_list(F.struct("g", "n")).alias("h")).select("set_id", "idx", F.col("h.g").alias("g"), F.col("h.n").alias("n"))
+    cells, sides = {}, []
+    for m in (slow, fast):
+        h = m.groupBy("set_id", "mask").agg(F.count("*").alias("n")).limit(most_masks + 1).toArrow()
+        if h.num_rows > most_masks:
+            raise ValueError(f"more than {most_masks} different masks in all sets; update them one by one")
+        sides.append([h.column(c).to_numpy().astype(np.int64) for c in ("set_id", "mask", "n")])
+    for one in np.unique(sides[0][0]).tolist():
+        cells[one] = common_masks(*((m[of == one], n[of == one]) for of, m, n in sides), rank)
+    rows = masks.select("set_id", "idx", "mask").join(lists, ["set_id", "idx"], "left").select("set_id", "idx", "mask", "g", "n")
+
+    def run(batches):
+        greedy, none = {}, np.zeros(0, np.int64)
+        for b in batches:
+            out = []
+            for of, a, g, n in zip(*(b.column(k).to_pylist() for k in (0, 2, 3, 4)), strict=True):
+                if of not in greedy:
+                    greedy[of] = Greedy(*cells[of], rank, tie)
+                out.append(greedy[of].decide(a, np.array(g, np.int64) if g else none, np.array(n, np.int64) if g else none))
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([x[0] for x in out], pa.int64()), pa.array([x[1] for x in out], pa.int64())], names=["set_id", "idx", "mask", "err"])
+
+    return rows.mapInArrow(run, "set_id int,idx long,mask long,err long")
+
+
 def dense_masks(m: DataFrame, n: int) -> np.ndarray:
     """A factor's masks as an array over all ``n`` indices, gathered to the driver (8 bytes an index)."""
     got, out = m.select("idx", "mask").toArrow(), np.zeros(n, np.int64)

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass, field
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -12,7 +13,7 @@ from ..operators.measures import reconstruction_error
 from ..operators.partition import engine_layout
 from ..operators.starts import empty_components, init_bernoulli, init_fibers
 from ..operators.tensor import BinaryTensor
-from .engines import ENGINES
+from .engines import ENGINES, update_sets
 
 MODE_ROLES = {1: (2, 1), 2: (2, 0), 3: (1, 0)}  # mode: places of the slow and the fast factor among the three
 
@@ -58,11 +59,25 @@ def starting_sets(t: BinaryTensor, rank: int, n_starts: int, init: str, seed: in
             raise ValueError(f"no start named {init}")
 
 
+def first_sweeps(t: BinaryTensor, sets: list, rank: int, **options) -> list[tuple[tuple, int]]:
+    """(factors, error) of each set of factors after one sweep, all sets in the same three jobs."""
+    now = []
+    for mode in range(3):
+        parts = [f[mode].select(F.lit(n).cast("int").alias("set_id"), "idx", "mask") for n, f in enumerate(sets)]
+        now.append(hold(reduce(DataFrame.unionByName, parts), t.dims[mode] * len(sets)))
+    for mode in (1, 2, 3):
+        slow, fast = MODE_ROLES[mode]
+        done = hold(update_sets(t, mode, now[mode - 1], now[slow], now[fast], rank, **options), t.dims[mode - 1] * len(sets))
+        now[mode - 1] = done.select("set_id", "idx", "mask")
+    errors = {r.set_id: int(r.e) for r in done.groupBy("set_id").agg(F.sum("err").alias("e")).collect()}  # a row a set
+    return [(tuple(m.filter(F.col("set_id") == n).select("idx", "mask") for m in now), errors.get(n, 0)) for n in range(len(sets))]
+
+
 def factorize(t: BinaryTensor, rank: int, max_iter: int = 10, n_starts: int = 1, n_parts: int | None = None, cache_bits: int = 15, tol: float = 0, rel_tol: float = 0.0, engine: str = "histogram", init="fibers", seed: int = 42, density: float = 0.1, tie: str = "zero", persist: bool = True, reseed: bool = False) -> FactorResult:
     """Factors of rank ``rank`` by at most ``max_iter`` sweeps, from the best of ``n_starts`` starts after one sweep each.
 
     init: "fibers", "bernoulli" (of ``density``), or a list of factor triples. Stops when the error falls by no more than
-    ``tol`` (or ``rel_tol`` of it). reseed: components that die out in the first sweep start anew from fibres, once.
+    ``tol`` (or ``rel_tol`` of it). With the histogram engine all starts are swept in the same jobs. reseed: components that die out in the first sweep start anew from fibres, once.
     """
     options: dict = {"tie": tie}
     layouts = None
@@ -74,8 +89,12 @@ def factorize(t: BinaryTensor, rank: int, max_iter: int = 10, n_starts: int = 1,
     own = BinaryTensor(t.df.persist(), t.dims) if persist else t
     try:
         best, error, starts = None, None, []
-        for factors in init if isinstance(init, list) else starting_sets(own, rank, n_starts, init, seed, density):
-            got, e = update_factors(own, factors, rank, engine, layouts, **options)
+        sets = list(init if isinstance(init, list) else starting_sets(own, rank, n_starts, init, seed, density))
+        if engine == "histogram" and len(sets) > 1:
+            swept = first_sweeps(own, sets, rank, **options)
+        else:
+            swept = (update_factors(own, factors, rank, engine, layouts, **options) for factors in sets)
+        for got, e in swept:
             starts.append(e)
             if error is None or e < error:
                 best, error = got, e

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from ..functions.bits import meet
 from ..functions.session import hold
 from ..operators.measures import attach, mask_hist
-from ..operators.tensor import BinaryTensor
+from ..operators.tensor import BinaryTensor, encode_sized
 from .engines import Greedy
 
 
@@ -26,6 +26,16 @@ def common_hist(factors: Sequence[DataFrame]) -> DataFrame:
     return h
 
 
+def encode_modes(facts: DataFrame, cols: Sequence[str]) -> tuple[DataFrame, list[int], list[DataFrame]]:
+    """(ones, sizes, dictionaries) of the distinct combinations of any number of columns; facts with a null among them are left out."""
+    rows = facts.select(*cols).dropna().distinct()
+    dicts, dims = zip(*(encode_sized(rows, c) for c in cols), strict=True)
+    out = rows
+    for c, d in zip(cols, dicts, strict=True):
+        out = out.join(d.select(F.col("label").alias(c), F.col("idx").alias(f"_{c}")), c)
+    return out.select(*(F.col(f"_{c}").alias(c) for c in cols)), list(dims), list(dicts)
+
+
 def update_mode(ones: DataFrame, cols: Sequence[str], dims: Sequence[int], at: int, factors: Sequence[DataFrame], rank: int) -> DataFrame:
     """(idx, mask, err) of the factor of mode ``at`` of a tensor with the modes ``cols``: the histogram engine with more partners."""
     others = [m for m in range(len(cols)) if m != at]

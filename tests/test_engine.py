@@ -403,3 +403,36 @@ def test_first_rows_of_ranges(spark):
         want = [r.id for r in df.orderBy("h", "id").limit(n).collect()]
         assert sorted(want) == sorted(r.id for r in sy.first_rows(df, F.col("h"), 1000, ["id"], n, most=-1).collect())
     assert sorted(tuple(r) for r in sy.random_tensor(spark, (9, 9, 9), 0.1).df.collect()) == sorted(tuple(r) for r in sy.first_rows(sy.random_tensor(spark, (9, 9, 9), 0.1).df, F.col("i"), 9, ["j", "k"], 73, most=-1).collect())
+
+
+def test_all_starts_in_one_job_equal_single_ones(spark):
+    from booltensor.plans.factorize import first_sweeps, starting_sets, update_factors
+
+    t = sy.random_tensor(spark, (11, 9, 8), 0.15, 4)
+    sets = list(starting_sets(t, 4, 3, "fibers", 7, 0.1)) + list(starting_sets(t, 4, 2, "bernoulli", 7, 0.2))
+    rows = lambda f: [sorted((r.idx, r.mask) for r in m.collect()) for m in f]
+    for (got, e), start in zip(first_sweeps(t, sets, 4), sets, strict=True):
+        want, error = update_factors(t, start, 4)
+        assert e == error and rows(got) == rows(want)
+
+
+def test_four_modes_by_dictionaries(spark):
+    from booltensor.plans.nway import encode_modes
+
+    df = spark.createDataFrame([("x", 5, "a", 1), ("y", 9, "a", 1), ("x", 5, "a", 1), ("z", None, "b", 2), ("y", 5, "b", 3)], "p string, q int, r string, s int")
+    ones, dims, dicts = encode_modes(df, ["p", "q", "r", "s"])
+    assert dims == [2, 2, 2, 2] and sorted(map(tuple, ones.collect())) == [(0, 0, 0, 0), (1, 0, 1, 1), (1, 1, 0, 0)]
+    assert [r.label for r in dicts[1].orderBy("idx").collect()] == [5, 9]
+
+
+def test_timed_runs_end(spark):
+    """A run of many jobs is stopped soon after its budget, wherever it is."""
+    import time
+
+    def long():
+        while True:
+            spark.range(100).count()
+            time.sleep(0.05)
+
+    status, seconds, _ = cm.run_timed(spark, long, 1.0)
+    assert status == "out of time" and seconds < 30 and spark.range(3).count() == 3
