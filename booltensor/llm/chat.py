@@ -112,6 +112,7 @@ def parsed(out: DataFrame, template: ChatTemplate | None = None) -> DataFrame:
 
 
 def op2_query(spark, sf_dir: str) -> DataFrame:
+    """``conversations`` and conversation -7 formatted and read back; see segments and formatted for nulls, ties and repeated rows."""
     from .common import table
 
     said = r"\### Assistant: </turn> ok"

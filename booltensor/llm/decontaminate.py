@@ -291,6 +291,7 @@ def without_contaminated(docs: DataFrame, benchmark: DataFrame, rules: Rules = R
 
 
 def op10_query(spark, sf_dir: str) -> DataFrame:
+    """contaminated of ``documents`` against ``benchmark``; see there for nulls, empty tables and repeated rows."""
     from .common import table
 
     return contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))

@@ -155,6 +155,7 @@ def edited_against_next(docs: DataFrame) -> DataFrame:
 
 
 def op7_query(spark, sf_dir: str) -> DataFrame:
+    """edited_against_next of ``documents``; see there for nulls and repeated rows."""
     from .common import table
 
     return edited_against_next(table(spark, sf_dir, "documents"))

@@ -575,6 +575,7 @@ def without_repeats(docs: DataFrame, width: int = 50) -> DataFrame:
 
 
 def op5_query(spark, sf_dir: str) -> DataFrame:
+    """removal_digests of ``documents`` with strings of 50 bytes; see there for nulls and repeated rows."""
     from .common import table
 
     return removal_digests(table(spark, sf_dir, "documents"))

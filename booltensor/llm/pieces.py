@@ -212,6 +212,7 @@ def round_trip(docs: DataFrame, path: str) -> DataFrame:
 
 
 def op4_query(spark, sf_dir: str) -> DataFrame:
+    """round_trip of ``documents``; see there for nulls and repeated rows."""
     from booltensor import _tokenizer_assets
 
     from .common import table

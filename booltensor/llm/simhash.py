@@ -96,6 +96,7 @@ def one_of_each(docs: DataFrame, radius: int = 2) -> DataFrame:
 
 
 def op8_query(spark, sf_dir: str) -> DataFrame:
+    """near_duplicates of ``documents``, fingerprints as 16 hex digits; see there for nulls and repeated rows."""
     from .common import table
 
     out = near_duplicates(table(spark, sf_dir, "documents"))

@@ -209,6 +209,7 @@ def counts_at(tables: DataFrame, at: str) -> DataFrame:
 
 
 def op3_query(spark, sf_dir: str) -> DataFrame:
+    """token_counts of ``documents`` with a limit of 2048 tokens; see there for nulls and repeated rows."""
     from booltensor import _tokenizer_assets
 
     from .common import table

@@ -272,6 +272,7 @@ def read_files(manifest: DataFrame, folder: str) -> DataFrame:
 
 
 def op1_query(spark, sf_dir: str) -> DataFrame:
+    """``documents`` written to token files and read back; see write_files for nulls and repeated rows."""
     from booltensor import _tokenizer_assets
 
     from .common import table

@@ -359,7 +359,10 @@ class ToxicityModel:
 
 
 def without_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) -> DataFrame:
-    """Rows of ``docs`` whose text scores below ``threshold``, with all their columns."""
+    """Rows of ``docs`` whose text scores below ``threshold``, with all their columns.
+
+    The same rows as score_documents predicts 0 for: null texts count as empty, repeated rows stay or go together.
+    """
     model = ToxicityModel(docs, labels)
     shipped, (w, mean, scale) = model.shipped, model.fitted
     cut = np.log(threshold / (1 - threshold))
@@ -382,6 +385,7 @@ def score_documents(docs: DataFrame, labels: DataFrame, threshold: float = 0.7)
 
 
 def op6_query(spark, sf_dir: str) -> DataFrame:
+    """score_documents of ``documents`` and ``labels``; see there for nulls, missing labels and repeated rows."""
     from .common import table
 
     return score_documents(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))

@@ -244,6 +244,7 @@ def read_archives(manifest: DataFrame) -> DataFrame:
 
 
 def op9_query(spark, sf_dir: str) -> DataFrame:
+    """``pages`` written to archives in the shared folder and read back; see first_of_equal for nulls and repeated rows."""
     from .common import table
 
     manifest = write_archives(table(spark, sf_dir, "pages"), scratch(spark, "archives"))
