@@ -31,6 +31,7 @@ CHUNK = 1 << 20  # bytes of text scanned at once
 SORTED = 1 << 18  # bytes of text put in suffix order at once, at about 150 bytes of memory each
 HELD = 1_000_000  # anchors (38 bytes each) that a task holds before it packs them
 BUCKET = 1 << 23  # bytes of text whose anchors make a bucket, about half a million of them
+OFTEN_ROWS = 512  # rows of one string, or a 65536th of all if that is more, from which it is broadcast
 MOST_PARTS = 1 << 15  # tasks of a step at most; each takes its buckets one by one
 SAMPLE, MANY = (64, 5_000, 2_000_000), 256  # one document in so many, and how many of them at least and at most; different surroundings in the sample from which an anchor is frequent
 #: Columns of an anchor: its document and row, place, distances to the first and last start (see anchors), hashes of the anchor and of its strings.
@@ -439,8 +440,12 @@ def _compare(contexts: DataFrame, width: int, buckets: int) -> DataFrame:
     return dealt.mapInArrow(lambda batches: tidied(run(batches)), OUT)
 
 
-def _compare_wide(contexts: DataFrame, width: int, buckets: int) -> DataFrame:
-    """Third step for frequent anchors: all their strings, as bytes, meet by value. The smallest document of each is pre-aggregated in each task."""
+def _compare_wide(contexts: DataFrame, width: int) -> tuple[DataFrame, DataFrame]:
+    """(spans, staged table that they read): third step for frequent anchors, all whose strings, as bytes, meet by value.
+
+    The smallest document of each is pre-aggregated in each task. The few strings that very many rows have are broadcast,
+    and their rows dealt out at random, so no task gets all rows of one string.
+    """
 
     def run(batches):
         for b in _slices(batches):
@@ -449,11 +454,18 @@ def _compare_wide(contexts: DataFrame, width: int, buckets: int) -> DataFrame:
             j, k = (np.array([x[n] for x in cut], np.int64) for n in (1, 2))
             yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in cut], pa.binary()), *(pa.array(x) for x in (doc[j], row[j], pos[j] - lo[j] + k))], names=["s", "doc", "row", "a"])
 
-    each = contexts.mapInArrow(run, "s binary,doc long,row long,a long").distinct()
-    first = each.groupBy("s").agg(F.min("doc").alias("least"), F.max("doc").alias("most")).filter("least < most").select(F.col("s").alias("_s"), "least")
-    late = each.join(first, (F.col("s") == F.col("_s")) & (F.col("doc") > F.col("least")))
+    each = contexts.mapInArrow(run, "s binary,doc long,row long,a long")
+    first = each.groupBy("s").agg(F.min("doc").alias("least"), F.max("doc").alias("most"), F.count("*").alias("n")).filter("least < most")
+    first = staged(first.select(F.col("s").alias("_s"), "least", "n"), "first")
+    rows = first.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    often = F.col("n") >= max(OFTEN_ROWS, rows >> 16)  # so there are 2^16 such strings at most
+    common = F.broadcast(first.filter(often).select(F.col("_s").alias("_c"), F.col("least").alias("_least")))
+    marked = each.join(common, F.col("s") == F.col("_c"), "left")
+    spread = F.concat("s", F.encode(F.pmod(F.xxhash64("doc"), F.lit(256)).cast("string"), "UTF-8"))  # longer than any string, so it meets none
+    marked = marked.withColumn("_k", F.when(F.col("_c").isNull(), F.col("s")).otherwise(spread))
+    late = marked.join(first.filter(~often).select("_s", "least"), F.col("_k") == F.col("_s"), "left").filter(F.col("doc") > F.coalesce("_least", "least"))
     none = F.lit(None).cast("binary")
-    return late.select(F.lit(SPAN).alias("kind"), F.lit(0).cast("long").alias("bucket"), "doc", "row", "a", (F.col("a") + width).alias("b"), none.alias("blob"))
+    return late.select(F.lit(SPAN).alias("kind"), F.lit(0).cast("long").alias("bucket"), "doc", "row", "a", (F.col("a") + width).alias("b"), none.alias("blob")), first
 
 
 def spans(docs: DataFrame, width: int = 50) -> DataFrame:
@@ -472,13 +484,14 @@ def spans(docs: DataFrame, width: int = 50) -> DataFrame:
     needs = found.filter(F.col("kind").isin(NEED, WIDE))
     if len(frequent):
         contexts = staged(_contexts(docs, needs, width), "contexts")
-        edge = _compare(contexts.filter("NOT wide"), width, buckets).unionByName(_compare_wide(contexts.filter("wide"), width, buckets))
+        wide, first = _compare_wide(contexts.filter("wide"), width)
+        edge = _compare(contexts.filter("NOT wide"), width, buckets).unionByName(wide)
     else:
-        contexts, edge = None, _compare(_contexts(docs, needs, width), width, buckets)
+        contexts, first, edge = None, None, _compare(_contexts(docs, needs, width), width, buckets)  # read once, so it isn't written
     both = found.filter(F.col("kind") == SPAN).unionByName(edge)
     per_row = both.groupBy(F.col("doc").alias("span_doc"), F.col("row").alias("span_row")).agg(F.collect_list(F.struct("a", "b")).alias("s"))
     out = staged(per_row.select("span_doc", "span_row", F.col("s.a").alias("starts"), F.col("s.b").alias("ends")), "spans")
-    dropped(found, contexts)
+    dropped(found, contexts, first)
     return out
 
 
