@@ -190,7 +190,7 @@ def s_refit(spark, d):
 
 # ---- experiment workloads: rows only, since they hold seconds ----
 
-BUDGET = 5.0  # seconds for each run of a baseline; the published runs had hours
+BUDGET = 8.0  # seconds for each run of a baseline; the published runs had hours
 
 
 def _ours(t, rank, **more):
