@@ -9,6 +9,7 @@ small logistic model turns them into a score; it is fitted on labelled documents
 
 from __future__ import annotations
 
+import functools
 import re
 
 import numpy as np
@@ -175,10 +176,14 @@ class ClassModels:
         """words: as word_counts gives them; all counts and distinct counts are taken in Spark over the whole table, and gathered by key: they grow with the distinct grams of labelled words."""
         g = staged(_gram_tables(words), "grams")
         top = g.filter("kind = 0")
-        self.gram = Counts.gathered(top, "gram", ["t", "p"])
+        got = top.select("gram", "other", "t", "p").toArrow()
+        order = np.argsort(got.column("gram").to_numpy().view(np.uint64))
+        of = got.column("other").to_numpy().view(np.uint64)[order]
+        self.gram = Counts(got.column("gram").to_numpy().view(np.uint64)[order], {c: _narrow(np.append(got.column(c).to_numpy()[order], 0)) for c in "tp"})
         cols = ["t", "p", "kt", "kp", "kx"]  # x: both classes together
         kinds = [(x > 0).cast("long").alias(k) for k, x in (("kt", F.col("t")), ("kp", F.col("p")), ("kx", F.col("t") + F.col("p")))]
         self.context = Counts.gathered(top.select("other", "t", "p", *kinds).groupBy("other").agg(*(F.sum(c).alias(c) for c in cols)), "other", cols)
+        self.gram.cols["of"] = _narrow(np.append(self.context.find(of), len(self.context.keys)))  # each gram's context
         self.shared = []
         for k in range(1, SHARED + 1):  # continuations: different letters before a gram of k letters
             cont = g.filter(F.col("kind") == k + 1).groupBy("other").agg(F.max("inner").alias("inner"), F.count("*").alias("n"))
@@ -211,22 +216,41 @@ class ClassModels:
         w, gram, ctx, base = self.cells(words)
         return w, self.gram.find(gram), self.context.find(ctx), base
 
+    @functools.cached_property
+    def weights(self) -> tuple[np.ndarray, np.ndarray]:
+        """(own, rest): for both classes together, toxic and plain, what a gram's count gives, and what its context leaves to the next model."""
+        n, total = ({c: x[c].astype(np.float64) for c in "tp"} for x in (self.gram, self.context))
+        n["x"], total["x"] = n["t"] + n["p"], total["t"] + total["p"]
+        own, rest = np.zeros((len(n["x"]), 3), np.float32), np.ones((len(total["x"]), 3), np.float32)
+        for k, c in enumerate("xtp"):
+            more = KEPT if k else 0.0
+            known = total[c] > 0
+            rest[known, k] = ((DISCOUNT * self.context["k" + c] + more) / np.maximum(total[c] + more, 1e-9))[known]
+            per = np.where(known, 1 / np.maximum(total[c] + more, 1e-9), 0.0)
+            own[:, k] = np.maximum(n[c] - DISCOUNT, 0) * per[self.gram["of"]]
+        return own, rest
+
     def word_scores(self, words: list[str]) -> np.ndarray:
         """log P(word | toxic) - log P(word | plain) for each word."""
-        return self._scores(*self.found(words), len(words)) if words else np.zeros(0)
-
-    def _scores(self, w: np.ndarray, a: np.ndarray, b: np.ndarray, base: np.ndarray, size: int, own: tuple[str, np.ndarray] | None = None) -> np.ndarray:
-        """Scores of words from what found gives. own: class and numbers of the words in a text that was counted itself; its counts are taken out first."""
+        if not words:
+            return np.zeros(0)
+        w, a, b, base = self.found(words)
+        own, rest = (x[at] for x, at in zip(self.weights, (a, b), strict=True))
+        p = own[:, 0] + rest[:, 0] * base
+        toxic, plain = (np.maximum(own[:, k] + rest[:, k] * p, 1e-12) for k in (1, 2))
+        return np.bincount(w, np.log(toxic / plain), len(words))
+
+    def _scores(self, w: np.ndarray, a: np.ndarray, b: np.ndarray, base: np.ndarray, size: int, own: tuple[str, np.ndarray]) -> np.ndarray:
+        """Scores of words from what found gives, without a text's own counts. own: its class and the numbers of its words."""
         n, total = ({c: x[c][at].astype(np.int64) for c in "tp"} for x, at in ((self.gram, a), (self.context, b)))
         kinds = {c: self.context["k" + c][b].astype(np.int64) for c in "tpx"}
-        if own:
-            c, times = own
-            _, first, at = np.unique(a, return_index=True, return_inverse=True)
-            ctx, of = np.unique(b, return_inverse=True)
-            n[c] -= np.bincount(at, times[w])[at].astype(np.int64)
-            total[c] -= np.bincount(of, times[w])[of].astype(np.int64)
-            for k, left in ((c, n[c]), ("x", n["t"] + n["p"])):
-                kinds[k] -= np.bincount(of[first], left[first] <= 0, len(ctx))[of].astype(np.int64)
+        c, times = own
+        _, first, at = np.unique(a, return_index=True, return_inverse=True)
+        ctx, of = np.unique(b, return_inverse=True)
+        n[c] -= np.bincount(at, times[w])[at].astype(np.int64)
+        total[c] -= np.bincount(of, times[w])[of].astype(np.int64)
+        for k, left in ((c, n[c]), ("x", n["t"] + n["p"])):
+            kinds[k] -= np.bincount(of[first], left[first] <= 0, len(ctx))[of].astype(np.int64)
         n["x"], total["x"], p = n["t"] + n["p"], total["t"] + total["p"], {"": base}
         for c, under in (("x", ""), ("t", "x"), ("p", "x")):
             more = KEPT if under else 0.0
