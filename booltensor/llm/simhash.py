@@ -29,7 +29,13 @@ def _fingerprint(text: str, width: int, seed: int) -> int:
     n = len(words) - width + 1
     grams = [b" ".join(words)] if n < 2 else map(b" ".join, zip(*(words[i:] for i in range(width)), strict=False))
     digest = xxhash.xxh64_intdigest
-    h = np.fromiter((digest(g, seed) for g in grams), np.uint64, max(n, 1))
+    return majority(np.fromiter((digest(g, seed) for g in grams), np.uint64, max(n, 1)))
+
+
+def majority(h) -> int:
+    """The bits set in over half of the 64-bit hashes of an array, as a signed 64-bit integer."""
+    import numpy as np
+
     ones = np.zeros(BITS, np.int64)
     for at in range(0, len(h), 1 << 16):
         ones += np.unpackbits(h[at : at + (1 << 16)].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
