@@ -22,6 +22,12 @@ def tumbling(ev: DataFrame, width: str = "6 hours", late: str | None = None, sli
     return e.groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("ones")).select(F.unix_seconds("w.start").alias("start"), "event_type", "ones")
 
 
+def whole_seconds(ev: DataFrame) -> DataFrame:
+    """The events at the nearest whole second, halves to the even one."""
+    s = F.bround(F.unix_micros(F.col("ts").cast("timestamp")) / F.lit(1_000_000.0)).cast("long")
+    return ev.withColumn("ts", F.timestamp_seconds(s))
+
+
 def sessions(ev: DataFrame, gap: str = "2 hours", late: str | None = None) -> DataFrame:
     """(user_id, start, stop, ones): events of each user that follow each other within ``gap``."""
     e = ev.withColumn("ts", F.col("ts").cast("timestamp"))
