@@ -44,12 +44,19 @@ def distinct_cells(ev: DataFrame, late: str | None = None) -> DataFrame:
 
 
 def co_activity(ev: DataFrame, minutes: int = 10, late: str | None = None) -> DataFrame:
-    """(user_id, other, a, b): events of two users within some minutes; an interval join, on streams bounded by watermarks."""
+    """(user_id, other, a, b): events of two users within some minutes; an interval join, on streams bounded by watermarks.
+
+    Time is cut into slots as long as the interval, so what follows an event in time lies in its slot or the next: the join is
+    one of equal types and slots, and compares no events that are further apart than two slots.
+    """
     e = ev.withColumn("ts", F.col("ts").cast("timestamp"))
     left, right = e.select("user_id", "event_type", F.col("ts").alias("a")), e.select(F.col("user_id").alias("other"), F.col("event_type").alias("kind"), F.col("ts").alias("b"))
     if late:
         left, right = left.withWatermark("a", late), right.withWatermark("b", late)
-    near = F.expr(f"event_type = kind AND b >= a AND b <= a + INTERVAL {minutes} MINUTES AND user_id <> other")
+    width = max(minutes, 1) * 60_000_000
+    slot = lambda x: F.expr(f"(unix_micros({x}) - pmod(unix_micros({x}), {width}L)) div {width}L")
+    left, right = left.withColumn("slot", F.explode(F.array(slot("a"), slot("a") + 1))), right.withColumn("slot_b", slot("b"))
+    near = F.expr(f"event_type = kind AND slot = slot_b AND b >= a AND b <= a + INTERVAL {minutes} MINUTES AND user_id <> other")
     return left.join(right, near).select("user_id", "other", F.unix_seconds("a").alias("a"), F.unix_seconds("b").alias("b"))
 
 

@@ -34,3 +34,14 @@ def test_windows_go_by_the_nearest_second(spark, tmp_path):
     found = [(21599.4, 1, "view"), (21599.5, 1, "view"), (21599.7, 2, "view"), (21600.0, 2, "click"), (43200.5, 1, "view"), (43199.499999, 3, "click")]
     path = some_events(tmp_path, found)
     assert rows(registry.QUERIES["s_tumbling"](spark, str(tmp_path)).toPandas()) == twin("s_tumbling", events=path)
+
+
+def test_co_activity_compares_near_events_only(spark, tmp_path):
+    """Events at the ends of slots and ten minutes apart to the microsecond; equal types are cut into slots before they meet."""
+    found = [(s + 600 * k, u, kind) for k in range(3) for s in (0, 0.000001, 599.999999, 300) for u, kind in ((1, "view"), (2, "view"), (3, "click"))]
+    path = some_events(tmp_path, found)
+    got = registry.QUERIES["s_co_activity"](spark, str(tmp_path))
+    assert rows(got.toPandas()) == twin("s_co_activity", events=path)
+    many = spark.range(60_000).selectExpr("id AS user_id", "'view' AS event_type", "timestamp_seconds(id * 3600) AS ts")
+    assert sw.co_activity(many).count() == 0
+    assert "slot" in sw.co_activity(many)._jdf.queryExecution().optimizedPlan().toString()
