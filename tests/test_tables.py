@@ -45,3 +45,12 @@ def test_co_activity_compares_near_events_only(spark, tmp_path):
     many = spark.range(60_000).selectExpr("id AS user_id", "'view' AS event_type", "timestamp_seconds(id * 3600) AS ts")
     assert sw.co_activity(many).count() == 0
     assert "slot" in sw.co_activity(many)._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_pairs_of_users_are_counted_without_being_written(spark, monkeypatch, tmp_path):
+    from booltensor.sources import tables
+
+    path = some_events(tmp_path, [(s, u, "view") for s, u in ((0, 1), (1, 1), (2, 2), (3600, 1), (7200, 1), (7201, 2), (7202, 3))] + [(9, None, "view")])
+    facts, cols = tables.TENSORS["t_user_user_hour"]
+    assert tables.ones(spark, str(tmp_path), "t_user_user_hour").first().nnz == facts(spark, str(tmp_path)).select(*cols).distinct().count() == 8
+    assert path and "Join" not in tables.ones(spark, str(tmp_path), "t_user_user_hour")._jdf.queryExecution().optimizedPlan().toString()
