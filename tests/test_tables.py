@@ -54,3 +54,38 @@ def test_pairs_of_users_are_counted_without_being_written(spark, monkeypatch, tm
     facts, cols = tables.TENSORS["t_user_user_hour"]
     assert tables.ones(spark, str(tmp_path), "t_user_user_hour").first().nnz == facts(spark, str(tmp_path)).select(*cols).distinct().count() == 8
     assert path and "Join" not in tables.ones(spark, str(tmp_path), "t_user_user_hour")._jdf.queryExecution().optimizedPlan().toString()
+
+
+def plain_association(ones, rank, tau):
+    """Masks of greedy cover over all columns, cell by cell."""
+    of = {}
+    for r, c in ones:
+        of.setdefault(c, set()).add(r)
+    patterns = {p: {q for q in of if len(of[p] & of[q]) / len(of[p]) >= tau} for p in of}
+    covered, masks = set(), {}
+    for n in range(rank):
+        best = None
+        for p, cols in sorted(patterns.items()):
+            gain = {r: sum((1 if (r, q) in ones else -1) for q in cols if (r, q) not in covered) for r in {r for q in cols for r in of[q]}}
+            gain = {r: g for r, g in gain.items() if g > 0}
+            if gain and (best is None or sum(gain.values()) > best[0]):
+                best = (sum(gain.values()), p, gain)
+        if best is None:
+            break
+        for r in best[2]:
+            masks[r] = masks.get(r, 0) | 1 << n
+        covered |= {(r, q) for r in best[2] for q in patterns[best[1]]}
+    return masks
+
+
+def test_association_by_classes_of_columns(spark):
+    import random
+
+    rnd = random.Random(2)
+    shapes = [set(rnd.sample(range(6), rnd.randrange(1, 6))) for _ in range(5)]
+    ones = {(r, c) for c in range(25) for r in shapes[c % 5] if c < 20 or rnd.random() < 0.7}
+    u = spark.createDataFrame(sorted(ones), "row long, col long")
+    got = {x.idx: x.mask for x in ba.association_factor(u, 6, 3).collect() if x.mask}
+    assert got == plain_association(ones, 3, 0.7)
+    wide = spark.range(90_000).selectExpr("id % 3 AS row", "id div 3 AS col")  # 30 000 equal columns
+    assert [x.mask for x in ba.association_factor(wide, 3, 2).orderBy("idx").collect()] == [1, 1, 1]
