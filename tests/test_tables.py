@@ -89,3 +89,14 @@ def test_association_by_classes_of_columns(spark):
     assert got == plain_association(ones, 3, 0.7)
     wide = spark.range(90_000).selectExpr("id % 3 AS row", "id div 3 AS col")  # 30 000 equal columns
     assert [x.mask for x in ba.association_factor(wide, 3, 2).orderBy("idx").collect()] == [1, 1, 1]
+
+
+@pytest.mark.parametrize("name", ["c_ranges", "c_blocks", "c_block_census", "c_blocks_udtf"])
+def test_moved_queries_follow_their_table(spark, tmp_path, name):
+    """With fewer facts, other rows, those of the twin."""
+    paths = {}
+    for t, keep in (("orders", "o_orderpriority <> '5-LOW' AND o_orderdate < '1998-01-01'"), ("lineitem", "l_quantity < 20"), ("events", "event_type <> 'error' AND ts < '2024-01-11'"), ("customer", "true"), ("supplier", "true")):
+        spark.read.parquet(f"{SF}/{t}.parquet").filter(keep).write.parquet(paths.setdefault(t, f"{tmp_path}/{t}.parquet"))
+    got = rows(registry.QUERIES[name](spark, str(tmp_path)).toPandas())
+    assert got == twin(name, **{t: f"{p}/*.parquet" for t, p in paths.items()})
+    assert got != rows(registry.QUERIES[name](spark, SF).toPandas())
