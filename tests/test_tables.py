@@ -91,7 +91,7 @@ def test_association_by_classes_of_columns(spark):
     assert [x.mask for x in ba.association_factor(wide, 3, 2).orderBy("idx").collect()] == [1, 1, 1]
 
 
-@pytest.mark.parametrize("name", ["c_ranges", "c_blocks", "c_block_census", "c_blocks_udtf", "c_groups", "g_random", "g_planted", "g_destructive", "g_additive", "m_models"])
+@pytest.mark.parametrize("name", ["c_ranges", "c_blocks", "c_block_census", "c_blocks_udtf", "c_groups", "g_random", "g_planted", "g_destructive", "g_additive", "m_models", "m_speedup"])
 def test_moved_queries_follow_their_table(spark, tmp_path, name):
     """With fewer facts, other rows, those of the twin."""
     paths = {}
