@@ -436,3 +436,24 @@ def test_timed_runs_end(spark):
 
     status, seconds, _ = cm.run_timed(spark, long, 1.0)
     assert status == "out of time" and seconds < 30 and spark.range(3).count() == 3
+
+
+def test_like_rows_are_decided_once():
+    """Thousands of rows that meet the same masks equally often, as the words of few documents do: as decided one by one, by few decisions."""
+    from booltensor.plans.engines import Greedy
+
+    rng = np.random.default_rng(6)
+    g = np.arange(1024)
+    cells = rng.integers(1, 50, 1024)
+    kinds = [(int(rng.integers(1024)), h := rng.choice(1024, rng.integers(0, 24), replace=False).tolist(), rng.integers(1, 400, len(h)).tolist()) for _ in range(60)] + [(5, [0], [3]), (5, [0], [4]), (5, None, None)]
+    for tie in ("zero", "keep"):
+        one, calls = Greedy(g, cells, 10, tie), []
+        own = one.decide
+        one.decide = lambda *x, own=own, calls=calls: calls.append(1) or own(*x)
+        for a, h, n in kinds:
+            h_, n_ = list(reversed(h or [])), list(reversed(n or []))
+            assert one.row(a, h, n) == one.row(a, h_, n_) == own(a, np.array(h or [], np.int64), np.array(n or [], np.int64))
+        calls.clear()
+        for k in range(5000):
+            one.row(5, [0, 1 << k % 10], [k, 1])
+        assert len(calls) <= 10
