@@ -457,3 +457,80 @@ def test_like_rows_are_decided_once():
         for k in range(5000):
             one.row(5, [0, 1 << k % 10], [k, 1])
         assert len(calls) <= 10
+
+
+def test_rows_of_a_batch_are_decided_at_once():
+    """All rows of a batch together as one by one, rows without ones among them; the row by row way is not taken."""
+    import pyarrow as pa
+
+    from booltensor.plans.engines import Greedy
+
+    rng = np.random.default_rng(7)
+    for rank, few in ((10, 1024), (10, 3), (22, 40)):
+        g = np.unique(rng.integers(0, 1 << rank, few))
+        cells = rng.integers(1, 50, len(g))
+        masks = rng.integers(0, 1 << rank, 200)
+        gs = [None if not r % 7 else rng.choice(g, rng.integers(0, len(g) // 2 + 1), replace=False).tolist() for r in range(200)]
+        ns = [None if x is None else rng.integers(1, 400, len(x)).tolist() for x in gs]
+        for tie in ("zero", "keep"):
+            one = Greedy(g, cells, rank, tie)
+            want = [one.decide(int(a), np.array(h or [], np.int64), np.array(n or [], np.int64)) for a, h, n in zip(masks, gs, ns, strict=True)]
+            if rank == 10:
+                one.decide = None
+            a, e = one.rows(pa.array(masks), pa.array(gs, pa.list_(pa.int64())), pa.array(ns, pa.list_(pa.int64())))
+            assert list(zip(a.tolist(), e.tolist(), strict=True)) == want
+
+
+def test_factorize_leaves_the_callers_cache(spark):
+    t = sy.random_tensor(spark, (12, 12, 12), 0.1)
+    held = t.persist()
+    assert held.count() and held.is_cached
+    factorize(held, 2, max_iter=1)
+    assert held.is_cached
+    held.unpersist()
+    factorize(t, 2, max_iter=1)
+    assert not t.is_cached
+
+
+def _groups(spark, seed=3):
+    rng = np.random.default_rng(seed)
+    cells = np.argwhere(rng.random((14, 6)) < 0.4)
+    return spark.createDataFrame([(int(u), int(k)) for u, k in cells], "u long, k long")
+
+
+def test_pairs_equal_their_ones(spark):
+    """A tensor of pairs, kept as the members of groups, against the same with all its ones written out."""
+    from booltensor.operators.pairs import pair_fibre, pair_seeds, pair_tensor
+    from booltensor.plans.engines import row_hist
+
+    p = pair_tensor(_groups(spark).persist(), (14, 14, 6))
+    t = te.BinaryTensor(p.df.persist(), p.dims)
+    ones = {tuple(x) for x in t.df.collect()}
+    assert p.count() == len(ones) > 100 and all((j, i, k) in ones and i != j for i, j, k in ones)
+    rng = np.random.default_rng(4)
+    f = tuple(masks(spark, rng.integers(0, 16, n).tolist()) for n in p.dims)
+    for mode, (slow, fast) in {1: (2, 1), 2: (2, 0), 3: (1, 0)}.items():
+        a, b = (sorted(map(tuple, row_hist(x, mode, f[slow], f[fast]).collect())) for x in (p, t))
+        assert a == b
+    seeds = pair_seeds(p, 5, 42)
+    own = [tuple(x) for x in seeds.select("i", "j", "k").collect()]
+    assert len(set(own)) == 5 and set(own) <= ones
+    for m in "ijk":
+        others = [x for x in "ijk" if x != m]
+        assert sorted(map(tuple, pair_fibre(p, seeds, m).collect())) == sorted(map(tuple, t.df.join(seeds.select("r", *others), others).select(m, "r").collect()))
+    start = [sts.init_fibers(p, 3)]
+    a, b = (factorize(x, 3, max_iter=1, init=start) for x in (p, t))
+    assert a.errors == b.errors and check_trace(t, a)
+    assert all(x.orderBy("idx").collect() == y.orderBy("idx").collect() for x, y in zip(a.factors, b.factors, strict=True))
+    few = pair_tensor(spark.createDataFrame([(0, 0), (1, 0)], "u long, k long"), (2, 2, 1))
+    assert pair_seeds(few, 5, 1).count() == 2
+
+
+def test_one_large_group_of_pairs(spark):
+    """40 000 members of one group are 1.6 thousand million ones; they are counted and factorised without being written out."""
+    from booltensor.operators.pairs import pair_tensor
+
+    n = 40_000
+    t = pair_tensor(spark.range(n).selectExpr("id AS u", "0L AS k"), (n, n, 1))
+    assert t.count() == n * (n - 1)
+    assert factorize(t, 1, max_iter=1).errors[-1] == n  # all but the diagonal

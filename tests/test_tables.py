@@ -100,3 +100,25 @@ def test_moved_queries_follow_their_table(spark, tmp_path, name):
     got = rows(registry.QUERIES[name](spark, str(tmp_path)).toPandas())
     assert got == twin(name, **{t: f"{p}/*.parquet" for t, p in paths.items()})
     assert got != rows(registry.QUERIES[name](spark, SF).toPandas())
+
+
+def test_pairs_of_events_equal_the_pairs_written_out(spark, tmp_path):
+    """Users of an hour, with repeats, a user alone and nulls: the sizes, numbers and ones are those of the joined pairs."""
+    from booltensor.operators.tensor import from_facts
+    from booltensor.sources import tables
+
+    at = [(1, "00:05"), (1, "00:10"), (2, "00:59"), (3, "00:00"), (2, "01:00"), (5, "01:30"), (9, "02:00"), (9, "02:10"), (None, "00:20"), (4, None), (7, None)]
+    e = spark.createDataFrame([(u, h and f"2024-01-01 {h}:00") for u, h in at], "user_id long, ts string")
+    e.selectExpr("user_id", "cast(ts AS timestamp) AS ts", "'view' AS event_type", "'{}' AS props").write.parquet(f"{tmp_path}/events.parquet")
+    facts, cols = tables.TENSORS["t_user_user_hour"]
+    want, dicts = from_facts(facts(spark, str(tmp_path)), cols)
+    got, own = tables.tensor(spark, str(tmp_path), "t_user_user_hour")
+    assert got.dims == want.dims == (4, 4, 2) and got.count() == want.count() == 8
+    assert sorted(map(tuple, got.df.collect())) == sorted(map(tuple, want.df.collect()))
+    assert all(sorted(map(tuple, a.collect())) == sorted(map(tuple, b.collect())) for a, b in zip(own, dicts, strict=True))
+    with tables.held_tensor(spark, str(tmp_path), "t_user_user_hour") as t:
+        assert t.is_cached and t.count() == 8
+    assert not t.is_cached
+    with tables.held_tensor(spark, str(tmp_path), "t_user_type_hour") as t:
+        plain = tables.tensor(spark, str(tmp_path), "t_user_type_hour")[0]
+        assert t.dims == plain.dims and sorted(map(tuple, t.df.collect())) == sorted(map(tuple, plain.df.collect()))
