@@ -534,3 +534,13 @@ def test_one_large_group_of_pairs(spark):
     t = pair_tensor(spark.range(n).selectExpr("id AS u", "0L AS k"), (n, n, 1))
     assert t.count() == n * (n - 1)
     assert factorize(t, 1, max_iter=1).errors[-1] == n  # all but the diagonal
+
+
+def test_starts_are_made_once(spark, monkeypatch):
+    """The first sweep reads starts that are held, not their plans over all ones, which each of its jobs would run again."""
+    from booltensor.plans import factorize as fz
+
+    seen, own = [], fz.update_factors
+    monkeypatch.setattr(fz, "update_factors", lambda t, factors, *a, **k: seen.append(factors) or own(t, factors, *a, **k))
+    fz.factorize(sy.random_tensor(spark, (9, 8, 7), 0.1), 2, max_iter=0)
+    assert not any("Join" in f._jdf.queryExecution().optimizedPlan().toString() for f in seen[0])
